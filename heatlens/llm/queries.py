@@ -7,7 +7,7 @@ from collections.abc import Callable
 from heatlens import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, html_text, packing, token_counts
+from . import byte_bpe, html_text, packing, quality, secrets, token_counts
 from .common import table
 
 
@@ -15,6 +15,14 @@ def op3_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract(table(spark, sf_dir, "pages"))
 
 
+def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.judge(table(spark, sf_dir, "documents")).drop("cleaned")
+
+
+def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.scan(table(spark, sf_dir, "documents")).drop("blob", "places")
+
+
 def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.encode(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
@@ -28,8 +36,8 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_html_text, op8_byte_bpe, op9_token_counts, op10_packing)}
+    return {f.__name__: f for f in (op3_html_text, op5_quality_rules, op6_secret_scan, op8_byte_bpe, op9_token_counts, op10_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op5_quality_rules": quality.ORACLE_SQL, "op6_secret_scan": secrets.ORACLE_SQL}
