@@ -20,7 +20,7 @@ import hashlib
 import numpy as np
 from pyspark.sql import DataFrame
 
-from .common import Bounded, by_batch, id_text, shared, texts
+from .common import Bounded, Splitter, by_batch, id_text, shared, texts
 
 #: Bytes of continuation that each UTF-8 lead byte asks for: fixed values.
 _FOLLOW = [0] * 0xC0 + [1] * 0x20 + [2] * 0x10 + [3] * 0x08 + [0] * 0x08
@@ -203,16 +203,13 @@ class ByteBpe:
     """Whole texts to ids and back. ``pattern`` splits a text into pieces that are encoded alone."""
 
     def __init__(self, path: str, pattern: str):
-        import regex
-
         self.fst = Transducer(read_ranks(path))
-        # \s of the tokenizer's engine is the Unicode property, without the separators U+001C to U+001F.
-        self.split = regex.compile(pattern.replace(r"[^\s", r"[^\p{White_Space}").replace(r"\S", r"\P{White_Space}").replace(r"\s", r"\p{White_Space}"))
+        self.split = Splitter(pattern)
         self.ids = Bounded(lambda piece: np.array(self.fst.encode(piece.encode()), "<u4").tobytes(), 1_000_000)
 
     def encode(self, text: str) -> bytes:
         """Ids as little-endian unsigned 32-bit integers."""
-        return b"".join(map(self.ids.__getitem__, self.split.findall(text)))
+        return b"".join(map(self.ids.__getitem__, self.split(text)))
 
     def decode(self, ids: bytes, chunk: int = 4096):
         """Text in chunks of that many ids."""

@@ -90,3 +90,40 @@ def raw(batch: pa.RecordBatch) -> list[bytes]:
     """The texts as UTF-8."""
     c = batch.column(1)
     return c.cast(pa.large_binary() if pa.types.is_large_string(c.type) else pa.binary()).to_pylist()
+
+
+class Splitter:
+    r"""findall for patterns of \p{L}, \p{N} and \s, as tokenizers write them.
+
+    Texts of common Latin characters go to ``re`` with the classes spelled out for those
+    characters, which is some times faster; others go to ``regex``. White space is the
+    Unicode property, without the separators U+001C to U+001F that Python adds.
+    """
+
+    #: Latin letters without U+0130 and U+017F, whose case changes differ between engines, and common punctuation.
+    PLAIN = (*range(0x130), *range(0x131, 0x17F), *range(0x2010, 0x2028), *range(0x2030, 0x205F), 0x20AC)
+
+    def __init__(self, pattern: str):
+        import re
+        import unicodedata
+
+        import regex
+
+        of = lambda kind: "".join(re.escape(chr(c)) for c in self.PLAIN if unicodedata.category(chr(c))[0] == kind)
+        blank = "".join(re.escape(chr(c)) for c in self.PLAIN if regex.match(r"\p{White_Space}", chr(c)))
+        full = pattern.replace(r"\S", r"\P{White_Space}").replace(r"\s", r"\p{White_Space}")
+        plain, at = "", 0
+        for m in re.finditer(r"\[(\^?)([^\]]*)\]|\\p\{([LN])\}|\\(s|S)", pattern):
+            inside = (m[2] or "").replace(r"\s", blank).replace(r"\p{L}", of("L")).replace(r"\p{N}", of("N"))
+            one = f"[{m[1]}{inside}]" if m[2] else f"[{of(m[3])}]" if m[3] else f"[{'^' * (m[4] == 'S')}{blank}]"
+            plain += pattern[at : m.start()] + one
+            at = m.end()
+        self._plain = re.compile(plain + pattern[at:])
+        self._full = regex.compile(full)
+        self._odd = re.compile("[^" + "".join(map(chr, self.PLAIN)).replace("\\", "\\\\").replace("]", "\\]").replace("-", "\\-").replace("^", "\\^") + "]")
+
+    def is_plain(self, text: str) -> bool:
+        return text.isascii() or not self._odd.search(text)
+
+    def __call__(self, text: str) -> list[str]:
+        return (self._plain if self.is_plain(text) else self._full).findall(text)

@@ -21,7 +21,7 @@ from bisect import bisect_right, insort
 import numpy as np
 from pyspark.sql import DataFrame
 
-from .common import Bounded, by_batch, id_text, shared, texts
+from .common import Bounded, Splitter, by_batch, id_text, shared, texts
 
 #: Windows of each tier, the longest first.
 TIERS = (2048, 1024, 512, 256)
@@ -38,21 +38,27 @@ class WordIds:
     """
 
     def __init__(self, path: str):
-        import regex
         from tokenizers import Tokenizer
 
         self.whole = Tokenizer.from_file(path)
-        self.split = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\p{White_Space}\p{L}\p{N}]+")  # fixed value: the file's split
-        self.odd = regex.compile(r"[^\x00-įı-ž‐-‧‰-⁞€]|<\|")
-        self.words = Bounded(self._library)
+        self.split = Splitter(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")  # fixed value: the file's split
+        self.words = Bounded(self._word, 1_200_000)
+        shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # fixed values: bytes that stand for themselves in the file
+        hidden = [b for b in range(256) if b not in shown]
+        self.letters = {b: chr(256 + i) for i, b in enumerate(hidden)}
 
     def _library(self, text: str) -> bytes:
         return np.array(self.whole.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
+    def _word(self, word: str) -> bytes:
+        """One word by the file's merges alone."""
+        letters = word if word.isascii() else word.encode().decode("latin-1")
+        return np.array([t.id for t in self.whole.model.tokenize(letters.translate(self.letters))], "<u4").tobytes()
+
     def encode(self, text: str) -> bytes:
-        if self.odd.search(text):
+        if "<|" in text or not self.split.is_plain(text):
             return self._library(text)
-        return b"".join(map(self.words.__getitem__, self.split.findall(text.lower())))
+        return b"".join(map(self.words.__getitem__, self.split(text.lower())))
 
 
 class Packer:
