@@ -7,10 +7,14 @@ from collections.abc import Callable
 from heatlens import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, html_text, packing, quality, secrets, token_counts
+from . import byte_bpe, html_text, packing, quality, secrets, token_counts, topk
 from .common import table
 
 
+def op2_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.search(table(spark, sf_dir, "embeddings"))
+
+
 def op3_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract(table(spark, sf_dir, "pages"))
 
@@ -36,8 +40,8 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_html_text, op5_quality_rules, op6_secret_scan, op8_byte_bpe, op9_token_counts, op10_packing)}
+    return {f.__name__: f for f in (op2_exact_topk, op3_html_text, op5_quality_rules, op6_secret_scan, op8_byte_bpe, op9_token_counts, op10_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_quality_rules": quality.ORACLE_SQL, "op6_secret_scan": secrets.ORACLE_SQL}
+    return {"op2_exact_topk": topk.ORACLE_SQL, "op5_quality_rules": quality.ORACLE_SQL, "op6_secret_scan": secrets.ORACLE_SQL}
