@@ -7,7 +7,7 @@ from collections.abc import Callable
 from heatlens import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, html_text, packing, quality, secrets, token_counts, topk
+from . import byte_bpe, html_text, lm, packing, quality, secrets, token_counts, topk
 from .common import table
 
 
@@ -19,6 +19,10 @@ def op3_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract(table(spark, sf_dir, "pages"))
 
 
+def op4_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.score(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"))
+
+
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(table(spark, sf_dir, "documents")).drop("cleaned")
 
@@ -40,7 +44,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_exact_topk, op3_html_text, op5_quality_rules, op6_secret_scan, op8_byte_bpe, op9_token_counts, op10_packing)}
+    return {f.__name__: f for f in (op2_exact_topk, op3_html_text, op4_lm_score, op5_quality_rules, op6_secret_scan, op8_byte_bpe, op9_token_counts, op10_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
