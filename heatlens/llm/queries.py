@@ -7,7 +7,7 @@ from collections.abc import Callable
 from heatlens import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, html_text, lm, packing, quality, secrets, token_counts, topk
+from . import byte_bpe, html_text, lm, packing, quality, secrets, suffix_dedup, token_counts, topk
 from .common import table
 
 
@@ -31,6 +31,10 @@ def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan(table(spark, sf_dir, "documents")).drop("blob", "places")
 
 
+def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.remove(table(spark, sf_dir, "documents")).drop("kept")
+
+
 def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.encode(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
@@ -44,7 +48,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_exact_topk, op3_html_text, op4_lm_score, op5_quality_rules, op6_secret_scan, op8_byte_bpe, op9_token_counts, op10_packing)}
+    return {f.__name__: f for f in (op2_exact_topk, op3_html_text, op4_lm_score, op5_quality_rules, op6_secret_scan, op7_suffix_dedup, op8_byte_bpe, op9_token_counts, op10_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
