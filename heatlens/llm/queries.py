@@ -7,10 +7,14 @@ from collections.abc import Callable
 from heatlens import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, html_text, lm, packing, quality, secrets, suffix_dedup, token_counts, topk
+from . import byte_bpe, html_text, lm, near_dedup, packing, quality, secrets, suffix_dedup, token_counts, topk
 from .common import table
 
 
+def op1_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.cluster(table(spark, sf_dir, "documents")).drop("set_id")
+
+
 def op2_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.search(table(spark, sf_dir, "embeddings"))
 
@@ -48,8 +52,8 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_exact_topk, op3_html_text, op4_lm_score, op5_quality_rules, op6_secret_scan, op7_suffix_dedup, op8_byte_bpe, op9_token_counts, op10_packing)}
+    return {f.__name__: f for f in (op1_near_dedup, op2_exact_topk, op3_html_text, op4_lm_score, op5_quality_rules, op6_secret_scan, op7_suffix_dedup, op8_byte_bpe, op9_token_counts, op10_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_exact_topk": topk.ORACLE_SQL, "op5_quality_rules": quality.ORACLE_SQL, "op6_secret_scan": secrets.ORACLE_SQL}
+    return {"op1_near_dedup": near_dedup.ORACLE_SQL, "op2_exact_topk": topk.ORACLE_SQL, "op5_quality_rules": quality.ORACLE_SQL, "op6_secret_scan": secrets.ORACLE_SQL}

@@ -48,7 +48,7 @@ class Roller:
         self.byte = r.integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
         base = 0x9E3779B97F4A7C15
         back = pow(base, -1, 1 << 64)
-        self.up, self.down = (np.cumprod(np.concatenate([[1], np.full(longest - 1, b, np.uint64)]).astype(np.uint64)) for b in (base, back))
+        self.up, self.down = (np.cumprod(np.array([1, *[b] * (longest - 1)], np.uint64)) for b in (base, back))
 
     def __call__(self, data: np.ndarray) -> np.ndarray:
         s = np.zeros(len(data) + 1, np.uint64)
