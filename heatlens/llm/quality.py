@@ -11,6 +11,8 @@ repeated results; other columns are ignored. Words are counted over whole texts.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -33,23 +35,33 @@ def _length_without(text: Column, chars: str) -> Column:
     return F.length(F.translate(text, chars, ""))
 
 
-def _repeat_words(words: str) -> Column:
-    """Words in three-word windows that the text has twice: windows sorted by hash, then the union of their places."""
+def _let(value: Column, use: Callable[[Column], Column]) -> Column:
+    """A value used more than once and made once, also where a filter is pushed below it."""
+    return F.transform(F.array(value), use)[0]
+
+
+def _windows(words: Column) -> Column:
+    """Three-word windows as (hash, place), sorted."""
     n = F.size(words)
-    window = lambda i: F.struct(F.xxhash64(F.col(words)[i], F.col(words)[i + 1], F.col(words)[i + 2]).alias("h"), i.alias("i"))
+    window = lambda i: F.struct(F.xxhash64(words[i], words[i + 1], words[i + 2]).alias("h"), i.alias("i"))
     return F.when(n < 3, F.array().cast("array<struct<h:bigint,i:int>>")).otherwise(F.sort_array(F.transform(F.sequence(F.lit(0), n - 3), window)))
 
 
-def _covered(windows: str) -> Column:
-    ws, n = F.col(windows), F.size(windows)
-    twin = lambda x, k: ((k > 0) & (ws[F.greatest(k - 1, F.lit(0))]["h"] == x["h"])) | ((k < n - 1) & (ws[F.least(k + 1, n - 1)]["h"] == x["h"]))
-    places = F.sort_array(F.transform(F.filter(ws, twin), lambda x: x["i"]))
+def _covered(windows: Column) -> Column:
+    """Words in windows that the text has twice: the union of their places."""
+    n = F.size(windows)
+    twin = lambda x, k: ((k > 0) & (windows[F.greatest(k - 1, F.lit(0))]["h"] == x["h"])) | ((k < n - 1) & (windows[F.least(k + 1, n - 1)]["h"] == x["h"]))
+    places = F.sort_array(F.transform(F.filter(windows, twin), lambda x: x["i"]))
     step = lambda a, p: F.struct((p + 3).alias("end"), (a["n"] + p + 3 - F.greatest(p, a["end"])).alias("n"))
     return F.aggregate(places, F.struct(F.lit(0).alias("end"), F.lit(0).alias("n")), step, lambda a: a["n"])
 
 
-def judge(docs: DataFrame, min_words: int = 50, repeat_pct: int = 50, min_kept_pct: int = 50, symbol_pct: int = 10) -> DataFrame:
-    """doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, kept_chars, cleaned."""
+def judge(docs: DataFrame, min_words: int = 50, repeat_pct: int = 50, min_kept_pct: int = 50, symbol_pct: int = 10, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, kept_chars, cleaned.
+
+    ``carry``: columns that are handed on, in a struct of that name.
+    """
+    more = ["carry"] if carry else []
     has_word = lambda line: F.btrim(line, F.lit(BLANKS)) != ""
 
     def good(line: Column) -> Column:
@@ -57,25 +69,21 @@ def judge(docs: DataFrame, min_words: int = 50, repeat_pct: int = 50, min_kept_p
         return line.rlike(SENTENCE_END) & ~line.rlike(NAVIGATION) & (100 * heavy <= symbol_pct * F.length(line)) & ~line.rlike(BOILERPLATE)
 
     trimmed = F.btrim(F.col("text"), F.lit(BLANKS))
-    empty = F.array().cast("array<string>")
-    x = id_text(docs).select(
-        "doc_id",
-        F.when(trimmed == "", empty).otherwise(F.split(trimmed, SPACE)).alias("words"),
-        F.filter(F.split("text", "\n"), has_word).alias("lines"),
+    words = F.when(trimmed == "", F.array().cast("array<string>")).otherwise(F.split(trimmed, SPACE))
+    lines = F.filter(F.split("text", "\n"), has_word)
+    counted = _let(words, lambda w: F.struct(F.size(w).cast("long").alias("n"), _let(_windows(w), _covered).cast("long").alias("twice")))
+    x = id_text(docs, carry=carry).select(
+        "doc_id", *more, counted.alias("words"),
         _length_without(F.col("text"), BLANKS).cast("long").alias("word_chars"),
         (F.length("text") - _length_without(F.col("text"), SYMBOLS)).cast("long").alias("n_symbols"),
-    )
-    x = x.select(
-        "doc_id", "word_chars", "n_symbols", F.size("words").cast("long").alias("n_words"),
-        (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
-        _repeat_words("words").alias("windows"),
-        F.array_join(F.filter("lines", good), "\n").alias("cleaned"),
+        _let(lines, lambda v: (F.size(v) - F.size(F.array_distinct(v))).cast("long")).alias("n_dup_lines"),
+        F.array_join(F.filter(lines, good), "\n").alias("cleaned"),
     )
-    x = x.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", _covered("windows").cast("long").alias("n_repeat_words"), "cleaned")
+    x = x.select("doc_id", *more, F.col("words.n").alias("n_words"), "word_chars", "n_symbols", "n_dup_lines", F.col("words.twice").alias("n_repeat_words"), "cleaned")
     failed = (F.col("n_words") < min_words) | (100 * F.col("n_repeat_words") > repeat_pct * F.col("n_words"))
     x = x.select("*", failed.alias("base_failed"), _length_without(F.col("cleaned"), BLANKS).cast("long").alias("kept_chars"))
     kept = ~F.col("base_failed") & (100 * F.col("kept_chars") >= min_kept_pct * F.col("word_chars"))
-    return x.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"), "kept_chars", "cleaned")
+    return x.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"), "kept_chars", "cleaned", *more)
 
 
 def _literal(pattern: str) -> str:

@@ -106,6 +106,22 @@ def scan(docs: DataFrame, ledger: str | None = None, rules: tuple[Rule, ...] = R
     )
 
 
+def redact(docs: DataFrame, ledger: str | None = None, rules: tuple[Rule, ...] = RULES, mask: str = "[SECRET]") -> DataFrame:
+    """The documents with every span replaced; spans that overlap become one."""
+    found = scan(docs, ledger, rules).where(F.size("places") > 0).groupBy(F.col("doc_id").alias("found_id"), "blob").agg(F.first("places").alias("places"))
+    here = docs.withColumn("found_blob", F.sha2(F.coalesce("text", F.lit("")), 256))
+    joined_docs = here.join(found.hint("shuffle_hash"), (F.col("doc_id") == F.col("found_id")) & (F.col("found_blob") == F.col("blob")), "left")
+
+    def put(a: Column, s: Column) -> Column:
+        gap = F.substring(F.col("text"), a["at"] + 1, F.greatest(s["start"] - a["at"], F.lit(0)))
+        fresh = (s["start"] >= a["at"]) | (a["at"] == 0)
+        return F.struct(F.greatest(a["at"], s["end"]).alias("at"), F.when(fresh, F.concat(a["text"], gap, F.lit(mask))).otherwise(a["text"]).alias("text"))
+
+    rest = lambda a: F.concat(a["text"], F.substring(F.col("text"), a["at"] + 1, F.length("text")))
+    clean = F.aggregate("places", F.struct(F.lit(0).alias("at"), F.lit("").alias("text")), put, rest)
+    return joined_docs.select(*[F.when(F.col("places").isNull(), F.col("text")).otherwise(clean).alias("text") if c == "text" else F.col(c) for c in docs.columns])
+
+
 def _oracle() -> str:
     """DuckDB: starts from the gaps between matches, as above, but with cumulative sums of unnested rows."""
     quote = lambda s: "'" + s.replace("'", "''") + "'"
