@@ -34,7 +34,7 @@ from .common import by_batch, id_text, shared, stored
 LEAST, GRAM = 200, 32
 REACH = LEAST - GRAM
 #: Different surroundings of a seed that one task compares at most.
-CROWD = 128
+CROWD = 512
 #: Bytes of a text that are hashed at once.
 CHUNK = 1 << 20
 
@@ -141,8 +141,38 @@ def _joined(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def _covered(rows: list[tuple[int, int, bytes]]) -> list[tuple[int, int, int]]:
-    """Surroundings (document, start, bytes) of one seed to repeated spans (document, start, end)."""
+def _shared(a: bytes, b: bytes) -> int:
+    """Length of the common prefix."""
+    low, high = 0, min(len(a), len(b))
+    if a[:high] == b[:high]:
+        return high
+    while low < high:
+        mid = (low + high + 1) // 2
+        low, high = (mid, high) if a[:mid] == b[:mid] else (low, mid - 1)
+    return low
+
+
+def _partnered(rows: list[tuple[int, int, bytes, int]], few: int = 24) -> list[tuple[int, int, bytes, int]]:
+    """Surroundings of which another, laid seed on seed, shares enough to both sides; all, if they are many."""
+    if len(rows) > few:
+        return rows
+    left = [data[seed::-1] if seed else b"" for _, _, data, seed in rows]  # from the seed's first byte backwards
+    right = [data[seed:] for _, _, data, seed in rows]
+    good = [False] * len(rows)
+    for i in range(len(rows)):
+        for j in range(i):
+            if not (good[i] and good[j]):
+                r = _shared(right[i], right[j])
+                if r + REACH >= LEAST and r + max(0, _shared(left[i], left[j]) - 1) >= LEAST:
+                    good[i] = good[j] = True
+    return [row for row, g in zip(rows, good, strict=True) if g]
+
+
+def _covered(rows: list[tuple[int, int, bytes, int]]) -> list[tuple[int, int, int]]:
+    """Surroundings (document, start, bytes, seed's place in them) of one seed to repeated spans (document, start, end)."""
+    rows = [r[:3] for r in _partnered(rows)]
+    if len(rows) < 2:
+        return []
     parts: dict[int, list[list]] = {}
     for key, start, data in sorted(rows):
         own = parts.setdefault(key, [])
@@ -189,17 +219,17 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
 
     def fetch(batches):
         for batch in batches:
-            out: dict[str, list] = {k: [] for k in ("h", "n", "kinds", "key", "start", "data")}
+            out: dict[str, list] = {k: [] for k in ("h", "n", "kinds", "key", "start", "data", "seed")}
             for key, data, wanted in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 for w in wanted:
                     start = max(0, w["at"] - REACH)
                     part = data[start : w["at"] + LEAST]
                     if len(part) >= LEAST:
-                        for k, v in zip(out, (w["h"], w["n"], w["kinds"], key, start, part), strict=True):
+                        for k, v in zip(out, (w["h"], w["n"], w["kinds"], key, start, part, w["at"] - start), strict=True):
                             out[k].append(v)
             yield pa.RecordBatch.from_arrays([pa.array(v, pa.binary() if k == "data" else pa.int64()) for k, v in out.items()], list(out))
 
-    around = docs.select("key", "data").join(asked.hint("shuffle_hash"), "key").mapInArrow(fetch, "h long, n long, kinds long, key long, start long, data binary")
+    around = docs.select("key", "data").join(asked.hint("shuffle_hash"), "key").mapInArrow(fetch, "h long, n long, kinds long, key long, start long, data binary, seed long")
     around = stored(around)
 
     def search(batches):
@@ -222,7 +252,7 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
         if held:
             yield spans([[r[1:] for r in held]])
 
-    few = around.where(F.col("kinds") <= CROWD).select("h", "key", "start", "data").repartition(F.col("h")).sortWithinPartitions("h")
+    few = around.where(F.col("kinds") <= CROWD).select("h", "key", "start", "data", "seed").repartition(F.col("h")).sortWithinPartitions("h")
     compared = few.mapInArrow(search, "key long, start long, end long")
 
     def strings(batches):
@@ -235,16 +265,17 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_pydict({"string": hashes, "key": np.full(m, key), "start": start + np.arange(m), "n": np.full(m, min(n, 2))})
 
     crowd = around.where(F.col("kinds") > CROWD).select("n", "key", "start", "data").mapInArrow(strings, "string long, key long, start long, n long")
-    crowd = crowd.groupBy("string", "key", "start").agg(F.max("n").alias("n"))
-    twice = crowd.groupBy("string").agg(F.sum("n").alias("n")).where("n > 1").select("string")
-    counted = crowd.join(twice, "string").select("key", "start", (F.col("start") + LEAST).alias("end"))
+    place = F.xxhash64("key", "start")  # one string may lie in two surroundings of a document
+    twice = crowd.groupBy("string").agg(F.max("n").alias("n"), F.min(place).alias("p1"), F.max(place).alias("p2")).where("n > 1 OR p1 <> p2").select("string")
+    # Surroundings that occur twice are whole already.
+    counted = crowd.where("n = 1").join(twice, "string").select("key", "start", (F.col("start") + LEAST).alias("end"))
     spans = whole.unionByName(compared).unionByName(counted)
     return spans.groupBy("key").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
 
 
-def keyed(docs: DataFrame) -> DataFrame:
+def keyed(docs: DataFrame, carry: tuple[str, ...] = ()) -> DataFrame:
     """key, doc_id, data: the key tells documents apart even where ids repeat; equal rows share it."""
-    return id_text(docs).select(F.xxhash64("doc_id", "text").alias("key"), "doc_id", F.col("text").cast("binary").alias("data"))
+    return id_text(docs, carry=carry).select(F.xxhash64("doc_id", "text").alias("key"), "doc_id", F.col("text").cast("binary").alias("data"), *(["carry"] if carry else []))
 
 
 def _cut(data: bytes, spans: list[dict] | None) -> tuple[list[tuple[int, int]], bytes]:
@@ -258,10 +289,14 @@ def _cut(data: bytes, spans: list[dict] | None) -> tuple[list[tuple[int, int]],
     return gone, b"".join([*kept, data[at:]])
 
 
-def remove(docs: DataFrame) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, kept (binary) of each document."""
-    rows = keyed(docs)
+def remove(docs: DataFrame, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, kept (binary) of each document.
+
+    ``carry``: columns that are handed on, in a struct of that name.
+    """
+    rows = keyed(docs, carry)
     found = stored(repeated_spans(rows))
+    more, kind = (["carry"], f", carry {rows.schema['carry'].dataType.simpleString()}") if carry else ([], "")
 
     def run(batches):
         for batch in batches:
@@ -269,8 +304,8 @@ def remove(docs: DataFrame) -> DataFrame:
             cut = [_cut(d, s) for d, s in zip(datas, batch.column(2).to_pylist(), strict=True)]
             yield {
                 "doc_id": batch.column(0), "n_bytes": [len(d) for d in datas], "n_removed": [sum(b - a for a, b in g) for g, _ in cut], "n_spans": [len(g) for g, _ in cut],
-                "kept_sha256": [hashlib.sha256(k).hexdigest() for _, k in cut], "kept": [k for _, k in cut],
+                "kept_sha256": [hashlib.sha256(k).hexdigest() for _, k in cut], "kept": [k for _, k in cut], **{k: batch.column(3) for k in more},
             }
 
-    joined = rows.join(found.hint("shuffle_hash"), "key", "left").select("doc_id", "data", "spans")
-    return by_batch(joined, run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
+    joined = rows.join(found.hint("shuffle_hash"), "key", "left").select("doc_id", "data", "spans", *more)
+    return by_batch(joined, run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary" + kind)
