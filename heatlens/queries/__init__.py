@@ -1,0 +1,5 @@
+"""Queries by name, and their SQL."""
+
+from .season import QUERIES, SQL
+
+__all__ = ["QUERIES", "SQL"]
