@@ -413,11 +413,11 @@ def consumption_rollup(spark, sf_dir):
     return x.rollup("quarter", "month").agg(F.count("*").alias("n"), F.round(F.sum("consumption"), 4).alias("total")).select(F.coalesce("quarter", F.lit(0)).alias("quarter"), F.coalesce("month", F.lit(0)).alias("month"), "n", "total")
 
 
-@query(f"WITH {SEASON_SQL} SELECT building_id, ts, consumption, round(avg(consumption) OVER w, 4) AS trailing, (rank() OVER (PARTITION BY building_id ORDER BY consumption DESC))::INTEGER AS place FROM season WINDOW w AS (PARTITION BY building_id ORDER BY ts RANGE BETWEEN INTERVAL 24 HOUR PRECEDING AND CURRENT ROW)")
+@query(f"WITH {SEASON_SQL} SELECT building_id, ts, consumption, round(sum(consumption) OVER w, 6) AS trailing, (rank() OVER (PARTITION BY building_id ORDER BY consumption DESC))::INTEGER AS place FROM season WINDOW w AS (PARTITION BY building_id ORDER BY ts RANGE BETWEEN INTERVAL 24 HOUR PRECEDING AND CURRENT ROW)")
 def trailing_day(spark, sf_dir):
-    """Each record's trailing mean over a day, and its place in its building."""
+    """Each record's trailing sum over a day, and its place in its building."""
     x = standins.season_hours(spark, sf_dir)
     seconds = F.unix_timestamp(F.col("ts").cast("timestamp"))
     day = Window.partitionBy("building_id").orderBy(seconds).rangeBetween(-86400, 0)
     place = Window.partitionBy("building_id").orderBy(F.col("consumption").desc())
-    return x.select("building_id", "ts", "consumption", F.round(F.avg("consumption").over(day), 4).alias("trailing"), F.rank().over(place).alias("place"))
+    return x.select("building_id", "ts", "consumption", F.round(F.sum("consumption").over(day), 6).alias("trailing"), F.rank().over(place).alias("place"))
