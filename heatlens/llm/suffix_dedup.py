@@ -7,9 +7,9 @@ more than once. A seed's surroundings are all bytes of the ``LEAST``-byte string
 Surroundings that occur twice are repeats as a whole. Different surroundings of the same
 seed are fetched once each and searched by a suffix array with common prefixes: a stack
 scan builds the tree of prefix intervals, and those whose occurrences have different bytes
-before them are maximal repeats, given with all their occurrences. Seeds with very many
-different surroundings (``CROWD``) are split over tasks instead: each string over them is
-counted by its hash.
+before them are maximal repeats, given with all their occurrences. With more surroundings
+than ``FEW``, which near copies in large numbers have, they are laid seed on seed and their
+strings counted by hash, place by place; beyond ``CROWD`` these counts are split over tasks.
 
 All counts combine before they are shuffled, so a passage that a third of all documents
 holds is a few rows a task. Strings never cross documents; what is removed is judged on
@@ -23,6 +23,7 @@ like any other; other columns are ignored.
 from __future__ import annotations
 
 import hashlib
+from operator import eq
 
 import numpy as np
 import pyarrow as pa
@@ -33,8 +34,8 @@ from .common import by_batch, id_text, shared, stored
 
 LEAST, GRAM = 200, 32
 REACH = LEAST - GRAM
-#: Different surroundings of a seed that one task compares at most.
-CROWD = 512
+#: Different surroundings of a seed that a suffix array compares at most, and that one task compares at most.
+FEW, CROWD = 64, 20_000
 #: Bytes of a text that are hashed at once.
 CHUNK = 1 << 20
 
@@ -94,39 +95,44 @@ def maximal_repeats(texts: list[bytes], least: int = LEAST) -> list[tuple[int, l
     suffixes = [(t[i:], k, i) for k, t in enumerate(texts) for i in range(len(t) - least + 1)]
     suffixes.sort()
     out: list[tuple[int, list[tuple[int, int]]]] = []
+    heads = [s[:least] for s, _, _ in suffixes]
+    alike = [*map(eq, heads, heads[1:]), False]  # whether a suffix shares enough with the next one
+    at = 0
+    while at < len(suffixes):
+        try:
+            at = alike.index(True, at)
+        except ValueError:
+            break
+        until = alike.index(False, at) + 1
+        run = suffixes[at:until]
+        # The byte to the left; different for each text's start. If all are the same, so they are in every interval of the run.
+        left = [texts[k][i - 1] if i else -1 - k for _, k, i in run]
+        if len(set(left)) > 1:
+            out += _intervals(run, left)
+        at = until
+    return out
 
-    def common(a: bytes, b: bytes) -> int:
-        """Bytes that two suffixes share, if they are enough."""
-        if a[:least] != b[:least]:
-            return 0
-        low, high = least, min(len(a), len(b))
-        while low < high:
-            mid = (low + high + 1) // 2
-            low, high = (mid, high) if a[:mid] == b[:mid] else (low, mid - 1)
-        return low
-
-    def before(k: int, i: int) -> int:
-        """The byte to the left; different for each text's start."""
-        return texts[k][i - 1] if i else -1 - k
 
+def _intervals(run: list[tuple[bytes, int, int]], left: list[int]) -> list[tuple[int, list[tuple[int, int]]]]:
+    """A stack scan over sorted suffixes that share enough: intervals of equal prefixes whose left bytes differ."""
+    out = []
     # An open interval: its prefix length, its first suffix, and the bytes before its suffixes so far (two tell enough).
     opened: list[list] = []
-    for at in range(1, len(suffixes) + 1):
-        shares = common(suffixes[at - 1][0], suffixes[at][0]) if at < len(suffixes) else 0
-        left = {before(*suffixes[at - 1][1:])}
-        start = at - 1
+    for at in range(1, len(run) + 1):
+        shares = _shared(run[at - 1][0], run[at][0]) if at < len(run) else 0
+        before, start = {left[at - 1]}, at - 1
         while opened and opened[-1][0] > shares:
             length, start, seen = opened.pop()
-            seen |= left
+            seen |= before
             if len(seen) > 1:
-                out.append((length, [(k, i) for _, k, i in suffixes[start:at]]))
-            left = seen if len(seen) < 3 else set(list(seen)[:2])
-        if not shares:
-            continue
+                out.append((length, [(k, i) for _, k, i in run[start:at]]))
+            before = seen if len(seen) < 3 else set(list(seen)[:2])
+        if at == len(run):
+            break
         if opened and opened[-1][0] == shares:
-            opened[-1][2] |= left
+            opened[-1][2] |= before
         else:
-            opened.append([shares, start, left])
+            opened.append([shares, start, before])
     return out
 
 
@@ -168,6 +174,26 @@ def _partnered(rows: list[tuple[int, int, bytes, int]], few: int = 24) -> list[t
     return [row for row, g in zip(rows, good, strict=True) if g]
 
 
+def _aligned(rows: list[tuple[int, int, bytes, int]], roller: Roller) -> list[tuple[int, int, int]]:
+    """As :func:`_covered`, for many surroundings: equal strings over a seed hold it at the same place."""
+    width = REACH + LEAST
+    data = np.zeros((len(rows), width), np.uint8)
+    first = np.array([REACH - r[3] for r in rows])
+    last = first + np.array([len(r[2]) for r in rows]) - LEAST
+    for m, r, f in zip(data, rows, first, strict=True):
+        m[f : f + len(r[2])] = np.frombuffer(r[2], np.uint8)
+    low, high = np.full(len(rows), width), np.full(len(rows), -1)
+    sums = np.zeros((len(rows), width + 1), np.uint64)
+    np.cumsum(roller.byte[data] * roller.up[:width], axis=1, out=sums[:, 1:])
+    for c in range(REACH + 1):
+        at = np.nonzero((first <= c) & (c <= last))[0]
+        _, same, times = np.unique(sums[at, c + LEAST] - sums[at, c], return_inverse=True, return_counts=True)
+        at = at[times[same] > 1]
+        low[at], high[at] = np.minimum(low[at], c), c
+    # Strings over one seed overlap, so each surroundings' repeats are one span.
+    return [(rows[i][0], rows[i][1] + int(low[i] - first[i]), rows[i][1] + int(high[i] - first[i]) + LEAST) for i in np.nonzero(high >= 0)[0]]
+
+
 def _covered(rows: list[tuple[int, int, bytes, int]]) -> list[tuple[int, int, int]]:
     """Surroundings (document, start, bytes, seed's place in them) of one seed to repeated spans (document, start, end)."""
     rows = [r[:3] for r in _partnered(rows)]
@@ -235,9 +261,10 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     def search(batches):
         """Rows come sorted by seed; one seed's rows may be split over batches."""
         held: list[tuple] = []
+        roller = shared("roller", Roller)
 
         def spans(groups):
-            found = [s for g in groups for s in _covered(g)]
+            found = [s for g in groups for s in (_covered(g) if len(g) <= FEW else _aligned(g, roller))]
             return pa.RecordBatch.from_arrays([pa.array([s[i] for s in found], pa.int64()) for i in range(3)], ["key", "start", "end"])
 
         for batch in batches:
