@@ -8,9 +8,9 @@ pivots, are compared with the whole node and leave it; the others go on to its c
 labelled with the pivot that they surely resemble, and nodes whose documents all bear one label
 need no more work: their documents are connected through it. So a large group of near
 copies costs a few comparisons for each document, not one for each pair. Nodes that
-are still large after ``DEPTH`` levels are compared in blocks, all against all.
+are still large below the pivots' ``DEPTH`` levels are compared in blocks, all against all.
 
-Signatures only propose pairs, with a margin of over four standard deviations; a pair is a
+Signatures only propose pairs, with a margin of 3.5 standard deviations; a pair is a
 link if the full sets say so. Links make components by alternating star contractions.
 The number of trees makes a lost pair at the limit a matter of parts in a million.
 
@@ -29,9 +29,9 @@ from pyspark.sql import functions as F
 
 from .common import Bounded, id_text, raw, shared, stored
 
-TREES, COORDINATES, DEPTH = 8, 64, 6
+TREES, COORDINATES, DEPTH = 8, 64, 1
 #: Documents of a node that are compared all with all, pivots of a larger node, documents of a block.
-LEAF, PIVOTS, BLOCK = 64, 8, 256
+LEAF, PIVOTS, BLOCK = 64, 8, 512
 
 _MIX = np.random.default_rng(4711).integers(1, 1 << 63, (3, 256), dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
@@ -142,7 +142,9 @@ def _compare(cut: float, sure: float):
     def pairs(group: list[tuple]) -> list[tuple[int, int]]:
         group = sorted({r[1]: r for r in group}.values(), key=lambda r: r[1])
         m = np.frombuffer(b"".join(r[2] for r in group), np.uint16).reshape(len(group), COORDINATES)
-        like = (m[:, None, :] == m[None, :, :]).sum(2)
+        like = np.zeros((len(group),) * 2, np.uint8)
+        for c in range(COORDINATES):
+            like += m[:, c, None] == m[None, :, c]
         i, j = np.nonzero(np.triu(like >= cut * COORDINATES, 1))
         if not len(i):
             return []
@@ -159,7 +161,7 @@ def _compare(cut: float, sure: float):
             if r[3] is not None:
                 top[root(x)] = root(labels.setdefault(r[3], x))
         out = []
-        for k in np.lexsort((j, i, -like[i, j])):
+        for k in np.lexsort((j, i, -like[i, j].astype(int))):
             a, b = root(i[k]), root(j[k])
             if a != b:
                 out.append((group[i[k]][1], group[j[k]][1]))
@@ -182,7 +184,7 @@ def _by_node(rows: DataFrame, key: str = "node") -> DataFrame:
 
 def candidates(reps: DataFrame, limit: float) -> DataFrame:
     """Pairs a < b that may be alike; reps: rep, sig."""
-    cut, sure = limit - 4.2 * (limit * (1 - limit) / COORDINATES) ** 0.5, limit + 0.04
+    cut, sure = limit - 3.5 * (limit * (1 - limit) / COORDINATES) ** 0.5, limit + 0.02
     spark = reps.sparkSession
     compare = _compare(cut, sure)
     tree = F.explode(F.sequence(F.lit(0), F.lit(TREES - 1)))
