@@ -50,7 +50,7 @@ def join_weather(readings_stream: DataFrame, weather_stream: DataFrame, within:
 
 
 def last_seen(df: DataFrame, timeout_ms: int = 900_000) -> DataFrame:
-    """meter_id, n, last_value for each meter and batch, from state kept by meter; silent meters give alarm = true when their timer ends."""
+    """meter_id, n, last_value for each meter and batch, from state kept by meter; a meter gives alarm = true when event time passes its last reading by the timeout."""
     import pandas as pd
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
@@ -60,16 +60,17 @@ def last_seen(df: DataFrame, timeout_ms: int = 900_000) -> DataFrame:
             state.remove()
             yield pd.DataFrame({"meter_id": [key[0]], "n": [n], "last_value": [last], "alarm": [True]})
             return
-        n, last = state.get if state.exists else (0, 0.0)
+        (n, last), at = state.get if state.exists else (0, 0.0), 0
         for pdf in batches:
             if len(pdf):
                 n += len(pdf)
                 last = float(pdf.sort_values("ts")["value"].iloc[-1])
+                at = max(at, int(pdf["ts"].max().timestamp() * 1000))
         state.update((n, last))
-        state.setTimeoutDuration(timeout_ms)
+        state.setTimeoutTimestamp(max(at + timeout_ms, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame({"meter_id": [key[0]], "n": [n], "last_value": [last], "alarm": [False]})
 
-    return df.groupBy("meter_id").applyInPandasWithState(step, "meter_id long, n long, last_value double, alarm boolean", "n long, last double", "update", GroupStateTimeout.ProcessingTimeTimeout)
+    return df.withWatermark("ts", LATE).groupBy("meter_id").applyInPandasWithState(step, "meter_id long, n long, last_value double, alarm boolean", "n long, last double", "update", GroupStateTimeout.EventTimeTimeout)
 
 
 def counts(labelled: DataFrame, attrs: list[str]) -> DataFrame:
