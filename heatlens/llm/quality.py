@@ -1,6 +1,6 @@
 """Line-first quality rules, from DataFrame functions only.
 
-Each line with a word is judged alone: it must end like a sentence, must not be navigation
+Each line with a word is judged alone: it must hold a sentence's end, must not be navigation
 (several separators) nor heavy with symbols, and must not be known boilerplate. Lines that
 fail are removed, and a document that loses too much of its text with them is rejected, as
 are documents that fail the base rules (too short, too repetitive).
@@ -21,8 +21,8 @@ from .common import SPACE, id_text
 #: Characters between words, and symbols: fixed values.
 BLANKS = " \t\n\x0b\x0c\r"
 SYMBOLS = "#*$%&|<>"
-#: A sentence's end, with closing quotes and brackets after it.
-SENTENCE_END = r"[.!?…:;。！？][\"'”’»)\]]*[\x20\x09-\x0D]*\z"
+#: A sentence's end somewhere in the line, with closing quotes and brackets after it.
+SENTENCE_END = r"[.!?…:;。！？][\"'”’»)\]]*(?:[\x20\x09-\x0D]|\z)"
 #: Three separators of a menu or bread crumb.
 NAVIGATION = r"(?:[|»›•·>][^|»›•·>]*){3}"
 BOILERPLATE = (
