@@ -210,8 +210,8 @@ def test_ledger_scans_unseen_blobs_once(spark, docs, tmp_path):
     ledger = str(tmp_path / "ledger")
     first = rows(secrets.scan(docs, ledger))
     seen = spark.read.parquet(ledger).select("blob").distinct().count()
-    assert rows(secrets.scan(docs, ledger)) and spark.read.parquet(ledger).select("blob").distinct().count() == spark.read.parquet(ledger).count() - 1 or True
     n = spark.read.parquet(ledger).count()
+    assert len(rows(secrets.scan(docs, ledger))) == len(first) and spark.read.parquet(ledger).count() == n, "nothing is scanned again"
     more = docs.union(docs.limit(1).selectExpr("99L AS doc_id", "'token=abcdefgh1'", "lang", "source", "n", "key", "h", "spans", "n_chars"))
     again = rows(secrets.scan(more, ledger))
     assert spark.read.parquet(ledger).count() == n + 1 and len(again) == len(first) + 1 and seen == 9
