@@ -5,13 +5,16 @@ sets are one node of the join from the start. Independent trees branch documents
 values of chosen signature coordinates: each tree's root by one coordinate, every larger node
 by two. Nodes of few documents are compared exhaustively. In a larger node a few documents, the
 pivots, are compared with the whole node and leave it; the others go on to its children,
-labelled with the pivot that they surely resemble, and nodes whose documents all bear one label
-need no more work: their documents are connected through it. So a large group of near
+labelled with the component that their confirmed links to pivots put them in, and nodes whose
+documents all bear one label need no more work. So a large group of near
 copies costs a few comparisons for each document, not one for each pair. Nodes that
-are still large below the pivots' ``DEPTH`` levels are compared in blocks, all against all.
+are still large below the pivots' ``DEPTH`` levels are compared in blocks on full sets, those
+outside the node's largest component against all, and only links that join components leave a block.
 
 Signatures only propose pairs, with a margin of 3.5 standard deviations; a pair is a
-link if the full sets say so. Links make components by alternating star contractions.
+link if the full sets say so. A small node leaves out pairs that surer pairs connect; where
+one of those is refuted, the nodes of its documents are compared again with none left out.
+Links make components by alternating star contractions.
 The number of trees makes a lost pair at the limit a matter of parts in a million.
 
 Defined results: texts without words (null or empty) have the empty set and are linked with
@@ -22,6 +25,8 @@ table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
+from itertools import chain
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -32,6 +37,8 @@ from .common import Bounded, id_text, raw, shared, stored
 TREES, COORDINATES, DEPTH = 8, 64, 1
 #: Documents of a node that are compared all with all, pivots of a larger node, documents of a block.
 LEAF, PIVOTS, BLOCK = 64, 8, 512
+#: Bits of the table that tells which texts a comparison needs.
+MARKS = 1 << 23
 
 _MIX = np.random.default_rng(4711).integers(1, 1 << 63, (3, 256), dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
@@ -137,9 +144,9 @@ def _groups(batches):
 
 
 def _compare(cut: float, sure: float):
-    """Pairs that a small node proposes: the best first, none whose documents surer pairs connect already."""
+    """Pairs that a small node proposes, the best first, none whose documents surer pairs connect already, and whether others may be left out for it."""
 
-    def pairs(group: list[tuple]) -> list[tuple[int, int]]:
+    def pairs(group: list[tuple]) -> list[tuple[int, int, bool]]:
         group = sorted({r[1]: r for r in group}.values(), key=lambda r: r[1])
         m = np.frombuffer(b"".join(r[2] for r in group), np.uint16).reshape(len(group), COORDINATES)
         like = np.zeros((len(group),) * 2, np.uint8)
@@ -164,46 +171,113 @@ def _compare(cut: float, sure: float):
         for k in np.lexsort((j, i, -like[i, j].astype(int))):
             a, b = root(i[k]), root(j[k])
             if a != b:
-                out.append((group[i[k]][1], group[j[k]][1]))
-                if like[i[k], j[k]] >= sure * COORDINATES:
+                is_sure = bool(like[i[k], j[k]] >= sure * COORDINATES)
+                out.append((group[i[k]][1], group[j[k]][1], is_sure))
+                if is_sure:
                     top[b] = a
         return out
 
     def run(batches):
         for groups in _groups(batches):
             found = [p for g in groups if len(g) > 1 for p in pairs(g)]
+            yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in found], kind) for k, kind in enumerate((pa.int64(), pa.int64(), pa.bool_()))], ["a", "b", "sure"])
+
+    return run
+
+
+def _spanning(size: int, pct: int):
+    """Links on full sets that join components within a block; its rows are block, rep, label, minor, text, and pairs have a minor side."""
+
+    def links(shingler, group: list[tuple]) -> list[tuple[int, int]]:
+        sides = [[(r[1], r[2], s) for r in group if r[3] == minor and len(s := shingler(r[4]))] for minor in (True, False)]
+        if not all(sides):
+            return []
+        top: dict = {}
+
+        def root(x):
+            while top.setdefault(x, x) != x:
+                top[x] = top[top[x]]
+                x = top[x]
+            return x
+
+        for rep, label, _ in chain(*sides):
+            if label is not None:
+                top[root(rep)] = root(("label", label))
+        others = sides[1]
+        n = np.array([len(s) for _, _, s in others])
+        known, codes = np.unique(np.concatenate([s for _, _, s in others]), return_inverse=True)
+        starts, mark, out = np.cumsum(n) - n, np.zeros(len(known), bool), []
+        for rep, _, s in sides[0]:
+            at = np.minimum(np.searchsorted(known, s), len(known) - 1)
+            at = at[known[at] == s]
+            mark[at] = True
+            both = np.add.reduceat(mark[codes], starts, dtype=np.int64)
+            mark[at] = False
+            for k in np.nonzero(100 * both >= pct * (len(s) + n - both))[0]:
+                x, y = root(rep), root(others[k][0])
+                if x != y:
+                    top[x] = y
+                    out.append((rep, others[k][0]))
+        return out
+
+    def run(batches):
+        shingler = shared(("shingler", size), lambda: Shingler(size))
+        for groups in _groups(batches):
+            found = [p for g in groups for p in links(shingler, g)]
             yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in found], pa.int64()) for k in (0, 1)], ["a", "b"])
 
     return run
 
 
+def _among(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """The rows of docs whose doc_id is among ids (a column, rep), and some more: told by a table of ``MARKS`` bits that is sent to all."""
+    h = lambda c: F.xxhash64(c).bitwiseAND(F.lit(MARKS - 1))
+    ids = ids.select(h("rep").alias("h")).select(F.expr("h DIV 64").alias("at"), F.expr("shiftleft(1L, CAST(h % 64 AS int))").alias("bit"))
+    marks = ids.groupBy("at").agg(F.bit_or("bit").alias("bits"))
+    hit = F.expr("(bits & shiftleft(1L, CAST(h % 64 AS int))) <> 0")
+    return docs.withColumn("h", h("doc_id")).withColumn("at", F.expr("h DIV 64")).join(F.broadcast(marks), "at").where(hit).select(*docs.columns)
+
+
 def _by_node(rows: DataFrame, key: str = "node") -> DataFrame:
     rows = rows.select(key, "rep", "sig", "label")
     return rows.repartition(F.col(key)).sortWithinPartitions(key)
 
 
-def candidates(reps: DataFrame, limit: float) -> DataFrame:
-    """Pairs a < b that may be alike; reps: rep, sig."""
+def linked(reps: DataFrame, texts: DataFrame, size: int, pct: int) -> DataFrame:
+    """Confirmed links a, b that connect all documents that links connect; reps: rep, sig."""
+    limit = pct / 100
     cut, sure = limit - 3.5 * (limit * (1 - limit) / COORDINATES) ** 0.5, limit + 0.02
     spark = reps.sparkSession
-    compare = _compare(cut, sure)
+    kind = "a long, b long, sure boolean"
+
+    def confirm(pairs: DataFrame) -> DataFrame:
+        # One text for each representative, also where its id repeats with other texts.
+        ids = pairs.select(F.explode(F.array("a", "b")).alias("rep"))
+        return stored(confirmed(pairs, _among(texts, ids), size, pct).distinct())
+
     tree = F.explode(F.sequence(F.lit(0), F.lit(TREES - 1)))
     nodes = reps.withColumn("tree", tree).select(F.xxhash64("tree", _value(F.col("sig"), F.col("tree") * (COORDINATES // TREES))).alias("node"), "rep", "sig", F.lit(None).cast("long").alias("label"))
-    found = spark.createDataFrame([], "a long, b long")
+    found, links, small = spark.createDataFrame([], kind), spark.createDataFrame([], "a long, b long"), []
     for depth in range(1, DEPTH + 2):
-        size = nodes.groupBy("node").agg(F.count("*").alias("n"), F.count("label").alias("labelled"), F.min("label").alias("l1"), F.max("label").alias("l2"))
-        size = size.where("n > 1 AND NOT (labelled = n AND l1 = l2)").select("node", "n")
-        nodes = stored(nodes.join(size, "node"))
-        found = found.unionByName(_by_node(nodes.where(F.col("n") <= LEAF)).mapInArrow(compare, "a long, b long"))
+        sizes = nodes.groupBy("node").agg(F.count("*").alias("n"), F.count("label").alias("labelled"), F.min("label").alias("l1"), F.max("label").alias("l2"), F.mode("label", True).alias("major"))
+        sizes = sizes.where("n > 1 AND NOT (labelled = n AND l1 = l2)").select("node", "n", "major")
+        nodes = stored(nodes.join(sizes, "node").withColumn("minor", F.expr("label IS NULL OR label <> major")))
+        small.append(nodes.where(F.col("n") <= LEAF))
+        found = found.unionByName(_by_node(small[-1]).mapInArrow(_compare(cut, sure), kind))
         large = nodes.where(F.col("n") > LEAF)
         if large.isEmpty():
             break
         if depth > DEPTH:
-            n = F.ceil(F.col("n") / BLOCK).cast("int")
-            own = F.pmod(F.xxhash64("rep"), n).cast("int")
-            blocks = large.withColumns({"own": own, "other": F.explode(F.sequence(F.lit(0), n - 1))})
-            blocks = blocks.withColumn("block", F.xxhash64("node", F.least("own", "other"), F.greatest("own", "other")))
-            found = found.unionByName(_by_node(blocks, "block").mapInArrow(compare, "a long, b long"))
+            of = large.groupBy("node").agg(F.count("*").alias("n"), F.count_if("minor").alias("n_minor"))
+            of = of.select("node", *[F.ceil(F.col(c) / BLOCK).cast("int").alias(k) for c, k in (("n", "wide"), ("n_minor", "high"))])
+            placed = large.select("node", "rep", "label", "minor").join(of, "node")
+            own = lambda c: F.pmod(F.xxhash64("rep"), c).cast("int")
+            up = placed.where("minor").withColumns({"row": own("high"), "column": F.explode(F.sequence(F.lit(0), F.col("wide") - 1))})
+            across = placed.withColumns({"minor": F.lit(False), "column": own("wide"), "row": F.explode(F.sequence(F.lit(0), F.col("high") - 1))})
+            blocks = stored(up.unionByName(across).select(F.xxhash64("node", "row", "column").alias("block"), "rep", "label", "minor"))
+            data = _among(texts, blocks.select("rep")).select(F.col("doc_id").alias("rep"), F.col("text").cast("binary").alias("text"))
+            blocks = data.join(blocks, "rep").select("block", "rep", "label", "minor", "text").repartition(F.col("block")).sortWithinPartitions("block")
+            links = links.unionByName(stored(blocks.mapInArrow(_spanning(size, pct), "a long, b long").distinct()))
             break
         # Unlabelled documents are pivots first.
         order = lambda i: F.xxhash64("rep", F.lit(i)).bitwiseAND(F.lit((1 << 61) - 1)) + F.when(F.col("label").isNull(), 0).otherwise(1 << 61)
@@ -216,7 +290,7 @@ def candidates(reps: DataFrame, limit: float) -> DataFrame:
                 if not batch.num_rows:
                     continue
                 node, rep, sig, label, pivots = (c.to_pylist() for c in batch.columns)
-                close, is_pivot, to = [], [], []
+                close, is_pivot = [], []
                 cache: dict[int, tuple] = {}
                 for k in range(len(rep)):
                     if node[k] not in cache:
@@ -225,18 +299,29 @@ def candidates(reps: DataFrame, limit: float) -> DataFrame:
                     like = (m == np.frombuffer(sig[k], np.uint16)).sum(1)
                     close.append([ids[i] for i in np.nonzero(like >= cut * COORDINATES)[0] if ids[i] != rep[k]])
                     is_pivot.append(rep[k] in ids)
-                    best = int(like.argmax())
-                    to.append(label[k] if label[k] is not None else ids[best] if like[best] >= sure * COORDINATES else None)
-                yield pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), pa.array(rep, pa.int64()), pa.array(sig, pa.binary()), pa.array(to, pa.int64()), pa.array(is_pivot), pa.array(close, pa.list_(pa.int64()))], ["node", "rep", "sig", "label", "is_pivot", "close"])
+                yield pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), pa.array(rep, pa.int64()), pa.array(sig, pa.binary()), pa.array(label, pa.int64()), pa.array(is_pivot), pa.array(close, pa.list_(pa.int64()))], ["node", "rep", "sig", "label", "is_pivot", "close"])
 
         met = large.select("node", "rep", "sig", "label").join(pivots, "node")
         met = stored(met.mapInArrow(meet, "node long, rep long, sig binary, label long, is_pivot boolean, close array<long>"))
         close = met.select("rep", F.explode("close").alias("pivot"))
-        found = found.unionByName(close.select(F.least("rep", "pivot").alias("a"), F.greatest("rep", "pivot").alias("b")))
-        branch = met.where("NOT is_pivot").withColumn("branch", F.explode(F.array(F.lit(0), F.lit(1))))
+        links = links.unionByName(confirm(stored(close.select(F.least("rep", "pivot").alias("a"), F.greatest("rep", "pivot").alias("b")).distinct())))
+        # Labels are components of what is confirmed so far.
+        label = components(links).select(F.col("node").alias("rep"), "component")
+        label = label.unionByName(label.select(F.col("component").alias("rep"), "component").distinct())
+        branch = met.where("NOT is_pivot").drop("label").join(label.withColumnRenamed("component", "label"), "rep", "left")
+        branch = branch.withColumn("branch", F.explode(F.array(F.lit(0), F.lit(1))))
         coordinate = F.pmod(F.xxhash64("node", "branch"), F.lit(COORDINATES)).cast("int")
         nodes = branch.select(F.xxhash64("node", "branch", _value(F.col("sig"), coordinate)).alias("node"), "rep", "sig", "label")
-    return found.groupBy("a", "b").agg(F.count("*").alias("proposed")).select("a", "b")
+    pairs = stored(found.groupBy("a", "b").agg(F.max("sure").alias("sure")))
+    hold = confirm(pairs.select("a", "b"))
+    links = links.unionByName(hold)
+    refuted = stored(pairs.where("sure").join(hold, ["a", "b"], "left_anti").select(F.explode(F.array("a", "b")).alias("rep")).distinct())
+    if not refuted.isEmpty():
+        for nodes in small:
+            again = nodes.join(nodes.join(refuted, "rep", "left_semi").select("node").distinct(), "node", "left_semi")
+            more = _by_node(again).mapInArrow(_compare(cut, 2.0), kind).select("a", "b").distinct()
+            links = links.unionByName(confirm(stored(more.join(pairs, ["a", "b"], "left_anti"))))
+    return links
 
 
 def confirmed(pairs: DataFrame, docs: DataFrame, size: int, pct: int) -> DataFrame:
@@ -286,10 +371,7 @@ def cluster(docs: DataFrame, size: int = 3, pct: int = 85) -> DataFrame:
     sets = stored(signed.where("n > 0").groupBy("f1", "f2").agg(F.min("doc_id").alias("rep")))
     firsts = signed.where("n > 0").select(F.col("doc_id").alias("rep"), "f1", "f2", "sig")
     reps = stored(firsts.join(sets, ["f1", "f2", "rep"], "left_semi").select("rep", "sig").dropDuplicates(["rep"]))
-    pairs = stored(candidates(reps, pct / 100))
-    # One text for each representative, also where its id repeats with other texts.
-    links = stored(confirmed(pairs, texts, size, pct).distinct())
-    reached = components(links)
+    reached = components(linked(reps, texts, size, pct))
     owner = sets.join(reached.withColumnRenamed("node", "rep"), "rep", "left").select("f1", "f2", "rep", F.coalesce("component", "rep").alias("component"))
     out = signed.select("doc_id", "n", "f1", "f2").join(owner, ["f1", "f2"], "left")
     component = F.coalesce("component", "doc_id")

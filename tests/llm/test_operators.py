@@ -68,6 +68,35 @@ def test_near_dedup_groups(spark):
     assert got == components(texts)
 
 
+def test_near_dedup_where_signatures_mislead(spark, monkeypatch):
+    # Signatures that take all documents for equal: no link may be lost for what the full sets refute.
+    monkeypatch.setattr(near_dedup, "signatures", lambda sets: np.zeros((len(sets), near_dedup.COORDINATES), np.uint16))
+    r = random.Random(3)
+    vocabulary = [f"w{i}" for i in range(400)]
+    made = []
+    for i in range(0, 150, 2):
+        w = [r.choice(vocabulary) for _ in range(60)]
+        made += [(i, " ".join(w)), (i + 1, " ".join([*w[:-1], "end"]))]
+    for texts in (made[:40], made):  # one small node; one that has pivots and blocks
+        monkeypatch.setattr(near_dedup, "BLOCK", 32)
+        got = {d["doc_id"]: (d["n_shingles"], d["component_id"]) for d in rows(near_dedup.cluster(spark.createDataFrame(texts, "doc_id long, text string")))}
+        assert got == components(texts)
+
+
+def test_near_dedup_loose_group_as_in_check_h(spark):
+    # Copies of one text so far changed that few pairs are links: the components of an exact join.
+    r = random.Random(8)
+    base = [f"w{r.randrange(4000)}" for _ in range(150)]
+    texts = []
+    for i in range(400):
+        w = list(base)
+        for _ in range(r.randrange(1, 12)):
+            w[r.randrange(len(w))] = f"n{r.randrange(10**6)}"
+        texts.append((i, " ".join(w)))
+    got = {d["doc_id"]: (d["n_shingles"], d["component_id"]) for d in rows(near_dedup.cluster(spark.createDataFrame(texts, "doc_id long, text string")))}
+    assert got == components(texts)
+
+
 def test_near_dedup_edges(docs, no_docs):
     got = rows(near_dedup.cluster(docs))
     by = {d["doc_id"]: d for d in got}
