@@ -189,6 +189,19 @@ def test_lm_sees_only_what_stands_before():
     assert np.allclose(layer.attended(a)[0, :12], layer.attended(b)[0, :12])
 
 
+def test_lm_reads_every_subword_id():
+    model = lm.Model(RANKS, [], np.zeros(0), 0, 0, np.zeros((0, lm.CLASSES), np.float32), np.zeros(lm.ENDS_AT + 2 * lm.DEEP * (lm.PIECES + 1)))
+    model.ready()
+    text = [b"extraordinarily", b"a", "日本語".encode()]
+    ids, first = model.laid(model.numbers([text])[0])
+    spell = lm.speller(RANKS)
+    assert ids.tolist() == [i for w in [*text, b""] for i in spell(w)] and first.tolist() == list(itertools.accumulate([0, *[len(spell(w)) for w in text]]))
+    # Two words that begin alike leave different contexts.
+    model.share = np.full((1, lm.CLASSES), 0.1, np.float32)
+    one, two = (model.laid(model.numbers([[w, b"a"]])[0])[0].tolist() for w in (b"extraordinary", b"extraordinarily"))
+    assert one != two
+
+
 def test_lm_edges(docs, no_docs):
     got = rows(lm.score(docs, RANKS))
     assert len(got) == 12 and {d["doc_id"]: d["n_tokens"] for d in got}[1] == 1 and lm.score(no_docs, RANKS).count() == 0
