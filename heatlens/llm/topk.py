@@ -93,7 +93,7 @@ def search(vectors: DataFrame, k: int = 5, every: int = 50, id_col: str = "vec_i
 
             for query_id, low, need, ids, score in unpacked(batches):
                 bins = (score - low[:, None]) // step
-                inside = (bins >= 0) & (bins * step < span) & (query_id[:, None] != ids)
+                inside = (score >= low[:, None]) & (score - low[:, None] < span) & (query_id[:, None] != ids)
                 at = np.arange(len(query_id))[:, None] * BINS + np.where(inside, bins, 0)
                 h = np.bincount(at[inside], minlength=len(query_id) * BINS).reshape(-1, BINS)
                 above = h[:, ::-1].cumsum(1)[:, ::-1] - h

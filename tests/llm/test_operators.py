@@ -125,6 +125,23 @@ def test_topk_brute_force_with_ties(spark):
     assert topk.search(few).count() == 2 and topk.search(few.limit(0)).count() == 0
 
 
+def test_topk_of_wide_scores(spark):
+    # The first step is no divisor of the span: a bin that reaches past it counts no score twice.
+    v = [(i, [x / 256]) for i, x in enumerate([4, 3548, 503, 502, 501, 500, 499, -5000])]
+    frame = spark.createDataFrame(v, "vec_id long, embedding array<double>")
+    r = np.random.default_rng(6)
+    wide = [(i, [float(x) for x in row]) for i, row in enumerate(r.normal(0, 4, (300, 64)))]
+    for data, frame in ((v, frame), (wide, spark.createDataFrame(wide, "vec_id long, embedding array<double>"))):
+        q = {i: np.floor(256 * np.array(x)).astype(int) for i, x in data}
+        got = collections.defaultdict(list)
+        for d in rows(topk.search(frame)):
+            got[d["query_id"]].append((d["rank"], d["vec_id"], d["score"]))
+        assert set(got) == {i for i in q if i % 50 == 0}
+        for i, found in got.items():
+            want = sorted((-int(q[i] @ q[j]), j) for j in q if j != i)[:5]
+            assert sorted(found) == [(k + 1, j, -s) for k, (s, j) in enumerate(want)]
+
+
 # 3: HTML
 
 
