@@ -19,7 +19,8 @@ The number of trees makes a lost pair at the limit a matter of parts in a millio
 
 Defined results: texts without words (null or empty) have the empty set and are linked with
 nothing; texts of fewer words than a shingle have one shingle of all; ties go to the
-smaller id; a row that the table holds twice is given twice, with one component; an empty
+smaller id; a row with a null id is linked with nothing and kept, with a null component;
+a row that the table holds twice is given twice, with one component; an empty
 table gives no rows; other columns are ignored.
 """
 
@@ -368,14 +369,14 @@ def cluster(docs: DataFrame, size: int = 3, pct: int = 85) -> DataFrame:
     """doc_id, n_shingles, component_id, kept, set_id of each document."""
     texts = id_text(docs)
     signed = stored(texts.mapInArrow(_signed(size), "doc_id long, n long, f1 long, f2 long, sig binary"))
-    sets = stored(signed.where("n > 0").groupBy("f1", "f2").agg(F.min("doc_id").alias("rep")))
+    sets = stored(signed.where("n > 0 AND doc_id IS NOT NULL").groupBy("f1", "f2").agg(F.min("doc_id").alias("rep")))
     firsts = signed.where("n > 0").select(F.col("doc_id").alias("rep"), "f1", "f2", "sig")
     reps = stored(firsts.join(sets, ["f1", "f2", "rep"], "left_semi").select("rep", "sig").dropDuplicates(["rep"]))
     reached = components(linked(reps, texts, size, pct))
     owner = sets.join(reached.withColumnRenamed("node", "rep"), "rep", "left").select("f1", "f2", "rep", F.coalesce("component", "rep").alias("component"))
     out = signed.select("doc_id", "n", "f1", "f2").join(owner, ["f1", "f2"], "left")
-    component = F.coalesce("component", "doc_id")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), (component == F.col("doc_id")).alias("kept"), F.coalesce("rep", "doc_id").alias("set_id"))
+    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id"))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"), F.when(F.col("doc_id").isNotNull(), F.coalesce("rep", "doc_id")).alias("set_id"))
 
 
 #: For DuckDB: links from counts of shared shingles, components by walking them.

@@ -6,8 +6,8 @@ included. A scan looks only at pairs that the ledger lacks, each blob once howev
 paths hold it, appends them, and joins the findings back to all paths.
 
 A pattern's places follow from splitting the text at its matches: the gaps' and matches'
-lengths add up to the starts. Defined results: a null text counts as empty; repeated rows
-are each given their findings; other columns are ignored.
+lengths add up to the starts. Defined results: a null text counts as empty; rows with a
+null doc_id are scanned and masked as any other; repeated rows are each given their findings; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -84,7 +84,7 @@ def scan(docs: DataFrame, ledger: str | None = None, rules: tuple[Rule, ...] = R
     spark = docs.sparkSession
     named = id_text(docs).withColumn("blob", F.sha2("text", 256))
     paths = stored(named.select("doc_id", F.unhex("blob").alias("blob")))
-    unseen = paths.groupBy("blob").agg(F.min("doc_id").alias("doc_id"))
+    unseen = paths.groupBy("blob").agg(F.min("doc_id").alias("least"))
     if ledger is None:
         ledger = work_dir(spark)
     else:
@@ -93,7 +93,8 @@ def scan(docs: DataFrame, ledger: str | None = None, rules: tuple[Rule, ...] = R
         except Exception as e:  # a ledger that is not there yet has seen nothing
             if "PATH_NOT_FOUND" not in str(e):
                 raise
-    to_scan = named.select("doc_id", F.unhex("blob").alias("blob"), "text").join(unseen.hint("shuffle_hash"), ["doc_id", "blob"], "left_semi")
+    here = named.select("doc_id", F.unhex("blob").alias("seen"), "text")
+    to_scan = here.join(unseen.hint("shuffle_hash"), (F.col("seen") == F.col("blob")) & F.col("doc_id").eqNullSafe(F.col("least")), "left_semi").withColumnRenamed("seen", "blob")
     scan_texts(to_scan, rules).select("blob", F.lit(version).alias("version"), "spans").write.mode("append").parquet(ledger)
     # A path that the table holds twice is scanned twice, with the same findings.
     findings = spark.read.parquet(ledger).where((F.col("version") == version) & (F.size("spans") > 0)).groupBy("blob").agg(F.first("spans").alias("places"))
@@ -110,7 +111,7 @@ def redact(docs: DataFrame, ledger: str | None = None, rules: tuple[Rule, ...] =
     """The documents with every span replaced; spans that overlap become one."""
     found = scan(docs, ledger, rules).where(F.size("places") > 0).groupBy(F.col("doc_id").alias("found_id"), "blob").agg(F.first("places").alias("places"))
     here = docs.withColumn("found_blob", F.sha2(F.coalesce("text", F.lit("")), 256))
-    joined_docs = here.join(found.hint("shuffle_hash"), (F.col("doc_id") == F.col("found_id")) & (F.col("found_blob") == F.col("blob")), "left")
+    joined_docs = here.join(found.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("found_id")) & (F.col("found_blob") == F.col("blob")), "left")
 
     def put(a: Column, s: Column) -> Column:
         gap = F.substring(F.col("text"), a["at"] + 1, F.greatest(s["start"] - a["at"], F.lit(0)))

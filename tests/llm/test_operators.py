@@ -279,6 +279,13 @@ def test_ledger_scans_unseen_blobs_once(spark, docs, tmp_path):
     assert clean[11] == "[SECRET]' [SECRET] [SECRET]" and clean[4] == "Alpha beta gamma delta." and clean[1] is None
 
 
+def test_null_ids_are_scanned_and_masked(spark):
+    docs = spark.createDataFrame([(None, "token=abcdefgh1"), (None, "clean"), (3, "clean"), (None, "secret=abcdefgh2"), (4, "secret=abcdefgh2")], "doc_id long, text string")
+    assert sorted((d["doc_id"] or 0, d["n_assign"], d["spans"]) for d in rows(secrets.scan(docs))) == [(0, 0, ""), (0, 1, "assign:0:15"), (0, 1, "assign:0:16"), (3, 0, ""), (4, 1, "assign:0:16")]
+    assert sorted(d["text"] for d in rows(secrets.redact(docs))) == ["[SECRET]"] * 3 + ["clean"] * 2
+    assert sorted((d["doc_id"] or 0, d["component_id"] or 0, d["kept"]) for d in rows(near_dedup.cluster(docs))) == [(0, 0, True)] * 3 + [(3, 3, True), (4, 4, True)]
+
+
 # 7: repeated strings
 
 

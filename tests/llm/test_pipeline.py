@@ -3,6 +3,8 @@
 import collections
 import re
 
+from pyspark.sql import functions as F
+
 import corpus_pipeline as cp
 from heatlens.llm import quality, secrets
 
@@ -42,5 +44,7 @@ def test_run_and_edges(spark, docs, no_docs):
         for _, stage in cp.STAGES:
             out = stage(spark, out, SF)
         assert out.count() >= 0
+    unnamed = docs.where("doc_id = 5").withColumn("doc_id", F.lit(None).cast("long")).select(*cp.COLUMNS)
+    assert [r["doc_id"] for r in cp.near_duplicates(spark, unnamed, SF).collect()] == [None]
     twice = docs.where("doc_id = 8").select(*cp.COLUMNS)
     assert cp.near_duplicates(spark, twice.union(twice), SF).count() == 1
