@@ -2,20 +2,24 @@
 
 A document's set is its distinct shingles of words, whole, in lower case. Documents of equal
 sets are one node of the join from the start. Independent trees branch documents by the
-values of chosen signature coordinates: each tree's root by one coordinate, every larger node
-by two. Nodes of few documents are compared exhaustively. In a larger node a few documents, the
-pivots, are compared with the whole node and leave it; the others go on to its children,
-labelled with the component that their confirmed links to pivots put them in, and nodes whose
-documents all bear one label need no more work. So a large group of near
-copies costs a few comparisons for each document, not one for each pair. Nodes that
-are still large below the pivots' ``DEPTH`` levels are compared in blocks on full sets, those
-outside the node's largest component against all, and only links that join components leave a block.
-
-Signatures only propose pairs, with a margin of 3.5 standard deviations; a pair is a
-link if the full sets say so. A small node leaves out pairs that surer pairs connect; where
-one of those is refuted, the nodes of its documents are compared again with none left out.
-Links make components by alternating star contractions.
-The number of trees makes a lost pair at the limit a matter of parts in a million.
+values of chosen minwise coordinates: a tree's root by one wide value, every node of more than
+``BLOCK`` documents by two further coordinates, again and again until its children are small.
+Small nodes are compared exhaustively: in a node, signatures tell which documents may have a
+partner at all (with a margin of 3.5 standard deviations), and those are compared with each
+other on their full sets, of which only links that join components leave the node. Nodes of
+``FEW`` documents and less hand their likely pairs on instead, which are confirmed one by one;
+no estimate closes a pair in either case. Before a large node branches, its documents are
+compared with a few of its own, the pivots, and labelled with the component that their confirmed
+links put them in; nodes whose documents all bear one label need no more work, and documents of a
+node's most frequent label are not compared among themselves. So a large group of near copies
+that hangs together costs a few comparisons for each document.
+A large node in which few documents are outside its most frequent label compares these with the whole node, in blocks of bounded size, instead
+of branching. So do nodes that stay large after ``DEPTH`` levels: documents whose coordinates
+hardly differ, and which yet are no links.
+
+Links make components by alternating star contractions. A pair at the limit meets in no node of any
+tree with a chance of (1 - pct / 100) ** ``TREES``, and a little more where nodes branched;
+the estimate hides it with a chance of about 2 in 10,000 for each such pair.
 
 Defined results: texts without words (null or empty) have the empty set and are linked with
 nothing; texts of fewer words than a shingle have one shingle of all; ties go to the
@@ -26,18 +30,18 @@ table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
-from itertools import chain
-
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import Bounded, id_text, raw, shared, stored
 
-TREES, COORDINATES, DEPTH = 8, 64, 1
-#: Documents of a node that are compared all with all, pivots of a larger node, documents of a block.
-LEAF, PIVOTS, BLOCK = 64, 8, 512
+TREES, COORDINATES, DEPTH = 8, 64, 6
+#: Documents of a node that hands pairs on, and of one that is compared all with all; pivots of a larger node.
+FEW, BLOCK, PIVOTS = 12, 1024, 8
+#: Shingles of a node that is compared all with all.
+HEAVY = 1 << 22
 #: Bits of the table that tells which texts a comparison needs.
 MARKS = 1 << 23
 
@@ -78,15 +82,18 @@ class Shingler:
         return np.unique(s)
 
 
-def signatures(sets: list[np.ndarray]) -> np.ndarray:
-    """16 bits of the minwise hash of each non-empty set, for each coordinate."""
+def signatures(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """16 bits of the minwise hash of each non-empty set for each coordinate, and all bits of each tree's first."""
     flat = np.concatenate(sets)
     starts = np.cumsum([0, *map(len, sets[:-1])])
     out = np.empty((len(sets), COORDINATES), np.uint16)
+    wide = np.empty((len(sets), TREES), np.uint64)
     for c in range(COORDINATES):
         low = np.minimum.reduceat(flat * _MIX[1, c + 1] + _MIX[2, c + 1], starts)
         out[:, c] = (low * _MIX[0, 255]) >> np.uint64(48)
-    return out
+        if c % (COORDINATES // TREES) == 0:
+            wide[:, c // (COORDINATES // TREES)] = low
+    return out, wide
 
 
 def _signed(size: int):
@@ -97,12 +104,14 @@ def _signed(size: int):
         for batch in batches:
             ids, sets = batch.column(0).to_pylist(), []
             sigs: list[bytes | None] = []
+            roots: list[list[int] | None] = []
             n, one, two = [], [], []
 
             def sign():
                 full = [s for s in sets if len(s)]
-                made = iter(signatures(full)) if full else iter(())
+                made, wide = map(iter, signatures(full) if full else ((), ()))
                 sigs.extend(next(made).tobytes() if len(s) else None for s in sets)
+                roots.extend(next(wide).view(np.int64).tolist() if len(s) else None for s in sets)
                 sets.clear()
 
             held = 0
@@ -118,15 +127,11 @@ def _signed(size: int):
                     sign()
                     held = 0
             sign()
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(n, pa.int64()), pa.array(one, pa.int64()), pa.array(two, pa.int64()), pa.array(sigs, pa.binary())], ["doc_id", "n", "f1", "f2", "sig"])
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(n, pa.int64()), pa.array(one, pa.int64()), pa.array(two, pa.int64()), pa.array(sigs, pa.binary()), pa.array(roots, pa.list_(pa.int64()))], ["doc_id", "n", "f1", "f2", "sig", "roots"])
 
     return run
 
 
-def _value(sig: Column, coordinate: Column) -> Column:
-    return sig.substr(coordinate * 2 + 1, F.lit(2))
-
-
 def _groups(batches):
     """Rows of equal first column, as lists; rows come sorted by it and may be split over batches."""
     held: list[tuple] = []
@@ -144,54 +149,67 @@ def _groups(batches):
         yield [held]
 
 
-def _compare(cut: float, sure: float):
-    """Pairs that a small node proposes, the best first, none whose documents surer pairs connect already, and whether others may be left out for it."""
+def _leaves(cut: float):
+    """What a node of at most ``BLOCK`` documents leaves to compare; its rows are node, rep, sig, label.
+
+    A node of few documents gives its likely pairs (rep, other). From a larger one come its documents
+    that have a likely partner, in one block for all that likely pairs connect, whatever node it comes from.
+    """
+    import xxhash
+
+    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int8())
 
-    def pairs(group: list[tuple]) -> list[tuple[int, int, bool]]:
+    def look(group: list[tuple]) -> list[tuple]:
         group = sorted({r[1]: r for r in group}.values(), key=lambda r: r[1])
         m = np.frombuffer(b"".join(r[2] for r in group), np.uint16).reshape(len(group), COORDINATES)
         like = np.zeros((len(group),) * 2, np.uint8)
         for c in range(COORDINATES):
             like += m[:, c, None] == m[None, :, c]
-        i, j = np.nonzero(np.triu(like >= cut * COORDINATES, 1))
-        if not len(i):
-            return []
-        top = list(range(len(group)))
-
-        def root(x: int) -> int:
-            while top[x] != x:
-                top[x] = top[top[x]]
-                x = top[x]
-            return x
-
-        labels: dict[int, int] = {}
-        for x, r in enumerate(group):
-            if r[3] is not None:
-                top[root(x)] = root(labels.setdefault(r[3], x))
-        out = []
-        for k in np.lexsort((j, i, -like[i, j].astype(int))):
-            a, b = root(i[k]), root(j[k])
-            if a != b:
-                is_sure = bool(like[i[k], j[k]] >= sure * COORDINATES)
-                out.append((group[i[k]][1], group[j[k]][1], is_sure))
-                if is_sure:
-                    top[b] = a
+        likely = like >= cut * COORDINATES
+        np.fill_diagonal(likely, False)
+        known = {x: i for i, x in enumerate({r[3] for r in group if r[3] is not None})}
+        label = np.array([known.get(r[3], -1 - i) for i, r in enumerate(group)])
+        if known:
+            likely &= label[:, None] != label[None, :]
+        if len(group) <= FEW:
+            return [(None, group[i][1], group[j][1], None, 0) for i, j in zip(*np.nonzero(np.triu(likely, 1)), strict=True)]
+        out, open_ = [], likely.any(1)
+        while open_.any():
+            part = np.zeros(len(group), bool)
+            new = np.zeros(len(group), bool)
+            new[np.argmax(open_)] = True
+            while new.any():
+                part |= new
+                new = likely[new].any(0) & ~part
+            open_ &= ~part
+            at = np.nonzero(part)[0]
+            block = xxhash.xxh3_64_intdigest(np.array([group[i][1] for i in at]).tobytes()) - (1 << 63)
+            labels, times = np.unique(label[at], return_counts=True)
+            major = labels[np.argmax(times * (labels >= 0))]
+            out += [(block, group[i][1], None, group[i][3], 2 if label[i] == major >= 0 else 3) for i in at]
         return out
 
     def run(batches):
         for groups in _groups(batches):
-            found = [p for g in groups if len(g) > 1 for p in pairs(g)]
-            yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in found], kind) for k, kind in enumerate((pa.int64(), pa.int64(), pa.bool_()))], ["a", "b", "sure"])
+            found = [p for g in groups if len(g) > 1 for p in look(g)]
+            yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in found], kind) for k, kind in enumerate(kinds)], ["block", "rep", "other", "label", "role"])
 
     return run
 
 
 def _spanning(size: int, pct: int):
-    """Links on full sets that join components within a block; its rows are block, rep, label, minor, text, and pairs have a minor side."""
+    """Links on full sets that join components within a block; its rows are block, rep, label, role, text.
+
+    Documents whose role has the first bit are compared with those whose role has the second.
+    """
 
     def links(shingler, group: list[tuple]) -> list[tuple[int, int]]:
-        sides = [[(r[1], r[2], s) for r in group if r[3] == minor and len(s := shingler(r[4]))] for minor in (True, False)]
-        if not all(sides):
+        sets = {}
+        for r in group:
+            if r[1] not in sets and not len(sets.setdefault(r[1], shingler(r[4]))):
+                del sets[r[1]]
+        asks, answers = ({r[1]: r[2] for r in group if r[3] & bit and r[1] in sets} for bit in (1, 2))
+        if not asks or not answers:
             return []
         top: dict = {}
 
@@ -201,24 +219,29 @@ def _spanning(size: int, pct: int):
                 x = top[x]
             return x
 
-        for rep, label, _ in chain(*sides):
+        for rep, label in (asks | answers).items():
             if label is not None:
                 top[root(rep)] = root(("label", label))
-        others = sides[1]
-        n = np.array([len(s) for _, _, s in others])
-        known, codes = np.unique(np.concatenate([s for _, _, s in others]), return_inverse=True)
+        apart = len({root(rep) for rep in sets})
+        others = list(answers)
+        n = np.array([len(sets[x]) for x in others])
+        known, codes = np.unique(np.concatenate([sets[x] for x in others]), return_inverse=True)
         starts, mark, out = np.cumsum(n) - n, np.zeros(len(known), bool), []
-        for rep, _, s in sides[0]:
+        for rep in asks:
+            if apart == 1:
+                break
+            s = sets[rep]
             at = np.minimum(np.searchsorted(known, s), len(known) - 1)
             at = at[known[at] == s]
             mark[at] = True
             both = np.add.reduceat(mark[codes], starts, dtype=np.int64)
             mark[at] = False
             for k in np.nonzero(100 * both >= pct * (len(s) + n - both))[0]:
-                x, y = root(rep), root(others[k][0])
+                x, y = root(rep), root(others[k])
                 if x != y:
                     top[x] = y
-                    out.append((rep, others[k][0]))
+                    apart -= 1
+                    out.append((rep, others[k]))
         return out
 
     def run(batches):
@@ -239,90 +262,101 @@ def _among(docs: DataFrame, ids: DataFrame) -> DataFrame:
     return docs.withColumn("h", h("doc_id")).withColumn("at", F.expr("h DIV 64")).join(F.broadcast(marks), "at").where(hit).select(*docs.columns)
 
 
-def _by_node(rows: DataFrame, key: str = "node") -> DataFrame:
-    rows = rows.select(key, "rep", "sig", "label")
-    return rows.repartition(F.col(key)).sortWithinPartitions(key)
+def _met(cut: float):
+    """The pivots that each document may be a link of and is not known to be connected with; rows are rep, sig, label, pivots."""
+
+    def run(batches):
+        for batch in batches:
+            a, b, cache = [], [], {}
+            for rep, sig, label, pivots in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                key = tuple(p["rep"] for p in pivots)
+                if key not in cache:
+                    cache[key] = np.frombuffer(b"".join(p["sig"] for p in pivots), np.uint16).reshape(-1, COORDINATES)
+                for i in np.nonzero((cache[key] == np.frombuffer(sig, np.uint16)).sum(1) >= cut * COORDINATES)[0]:
+                    if key[i] != rep and (label is None or label != pivots[i]["label"]):
+                        a.append(min(rep, key[i]))
+                        b.append(max(rep, key[i]))
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+    return run
 
 
 def linked(reps: DataFrame, texts: DataFrame, size: int, pct: int) -> DataFrame:
-    """Confirmed links a, b that connect all documents that links connect; reps: rep, sig."""
+    """Confirmed links a, b that connect all documents that links connect; reps: rep, n, sig, roots."""
     limit = pct / 100
-    cut, sure = limit - 3.5 * (limit * (1 - limit) / COORDINATES) ** 0.5, limit + 0.02
-    spark = reps.sparkSession
-    kind = "a long, b long, sure boolean"
+    cut = limit - 3.5 * (limit * (1 - limit) / COORDINATES) ** 0.5
+    kind = "a long, b long"
+    leaf = "block long, rep long, other long, label long, role byte"
 
     def confirm(pairs: DataFrame) -> DataFrame:
         # One text for each representative, also where its id repeats with other texts.
         ids = pairs.select(F.explode(F.array("a", "b")).alias("rep"))
         return stored(confirmed(pairs, _among(texts, ids), size, pct).distinct())
 
-    tree = F.explode(F.sequence(F.lit(0), F.lit(TREES - 1)))
-    nodes = reps.withColumn("tree", tree).select(F.xxhash64("tree", _value(F.col("sig"), F.col("tree") * (COORDINATES // TREES))).alias("node"), "rep", "sig", F.lit(None).cast("long").alias("label"))
-    found, links, small = spark.createDataFrame([], kind), spark.createDataFrame([], "a long, b long"), []
-    for depth in range(1, DEPTH + 2):
-        sizes = nodes.groupBy("node").agg(F.count("*").alias("n"), F.count("label").alias("labelled"), F.min("label").alias("l1"), F.max("label").alias("l2"), F.mode("label", True).alias("major"))
-        sizes = sizes.where("n > 1 AND NOT (labelled = n AND l1 = l2)").select("node", "n", "major")
-        nodes = stored(nodes.join(sizes, "node").withColumn("minor", F.expr("label IS NULL OR label <> major")))
-        small.append(nodes.where(F.col("n") <= LEAF))
-        found = found.unionByName(_by_node(small[-1]).mapInArrow(_compare(cut, sure), kind))
-        large = nodes.where(F.col("n") > LEAF)
+    root = F.posexplode("roots").alias("tree", "value")
+    nodes = reps.select("rep", "n", "sig", root).select(F.xxhash64("tree", "value").alias("node"), "rep", "n", "sig", F.lit(None).cast("long").alias("label"))
+    small, links = [], []
+    for depth in range(DEPTH + 1):
+        sizes = nodes.groupBy("node").agg(F.count("*").alias("size"), F.sum("n").alias("weight"), F.count("label").alias("labelled"), F.min("label").alias("l1"), F.max("label").alias("l2"))
+        fits = F.expr(f"size <= {BLOCK} AND (weight <= {HEAVY} OR size <= {FEW})")
+        sizes = sizes.where("size > 1 AND NOT (labelled = size AND l1 = l2)").select("node", "size", "weight", fits.alias("fits"))
+        nodes = stored(nodes.join(sizes, "node"))
+        rows = nodes.where("fits").select("node", "rep", "sig", "label").repartition(F.col("node")).sortWithinPartitions("node")
+        small.append(stored(rows.mapInArrow(_leaves(cut), leaf)))
+        large = nodes.where("NOT fits")
         if large.isEmpty():
             break
-        if depth > DEPTH:
-            of = large.groupBy("node").agg(F.count("*").alias("n"), F.count_if("minor").alias("n_minor"))
-            of = of.select("node", *[F.ceil(F.col(c) / BLOCK).cast("int").alias(k) for c, k in (("n", "wide"), ("n_minor", "high"))])
-            placed = large.select("node", "rep", "label", "minor").join(of, "node")
-            own = lambda c: F.pmod(F.xxhash64("rep"), c).cast("int")
-            up = placed.where("minor").withColumns({"row": own("high"), "column": F.explode(F.sequence(F.lit(0), F.col("wide") - 1))})
-            across = placed.withColumns({"minor": F.lit(False), "column": own("wide"), "row": F.explode(F.sequence(F.lit(0), F.col("high") - 1))})
-            blocks = stored(up.unionByName(across).select(F.xxhash64("node", "row", "column").alias("block"), "rep", "label", "minor"))
-            data = _among(texts, blocks.select("rep")).select(F.col("doc_id").alias("rep"), F.col("text").cast("binary").alias("text"))
-            blocks = data.join(blocks, "rep").select("block", "rep", "label", "minor", "text").repartition(F.col("block")).sortWithinPartitions("block")
-            links = links.unionByName(stored(blocks.mapInArrow(_spanning(size, pct), "a long, b long").distinct()))
-            break
-        # Unlabelled documents are pivots first.
-        order = lambda i: F.xxhash64("rep", F.lit(i)).bitwiseAND(F.lit((1 << 61) - 1)) + F.when(F.col("label").isNull(), 0).otherwise(1 << 61)
-        picked = large.groupBy("node").agg(*[F.min_by("rep", order(i)).alias(f"p{i}") for i in range(PIVOTS)])
-        picked = picked.select("node", F.explode(F.array_distinct(F.array(*[f"p{i}" for i in range(PIVOTS)]))).alias("rep"))
-        pivots = picked.join(reps.select("rep", "sig"), "rep").groupBy("node").agg(F.sort_array(F.collect_list(F.struct("rep", "sig"))).alias("pivots"))
-
-        def meet(batches):
-            for batch in batches:
-                if not batch.num_rows:
-                    continue
-                node, rep, sig, label, pivots = (c.to_pylist() for c in batch.columns)
-                close, is_pivot = [], []
-                cache: dict[int, tuple] = {}
-                for k in range(len(rep)):
-                    if node[k] not in cache:
-                        cache[node[k]] = [p["rep"] for p in pivots[k]], np.frombuffer(b"".join(p["sig"] for p in pivots[k]), np.uint16).reshape(-1, COORDINATES)
-                    ids, m = cache[node[k]]
-                    like = (m == np.frombuffer(sig[k], np.uint16)).sum(1)
-                    close.append([ids[i] for i in np.nonzero(like >= cut * COORDINATES)[0] if ids[i] != rep[k]])
-                    is_pivot.append(rep[k] in ids)
-                yield pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), pa.array(rep, pa.int64()), pa.array(sig, pa.binary()), pa.array(label, pa.int64()), pa.array(is_pivot), pa.array(close, pa.list_(pa.int64()))], ["node", "rep", "sig", "label", "is_pivot", "close"])
-
-        met = large.select("node", "rep", "sig", "label").join(pivots, "node")
-        met = stored(met.mapInArrow(meet, "node long, rep long, sig binary, label long, is_pivot boolean, close array<long>"))
-        close = met.select("rep", F.explode("close").alias("pivot"))
-        links = links.unionByName(confirm(stored(close.select(F.least("rep", "pivot").alias("a"), F.greatest("rep", "pivot").alias("b")).distinct())))
+        links.append(confirm(_pivoted(large, reps, cut)))
         # Labels are components of what is confirmed so far.
-        label = components(links).select(F.col("node").alias("rep"), "component")
-        label = label.unionByName(label.select(F.col("component").alias("rep"), "component").distinct())
-        branch = met.where("NOT is_pivot").drop("label").join(label.withColumnRenamed("component", "label"), "rep", "left")
-        branch = branch.withColumn("branch", F.explode(F.array(F.lit(0), F.lit(1))))
-        coordinate = F.pmod(F.xxhash64("node", "branch"), F.lit(COORDINATES)).cast("int")
-        nodes = branch.select(F.xxhash64("node", "branch", _value(F.col("sig"), coordinate)).alias("node"), "rep", "sig", "label")
-    pairs = stored(found.groupBy("a", "b").agg(F.max("sure").alias("sure")))
-    hold = confirm(pairs.select("a", "b"))
-    links = links.unionByName(hold)
-    refuted = stored(pairs.where("sure").join(hold, ["a", "b"], "left_anti").select(F.explode(F.array("a", "b")).alias("rep")).distinct())
-    if not refuted.isEmpty():
-        for nodes in small:
-            again = nodes.join(nodes.join(refuted, "rep", "left_semi").select("node").distinct(), "node", "left_semi")
-            more = _by_node(again).mapInArrow(_compare(cut, 2.0), kind).select("a", "b").distinct()
-            links = links.unionByName(confirm(stored(more.join(pairs, ["a", "b"], "left_anti"))))
-    return links
+        label = components(_all(links)).select(F.col("node").alias("rep"), F.col("component").alias("label"))
+        label = label.unionByName(label.select(F.col("label").alias("rep"), "label").distinct())
+        large = large.drop("label").join(label, "rep", "left")
+        of = large.groupBy("node").agg(F.count("label").alias("labelled"), F.min("label").alias("l1"), F.max("label").alias("l2"), F.mode("label", True).alias("major"))
+        large = large.join(of, "node").where("NOT (labelled = size AND l1 = l2)").withColumn("minor", F.expr("label IS NULL OR label <> major"))
+        of = large.groupBy("node").agg(F.count_if("minor").alias("n_minor"))
+        large = stored(large.join(of, "node"))
+        last = F.lit(depth == DEPTH) | (F.col("n_minor") <= BLOCK // 2)
+        small.append(stored(_blocked(large.where(last))))
+        branch = large.where(~last).withColumn("branch", F.explode(F.array(F.lit(0), F.lit(1))))
+        value = F.col("sig").substr(F.pmod(F.xxhash64("node", "branch"), F.lit(COORDINATES)).cast("int") * 2 + 1, F.lit(2))
+        nodes = branch.select(F.xxhash64("node", "branch", value).alias("node"), "rep", "n", "sig", "label")
+    found = stored(_all(small))
+    # The trees of a group often end in the same block.
+    blocks = found.where("block IS NOT NULL").select("block", "rep", "label", "role").dropDuplicates(["block", "rep", "role"])
+    data = _among(texts, blocks.select("rep")).select(F.col("doc_id").alias("rep"), F.col("text").cast("binary").alias("text"))
+    rows = data.join(blocks.hint("shuffle_hash"), "rep").select("block", "rep", "label", "role", "text").repartition(F.col("block")).sortWithinPartitions("block")
+    links.append(stored(rows.mapInArrow(_spanning(size, pct), kind).distinct()))
+    links.append(confirm(stored(found.where("other IS NOT NULL").select(F.col("rep").alias("a"), F.col("other").alias("b")).distinct())))
+    return _all(links)
+
+
+def _all(frames: list[DataFrame]) -> DataFrame:
+    out = frames[0]
+    for f in frames[1:]:
+        out = out.unionByName(f)
+    return out
+
+
+def _pivoted(large: DataFrame, reps: DataFrame, cut: float) -> DataFrame:
+    """Likely pairs of each document of large nodes with its node's pivots, unlabelled documents first."""
+    order = lambda i: F.xxhash64("rep", F.lit(i)).bitwiseAND(F.lit((1 << 61) - 1)) + F.when(F.col("label").isNull(), 0).otherwise(1 << 61)
+    picked = large.groupBy("node").agg(F.first("size").alias("size"), F.array_distinct(F.array(*[F.min_by(F.struct("rep", "sig", "label"), order(i)) for i in range(PIVOTS)])).alias("pivots"))
+    # A node's rows go to as many tasks as it has blocks' worth of documents, and its pivots to each of them.
+    parts = F.ceil(F.col("size") / BLOCK).cast("long")
+    pivots = picked.withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), parts - 1))).select("node", "part", "pivots")
+    met = large.select("node", F.pmod(F.xxhash64("rep"), parts).alias("part"), "rep", "sig", "label").join(pivots, ["node", "part"]).select("rep", "sig", "label", "pivots")
+    return stored(met.mapInArrow(_met(cut), "a long, b long").distinct())
+
+
+def _blocked(rows: DataFrame) -> DataFrame:
+    """Blocks of bounded size that bring each document outside its node's most frequent label together with the whole node."""
+    # Half a block of either side.
+    count = lambda c: F.greatest(F.lit(1), F.ceil(2 * F.col(c) / BLOCK), F.ceil(2 * F.col("weight") * F.col(c) / F.col("size") / HEAVY)).cast("int")
+    rows = rows.withColumns({"wide": count("size"), "high": count("n_minor")})
+    own = lambda c: F.pmod(F.xxhash64("rep"), c).cast("int")
+    asks = rows.where("minor").withColumns({"row": own("high"), "column": F.explode(F.sequence(F.lit(0), F.col("wide") - 1)), "role": F.lit(1)})
+    answers = rows.withColumns({"column": own("wide"), "row": F.explode(F.sequence(F.lit(0), F.col("high") - 1)), "role": F.lit(2)})
+    return asks.unionByName(answers).select(F.xxhash64("node", "row", "column").alias("block"), "rep", F.lit(None).cast("long").alias("other"), "label", F.col("role").cast("byte").alias("role"))
 
 
 def confirmed(pairs: DataFrame, docs: DataFrame, size: int, pct: int) -> DataFrame:
@@ -368,10 +402,10 @@ def components(links: DataFrame) -> DataFrame:
 def cluster(docs: DataFrame, size: int = 3, pct: int = 85) -> DataFrame:
     """doc_id, n_shingles, component_id, kept, set_id of each document."""
     texts = id_text(docs)
-    signed = stored(texts.mapInArrow(_signed(size), "doc_id long, n long, f1 long, f2 long, sig binary"))
+    signed = stored(texts.mapInArrow(_signed(size), "doc_id long, n long, f1 long, f2 long, sig binary, roots array<long>"))
     sets = stored(signed.where("n > 0 AND doc_id IS NOT NULL").groupBy("f1", "f2").agg(F.min("doc_id").alias("rep")))
-    firsts = signed.where("n > 0").select(F.col("doc_id").alias("rep"), "f1", "f2", "sig")
-    reps = stored(firsts.join(sets, ["f1", "f2", "rep"], "left_semi").select("rep", "sig").dropDuplicates(["rep"]))
+    firsts = signed.where("n > 0").select(F.col("doc_id").alias("rep"), "n", "f1", "f2", "sig", "roots")
+    reps = stored(firsts.join(sets, ["f1", "f2", "rep"], "left_semi").select("rep", "n", "sig", "roots").dropDuplicates(["rep"]))
     reached = components(linked(reps, texts, size, pct))
     owner = sets.join(reached.withColumnRenamed("node", "rep"), "rep", "left").select("f1", "f2", "rep", F.coalesce("component", "rep").alias("component"))
     out = signed.select("doc_id", "n", "f1", "f2").join(owner, ["f1", "f2"], "left")
