@@ -39,7 +39,7 @@ from .common import Bounded, id_text, raw, shared, stored
 
 TREES, COORDINATES, DEPTH = 8, 64, 6
 #: Documents of a node that hands pairs on, and of one that is compared all with all; pivots of a larger node.
-FEW, BLOCK, PIVOTS = 12, 1024, 8
+FEW, BLOCK, PIVOTS = 12, 4096, 8
 #: Shingles of a node that is compared all with all.
 HEAVY = 1 << 22
 #: Bits of the table that tells which texts a comparison needs.
@@ -162,10 +162,12 @@ def _leaves(cut: float):
     def look(group: list[tuple]) -> list[tuple]:
         group = sorted({r[1]: r for r in group}.values(), key=lambda r: r[1])
         m = np.frombuffer(b"".join(r[2] for r in group), np.uint16).reshape(len(group), COORDINATES)
-        like = np.zeros((len(group),) * 2, np.uint8)
-        for c in range(COORDINATES):
-            like += m[:, c, None] == m[None, :, c]
-        likely = like >= cut * COORDINATES
+        likely = np.empty((len(group),) * 2, bool)
+        for at in range(0, len(group), 256):
+            like = np.zeros((len(m[at : at + 256]), len(group)), np.uint8)
+            for c in range(COORDINATES):
+                like += m[at : at + 256, c, None] == m[None, :, c]
+            likely[at : at + 256] = like >= cut * COORDINATES
         np.fill_diagonal(likely, False)
         known = {x: i for i, x in enumerate({r[3] for r in group if r[3] is not None})}
         label = np.array([known.get(r[3], -1 - i) for i, r in enumerate(group)])
@@ -382,9 +384,33 @@ def confirmed(pairs: DataFrame, docs: DataFrame, size: int, pct: int) -> DataFra
     return rows.mapInArrow(run, "a long, b long")
 
 
+def _stars(batches):
+    """The edges that a task holds, as stars around the least node of each of their components."""
+    top: dict[int, int] = {}
+
+    def root(x: int) -> int:
+        while top.setdefault(x, x) != x:
+            top[x] = top[top[x]]
+            x = top[x]
+        return x
+
+    def stars():
+        rows = [(x, y) for x in list(top) for y in [root(x)] if x != y]
+        top.clear()
+        return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.int64()) for k in (0, 1)], ["u", "v"])
+
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            x, y = sorted((root(a), root(b)))
+            top[y] = x
+        if len(top) > 200_000:
+            yield stars()
+    yield stars()
+
+
 def components(links: DataFrame) -> DataFrame:
-    """node, component: the least node that links reach, by alternating large and small stars."""
-    edges = stored(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct())
+    """node, component: the least node that links reach, by alternating large and small stars, after each task has joined what it holds itself."""
+    edges = stored(links.mapInArrow(_stars, "u long, v long").distinct())
     mark = None
     while True:
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
