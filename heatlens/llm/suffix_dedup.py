@@ -3,17 +3,24 @@
 Every string of ``LEAST`` bytes holds a k-gram that is the least by hash among its k-grams
 (the first one, if equal), and equal strings hold it at the same place. These seeds, about
 1.2 for each hundred bytes, are counted; what repeats can only lie around seeds that occur
-more than once. A seed's surroundings are all bytes of the ``LEAST``-byte strings over it.
-Surroundings that occur twice are repeats as a whole. Different surroundings of the same
-seed are fetched once each and searched by a suffix array with common prefixes: a stack
-scan builds the tree of prefix intervals, and those whose occurrences have different bytes
-before them are maximal repeats, given with all their occurrences. With more surroundings
-than ``FEW``, which near copies in large numbers have, they are laid seed on seed and their
-strings counted by hash, place by place; beyond ``CROWD`` these counts are split over tasks.
-
-All counts combine before they are shuffled, so a passage that a third of all documents
-holds is a few rows a task. Strings never cross documents; what is removed is judged on
-the input, so all occurrences go, the first one included.
+more than once. A seed's surroundings are all bytes of the ``LEAST``-byte strings over it;
+equal ones are one kind, counted before it is shuffled, so a passage that a third of all documents
+holds is a few rows a task.
+
+The kinds of a seed are sorted by the bytes from the seed on, which gives an array of suffixes and one of
+the common prefixes of neighbours. A stack scan of the latter builds the tree of prefix intervals. In every
+interval the bytes before the seed, read backwards, have their own order and common prefixes, and
+the intervals of those are the groups that agree to both sides; where the members of a group differ both before and behind it, it is
+a maximal repeat, given with all its members. A group is a repeat if what it shares before and behind adds
+up to ``LEAST``.
+
+A seed with more kinds than ``CROWD`` is split: strings that begin early before the seed share the bytes
+just before it, strings that begin late share the bytes after it, so the seed's kinds are dealt
+by the hash of either part, each part again with half of the beginnings, until few are left in a part
+or the part is the whole string. Parts of one kind that occurs once are dropped on the way.
+
+Strings never cross documents; what is removed is judged on
+the input, so all occurrences go, the first one included. Documents are told apart by 128 bits.
 
 Defined results: a null text is empty; texts shorter than ``LEAST`` bytes keep everything;
 of a text that occurs twice nothing is kept; a row that the table holds twice is a repeat
@@ -23,7 +30,7 @@ like any other; other columns are ignored.
 from __future__ import annotations
 
 import hashlib
-from operator import eq
+from itertools import pairwise
 
 import numpy as np
 import pyarrow as pa
@@ -34,8 +41,8 @@ from .common import by_batch, id_text, shared, stored
 
 LEAST, GRAM = 200, 32
 REACH = LEAST - GRAM
-#: Different surroundings of a seed that a suffix array compares at most, and that one task compares at most.
-FEW, CROWD = 64, 20_000
+#: Kinds of surroundings that one suffix array holds.
+CROWD = 4096
 #: Bytes of a text that are hashed at once.
 CHUNK = 1 << 20
 
@@ -90,52 +97,6 @@ def seeds(data: bytes, roller: Roller) -> tuple[np.ndarray, np.ndarray]:
     return (np.concatenate(places), np.concatenate(hashes).view(np.int64)) if places else (none, none)
 
 
-def maximal_repeats(texts: list[bytes], least: int = LEAST) -> list[tuple[int, list[tuple[int, int]]]]:
-    """Each maximal repeat of at least that many bytes: its length and all occurrences (text, start)."""
-    suffixes = [(t[i:], k, i) for k, t in enumerate(texts) for i in range(len(t) - least + 1)]
-    suffixes.sort()
-    out: list[tuple[int, list[tuple[int, int]]]] = []
-    heads = [s[:least] for s, _, _ in suffixes]
-    alike = [*map(eq, heads, heads[1:]), False]  # whether a suffix shares enough with the next one
-    at = 0
-    while at < len(suffixes):
-        try:
-            at = alike.index(True, at)
-        except ValueError:
-            break
-        until = alike.index(False, at) + 1
-        run = suffixes[at:until]
-        # The byte to the left; different for each text's start. If all are the same, so they are in every interval of the run.
-        left = [texts[k][i - 1] if i else -1 - k for _, k, i in run]
-        if len(set(left)) > 1:
-            out += _intervals(run, left)
-        at = until
-    return out
-
-
-def _intervals(run: list[tuple[bytes, int, int]], left: list[int]) -> list[tuple[int, list[tuple[int, int]]]]:
-    """A stack scan over sorted suffixes that share enough: intervals of equal prefixes whose left bytes differ."""
-    out = []
-    # An open interval: its prefix length, its first suffix, and the bytes before its suffixes so far (two tell enough).
-    opened: list[list] = []
-    for at in range(1, len(run) + 1):
-        shares = _shared(run[at - 1][0], run[at][0]) if at < len(run) else 0
-        before, start = {left[at - 1]}, at - 1
-        while opened and opened[-1][0] > shares:
-            length, start, seen = opened.pop()
-            seen |= before
-            if len(seen) > 1:
-                out.append((length, [(k, i) for _, k, i in run[start:at]]))
-            before = seen if len(seen) < 3 else set(list(seen)[:2])
-        if at == len(run):
-            break
-        if opened and opened[-1][0] == shares:
-            opened[-1][2] |= before
-        else:
-            opened.append([shares, start, before])
-    return out
-
-
 def _joined(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     """Spans that overlap or touch become one."""
     out: list[list[int]] = []
@@ -158,60 +119,66 @@ def _shared(a: bytes, b: bytes) -> int:
     return low
 
 
-def _partnered(rows: list[tuple[int, int, bytes, int]], few: int = 24) -> list[tuple[int, int, bytes, int]]:
-    """Surroundings of which another, laid seed on seed, shares enough to both sides; all, if they are many."""
-    if len(rows) > few:
-        return rows
-    left = [data[seed::-1] if seed else b"" for _, _, data, seed in rows]  # from the seed's first byte backwards
-    right = [data[seed:] for _, _, data, seed in rows]
-    good = [False] * len(rows)
-    for i in range(len(rows)):
-        for j in range(i):
-            if not (good[i] and good[j]):
-                r = _shared(right[i], right[j])
-                if r + REACH >= LEAST and r + max(0, _shared(left[i], left[j]) - 1) >= LEAST:
-                    good[i] = good[j] = True
-    return [row for row, g in zip(rows, good, strict=True) if g]
-
-
-def _aligned(rows: list[tuple[int, int, bytes, int]], roller: Roller) -> list[tuple[int, int, int]]:
-    """As :func:`_covered`, for many surroundings: equal strings over a seed hold it at the same place."""
-    width = REACH + LEAST
-    data = np.zeros((len(rows), width), np.uint8)
-    first = np.array([REACH - r[3] for r in rows])
-    last = first + np.array([len(r[2]) for r in rows]) - LEAST
-    for m, r, f in zip(data, rows, first, strict=True):
-        m[f : f + len(r[2])] = np.frombuffer(r[2], np.uint8)
-    low, high = np.full(len(rows), width), np.full(len(rows), -1)
-    sums = np.zeros((len(rows), width + 1), np.uint64)
-    np.cumsum(roller.byte[data] * roller.up[:width], axis=1, out=sums[:, 1:])
-    for c in range(REACH + 1):
-        at = np.nonzero((first <= c) & (c <= last))[0]
-        _, same, times = np.unique(sums[at, c + LEAST] - sums[at, c], return_inverse=True, return_counts=True)
-        at = at[times[same] > 1]
-        low[at], high[at] = np.minimum(low[at], c), c
-    # Strings over one seed overlap, so each surroundings' repeats are one span.
-    return [(rows[i][0], rows[i][1] + int(low[i] - first[i]), rows[i][1] + int(high[i] - first[i]) + LEAST) for i in np.nonzero(high >= 0)[0]]
-
-
-def _covered(rows: list[tuple[int, int, bytes, int]]) -> list[tuple[int, int, int]]:
+def _sorted(texts: list[bytes]) -> tuple[list[int], list[int]]:
+    """Texts' order, and the lengths of the common prefixes of neighbours in it."""
+    order = sorted(range(len(texts)), key=texts.__getitem__)
+    return order, [_shared(texts[a], texts[b]) for a, b in pairwise(order)]
+
+
+class _Least:
+    """The least of any run of values."""
+
+    def __init__(self, values: list[int]):
+        self.rows = [values]
+        while 2 << (len(self.rows) - 1) <= len(values):
+            last, step = self.rows[-1], 1 << (len(self.rows) - 1)
+            self.rows.append([min(a, b) for a, b in zip(last, last[step:])])
+
+    def __call__(self, start: int, end: int) -> int:
+        k = (end - start).bit_length() - 1
+        row = self.rows[k]
+        return min(row[start], row[end - (1 << k)])
+
+
+def _intervals(shared_: list[int], least: int):
+    """A stack scan over common prefixes of neighbours: (length, first, last + 1) of every interval of at least that length."""
+    opened: list[tuple[int, int]] = []
+    for at, now in enumerate([*shared_, -1]):
+        start = at
+        while opened and opened[-1][0] > now:
+            length, start = opened.pop()
+            yield length, start, at + 1
+        if now >= least and (not opened or opened[-1][0] < now):
+            opened.append((now, start))
+
+
+def repeat_groups(around: list[tuple[bytes, int]]):
+    """Groups of surroundings (bytes, the seed's place in them) that share enough: bytes shared before the seed, bytes from the seed on, members, whether the group is maximal to both sides."""
+    order, ahead = _sorted([data[seed:] for data, seed in around])
+    back_order, back = _sorted([data[:seed][::-1] for data, seed in around])
+    rank, place = [0] * len(around), [0] * len(around)
+    for k, i in enumerate(back_order):
+        rank[i] = k
+    for k, i in enumerate(order):
+        place[i] = k
+    back_least, ahead_least = _Least(back), _Least(ahead)
+    for right, first, last in _intervals(ahead, max(1, LEAST - REACH)):
+        ranks = sorted(rank[i] for i in order[first:last])
+        between = [back_least(a, b) for a, b in pairwise(ranks)]
+        for left, a, b in _intervals(between, max(0, LEAST - right)):
+            members = [back_order[k] for k in ranks[a:b]]
+            places = [place[i] for i in members]
+            yield left, right, members, ahead_least(min(places), max(places)) == right
+
+
+def _covered(rows: list[tuple]) -> list[tuple]:
     """Surroundings (document, start, bytes, seed's place in them) of one seed to repeated spans (document, start, end)."""
-    rows = [r[:3] for r in _partnered(rows)]
-    if len(rows) < 2:
-        return []
-    parts: dict[int, list[list]] = {}
-    for key, start, data in sorted(rows):
-        own = parts.setdefault(key, [])
-        if own and start <= own[-1][0] + len(own[-1][1]):  # two places of one document whose surroundings overlap
-            own[-1][1] += data[max(0, own[-1][0] + len(own[-1][1]) - start) :]
-        else:
-            own.append([start, data])
-    flat = [(key, start, data) for key, own in parts.items() for start, data in own]
-    found: dict[int, list] = {}
-    for length, at in maximal_repeats([d for _, _, d in flat]):
-        for k, i in at:
-            found.setdefault(k, []).append((i, i + length))
-    return [(flat[k][0], flat[k][1] + a, flat[k][1] + b) for k, spans in found.items() for a, b in _joined(spans)]
+    low, high = [1 << 40] * len(rows), [-1] * len(rows)
+    for left, right, members, _ in repeat_groups([(r[2], r[3]) for r in rows]):
+        for i in members:
+            # All strings over one seed overlap, so a member's repeats are one span.
+            low[i], high[i] = min(low[i], rows[i][3] - left), max(high[i], rows[i][3] + right)
+    return [(r[0], r[1] + a, r[1] + b) for r, a, b in zip(rows, low, high, strict=True) if b >= 0]
 
 
 def _seed_rows(batches):
@@ -219,90 +186,161 @@ def _seed_rows(batches):
 
     roller = shared("roller", Roller)
     for batch in batches:
-        keys, places, hashes, around = [], [], [], []
-        for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+        own, places, hashes, around = [], [], [], []
+        for i, text in enumerate(batch.column(1).to_pylist()):
             at, h = seeds(text, roller)
-            keys.append(np.full(len(at), key, np.int64))
+            own.append(np.full(len(at), i, np.int64))
             places.append(at)
             hashes.append(h)
             around += [xxhash.xxh3_64_intdigest(text[max(0, p - REACH) : p + LEAST], min(p, REACH)) for p in at.tolist()]
-        yield pa.RecordBatch.from_pydict({"h": np.concatenate(hashes), "around": np.array(around, np.uint64).view(np.int64), "key": np.concatenate(keys), "at": np.concatenate(places)})
+        if own:
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(hashes)), pa.array(np.array(around, np.uint64).view(np.int64)), batch.column(0).take(pa.array(np.concatenate(own))), pa.array(np.concatenate(places))], ["h", "around", "key", "at"])
 
 
-def repeated_spans(docs: DataFrame) -> DataFrame:
-    """key, spans (array of start, end): what repeats in each document; docs: key, data (binary)."""
-    kind = "h long, around long, key long, at long"
-    rows = docs.where(F.length("data") >= LEAST).select("key", "data").mapInArrow(_seed_rows, kind)
-    often = rows.groupBy("h").agg(F.count("*").alias("seen")).where("seen > 1").select("h")
+def _fetched(batches):
+    """The surroundings of the places asked for in each document."""
+    for batch in batches:
+        out: dict[str, list] = {k: [] for k in ("h", "around", "kinds", "key", "start", "data", "seed")}
+        for key, data, wanted in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            for w in wanted:
+                start = max(0, w["at"] - REACH)
+                part = data[start : w["at"] + LEAST]
+                if len(part) >= LEAST:
+                    for k, v in zip(out, (w["h"], w["around"], w["kinds"], key, start, part, w["at"] - start), strict=True):
+                        out[k].append(v)
+        yield pa.RecordBatch.from_arrays([pa.array(v, pa.binary() if k in ("data", "key") else pa.int64()) for k, v in out.items()], list(out))
+
+
+def _by_part(batches):
+    """Lists of rows of equal first column, which come sorted by it and may be split over batches."""
+    held: list[tuple] = []
+    for batch in batches:
+        groups, now = [], None
+        for row in [*held, *zip(*(c.to_pylist() for c in batch.columns), strict=True)]:
+            if row[0] != now:
+                now = row[0]
+                groups.append([])
+            groups[-1].append(row[1:])
+        held = [(now, *r) for r in groups.pop()] if groups else []
+        yield groups
+    if held:
+        yield [[r[1:] for r in held]]
+
+
+def _searched(batches):
+    """Repeated spans among the surroundings of each part: part, key, start, data, seed."""
+    for groups in _by_part(batches):
+        found = [s for g in groups if len(g) > 1 for s in _covered(g)]
+        yield pa.RecordBatch.from_arrays([pa.array([s[i] for s in found], pa.int64() if i else pa.binary()) for i in range(3)], ["key", "start", "end"])
+
+
+def _grouped(batches):
+    """Maximal repeats among the surroundings of each part (part, h, around, data, seed), a row for each member: grp, length, h, around, before."""
+    for groups in _by_part(batches):
+        out: list[tuple] = []
+        for g in groups:
+            for left, right, members, maximal in repeat_groups([(r[2], r[3]) for r in g]) if len(g) > 1 else ():
+                if maximal:
+                    named = hashlib.md5(b"|".join(b"%d %d" % g[i][:2] for i in sorted(members, key=lambda i: g[i][:2])) + b" %d %d" % (left, right)).digest()
+                    out += [(named, left + right, *g[i][:2], left) for i in members]
+        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], pa.int64() if i else pa.binary()) for i in range(5)], ["grp", "length", "h", "around", "before"])
+
+
+_PART = "part binary, lo int, hi int, h long, around long, key binary, start long, data binary, seed long"
+
+
+def _halved(batches):
+    """Each row for either half of the beginnings lo .. hi before its seed, by the hash of the bytes that all strings of that half share."""
+    import xxhash
+
+    for batch in batches:
+        out: list[tuple] = []
+        for part, lo, hi, *row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            data, seed = row[-2:]
+            for a, b in ((lo, (lo + hi) // 2), ((lo + hi) // 2 + 1, hi)):
+                # The text's ends may leave no string of this half.
+                if max(a, LEAST - (len(data) - seed)) <= min(b, seed):
+                    out.append((xxhash.xxh3_128_digest(part + data[seed - a : seed + LEAST - b]), a, b, *row))
+        kinds = (pa.binary(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.binary(), pa.int64())
+        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], kind) for i, kind in enumerate(kinds)], [c.split()[0] for c in _PART.split(", ")])
+
+
+def _parts(around: DataFrame) -> tuple[DataFrame, DataFrame | None]:
+    """Surroundings in parts of at most ``CROWD``; and rows whose part is one whole string, begun lo bytes before the seed."""
+    row = ["h", "around", "key", "start", "data", "seed"]
+    part = F.encode(F.col("h").cast("string"), "UTF-8").alias("part")
+    small = around.where(F.col("kinds") <= CROWD).select(part, *row)
+    large = around.where(F.col("kinds") > CROWD)
+    whole = None
+    if large.isEmpty():
+        return small, whole
+    large = large.select(part, F.lit(0).alias("lo"), F.lit(REACH).alias("hi"), *row)
+    while True:
+        large = stored(large.where("lo < hi").mapInArrow(_halved, _PART))
+        sizes = stored(large.groupBy("part").agg(F.count("*").alias("n")).where("n > 1"))
+        large = large.join(sizes, "part")
+        small = small.unionByName(large.where(F.col("n") <= CROWD).select("part", *row))
+        large = large.where(F.col("n") > CROWD).drop("n")
+        done = large.where("lo = hi")
+        whole = done if whole is None else whole.unionByName(done)
+        large = stored(large)
+        if large.where("lo < hi").isEmpty():
+            return small, whole
+
+
+def _seeded(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Rows of seeds that occur more than once; their kinds with counts and one place; the surroundings to compare."""
+    rows = docs.where(F.length("data") >= LEAST).select("key", "data").mapInArrow(_seed_rows, "h long, around long, key binary, at long")
+    # Stored, so that both sides of the join are plain and a hot seed's side can be split.
+    often = stored(rows.groupBy("h").agg(F.count("*").alias("seen")).where("seen > 1").select("h"))
     rows = stored(rows.join(often, "h"))
     # One row for each kind of surroundings, with one of its places.
     place = F.xxhash64("key", "at")
-    kinds = rows.groupBy("h", "around").agg(F.count("*").alias("n"), F.min_by("key", place).alias("key"), F.min_by("at", place).alias("at"))
-    kinds = stored(kinds)
+    kinds = stored(rows.groupBy("h", "around").agg(F.count("*").alias("n"), F.min_by(F.struct("key", "at"), place).alias("_")).select("h", "around", "n", "_.*"))
+    # Seeds of which some kind is not a repeat as a whole.
     differ = kinds.groupBy("h").agg(F.count("*").alias("kinds"), F.min("n").alias("fewest")).where("kinds > 1 AND fewest = 1").select("h", "kinds")
-    whole = rows.join(kinds.where("n > 1").select("h", "around"), ["h", "around"]).select("key", (F.col("at") - REACH).alias("start"), (F.col("at") + LEAST).alias("end"))
-    asked = kinds.join(differ, "h").groupBy("key").agg(F.collect_list(F.struct("h", "at", "n", "kinds")).alias("asked"))
-
-    def fetch(batches):
-        for batch in batches:
-            out: dict[str, list] = {k: [] for k in ("h", "n", "kinds", "key", "start", "data", "seed")}
-            for key, data, wanted in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                for w in wanted:
-                    start = max(0, w["at"] - REACH)
-                    part = data[start : w["at"] + LEAST]
-                    if len(part) >= LEAST:
-                        for k, v in zip(out, (w["h"], w["n"], w["kinds"], key, start, part, w["at"] - start), strict=True):
-                            out[k].append(v)
-            yield pa.RecordBatch.from_arrays([pa.array(v, pa.binary() if k == "data" else pa.int64()) for k, v in out.items()], list(out))
-
-    around = docs.select("key", "data").join(asked.hint("shuffle_hash"), "key").mapInArrow(fetch, "h long, n long, kinds long, key long, start long, data binary, seed long")
-    around = stored(around)
-
-    def search(batches):
-        """Rows come sorted by seed; one seed's rows may be split over batches."""
-        held: list[tuple] = []
-        roller = shared("roller", Roller)
-
-        def spans(groups):
-            found = [s for g in groups for s in (_covered(g) if len(g) <= FEW else _aligned(g, roller))]
-            return pa.RecordBatch.from_arrays([pa.array([s[i] for s in found], pa.int64()) for i in range(3)], ["key", "start", "end"])
+    asked = kinds.join(differ, "h").groupBy("key").agg(F.collect_list(F.struct("h", "around", "at", "kinds")).alias("asked"))
+    around = docs.select("key", "data").join(asked.hint("shuffle_hash"), "key").mapInArrow(_fetched, "h long, around long, kinds long, key binary, start long, data binary, seed long")
+    return rows, kinds, stored(around)
 
-        for batch in batches:
-            groups, now = [], None
-            for row in [*held, *zip(*(c.to_pylist() for c in batch.columns), strict=True)]:
-                if row[0] != now:
-                    now = row[0]
-                    groups.append([])
-                groups[-1].append(row)
-            held = groups.pop() if groups else []
-            yield spans([[r[1:] for r in g] for g in groups])
-        if held:
-            yield spans([[r[1:] for r in held]])
-
-    few = around.where(F.col("kinds") <= CROWD).select("h", "key", "start", "data", "seed").repartition(F.col("h")).sortWithinPartitions("h")
-    compared = few.mapInArrow(search, "key long, start long, end long")
-
-    def strings(batches):
-        import xxhash
 
-        for batch in batches:
-            for n, key, start, data in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                m = len(data) - LEAST + 1
-                hashes = np.array([xxhash.xxh3_64_intdigest(data[i : i + LEAST]) for i in range(m)], np.uint64).view(np.int64)
-                yield pa.RecordBatch.from_pydict({"string": hashes, "key": np.full(m, key), "start": start + np.arange(m), "n": np.full(m, min(n, 2))})
-
-    crowd = around.where(F.col("kinds") > CROWD).select("n", "key", "start", "data").mapInArrow(strings, "string long, key long, start long, n long")
-    place = F.xxhash64("key", "start")  # one string may lie in two surroundings of a document
-    twice = crowd.groupBy("string").agg(F.max("n").alias("n"), F.min(place).alias("p1"), F.max(place).alias("p2")).where("n > 1 OR p1 <> p2").select("string")
-    # Surroundings that occur twice are whole already.
-    counted = crowd.where("n = 1").join(twice, "string").select("key", "start", (F.col("start") + LEAST).alias("end"))
-    spans = whole.unionByName(compared).unionByName(counted)
+def repeated_spans(docs: DataFrame) -> DataFrame:
+    """key, spans (array of start, end): what repeats in each document; docs: key, data (binary)."""
+    rows, kinds, around = _seeded(docs)
+    twice = stored(kinds.where("n > 1").select("h", "around"))
+    spans = rows.join(twice, ["h", "around"]).select("key", (F.col("at") - REACH).alias("start"), (F.col("at") + LEAST).alias("end"))
+    small, whole = _parts(around)
+    compared = small.select("part", "key", "start", "data", "seed").repartition(F.col("part")).sortWithinPartitions("part").mapInArrow(_searched, "key binary, start long, end long")
+    spans = spans.unionByName(compared)
+    if whole is not None:
+        begin = F.col("start") + F.col("seed") - F.col("lo")
+        spans = spans.unionByName(whole.select("key", begin.alias("start"), (begin + LEAST).alias("end")))
     return spans.groupBy("key").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
 
 
+def groups(docs: DataFrame) -> DataFrame:
+    """grp, length, key, start: the maximal repeats around every seed with all their occurrences, a row each; docs: key, data (binary).
+
+    A repeat is shown as far as the surroundings of the seed reach; one that holds several seeds has a group for each.
+    """
+    rows, kinds, around = _seeded(docs)
+    small, whole = _parts(around)
+    found = small.select("part", "h", "around", "data", "seed").repartition(F.col("part")).sortWithinPartitions("part").mapInArrow(_grouped, "grp binary, length long, h long, around long, before long").distinct()
+    if whole is not None:
+        found = found.unionByName(whole.select(F.col("part").alias("grp"), F.lit(LEAST).cast("long").alias("length"), "h", "around", F.col("lo").cast("long").alias("before"))).distinct()
+    found = found.join(rows, ["h", "around"]).select("grp", "length", "key", (F.col("at") - F.col("before")).alias("start"))
+    # A kind that occurs more than once is a group as far as its surroundings reach.
+    again = rows.join(kinds.where("n > 1").select("h", "around"), ["h", "around"]).join(docs.select("key", F.length("data").cast("long").alias("size")).distinct(), "key")
+    begin, end = F.greatest(F.col("at") - REACH, F.lit(0)), F.least(F.col("at") + LEAST, F.col("size"))
+    named = F.unhex(F.md5(F.concat_ws(" ", "h", "around"))).alias("grp")
+    return found.unionByName(again.select(named, (end - begin).alias("length"), "key", begin.alias("start")))
+
+
 def keyed(docs: DataFrame, carry: tuple[str, ...] = ()) -> DataFrame:
     """key, doc_id, data: the key tells documents apart even where ids repeat; equal rows share it."""
-    return id_text(docs, carry=carry).select(F.xxhash64("doc_id", "text").alias("key"), "doc_id", F.col("text").cast("binary").alias("data"), *(["carry"] if carry else []))
+    data = F.col("text").cast("binary")
+    key = F.unhex(F.md5(F.concat(F.encode(F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), "UTF-8"), F.lit(b" "), data)))
+    return id_text(docs, carry=carry).select(key.alias("key"), "doc_id", data.alias("data"), *(["carry"] if carry else []))
 
 
 def _cut(data: bytes, spans: list[dict] | None) -> tuple[list[tuple[int, int]], bytes]:

@@ -68,21 +68,47 @@ def test_near_dedup_groups(spark):
     assert got == components(texts)
 
 
-def test_near_dedup_where_signatures_mislead(spark, monkeypatch):
-    # Signatures that take all documents for equal: no link may be lost for what the full sets refute.
-    monkeypatch.setattr(near_dedup, "signatures", lambda sets: np.zeros((len(sets), near_dedup.COORDINATES), np.uint16))
+@pytest.mark.parametrize("block", [4096, 32])
+def test_near_dedup_where_signatures_mislead(spark, monkeypatch, block):
+    # No link may be lost for what the full sets refute; with small blocks nothing can branch, and blocks settle the rest.
+    monkeypatch.setattr(near_dedup, "signatures", lambda sets: (np.zeros((len(sets), 64), np.uint16), np.zeros((len(sets), 2), np.uint64)))
+    monkeypatch.setattr(near_dedup, "DEPTH", 1)
+    monkeypatch.setattr(near_dedup, "TREES", 2)
+    monkeypatch.setattr(near_dedup, "BLOCK", block)
     r = random.Random(3)
     vocabulary = [f"w{i}" for i in range(400)]
     made = []
-    for i in range(0, 150, 2):
+    for i in range(0, 120, 2):
         w = [r.choice(vocabulary) for _ in range(60)]
         made += [(i, " ".join(w)), (i + 1, " ".join([*w[:-1], "end"]))]
-    for texts in (made[:40], made):  # one small node; one that has pivots and blocks
-        monkeypatch.setattr(near_dedup, "BLOCK", 32)
+    for texts in (made[:12], made):  # a node that hands pairs on; a larger one
         got = {d["doc_id"]: (d["n_shingles"], d["component_id"]) for d in rows(near_dedup.cluster(spark.createDataFrame(texts, "doc_id long, text string")))}
         assert got == components(texts)
 
 
+@pytest.mark.parametrize(("n", "words", "edits", "seed", "block"), [(300, 200, 7, 1, 4096), (300, 200, 9, 2, 128), (500, 150, 6, 3, 4096), (40, 150, 8, 4, 4096)])
+def test_near_dedup_groups_of_near_copies(spark, monkeypatch, n, words, edits, seed, block):
+    monkeypatch.setattr(near_dedup, "BLOCK", block)
+    r = random.Random(seed)
+    base = [f"w{r.randrange(4000)}" for _ in range(words)]
+    texts = []
+    for i in range(n):
+        w = list(base)
+        for _ in range(r.randrange(edits + 1)):
+            w[r.randrange(words)] = f"x{r.randrange(4000)}"
+        texts.append((i, " ".join(w)))
+    got = {d["doc_id"]: (d["n_shingles"], d["component_id"]) for d in rows(near_dedup.cluster(spark.createDataFrame(texts, "doc_id long, text string")))}
+    assert got == components(texts)
+
+
+def test_components_of_long_chains(spark):
+    r = random.Random(6)
+    names = r.sample(range(10_000), 300)
+    links = [*zip(names[:200], names[1:200]), *zip(names[200:], names[201:])]
+    got = {d["node"]: d["component"] for d in rows(near_dedup.components(spark.createDataFrame(links, "a long, b long").repartition(4)))}
+    assert got == {x: min(part) for part in (names[:200], names[200:]) for x in part if x != min(part)}
+
+
 def test_near_dedup_loose_group_as_in_check_h(spark):
     # Copies of one text so far changed that few pairs are links: the components of an exact join.
     r = random.Random(8)
@@ -316,32 +342,56 @@ def passages():
     return [*texts, "ab" * 400, "q" * 199, "q" * 200, "q" * 900, line(300) * 2, ""]
 
 
-@pytest.mark.parametrize(("few", "crowd"), [(64, 20_000), (0, 20_000), (0, 1)])
-def test_repeats_brute_force(spark, monkeypatch, few, crowd):
-    monkeypatch.setattr(suffix_dedup, "FEW", few)
+@pytest.mark.parametrize("crowd", [4096, 20, 1])
+def test_repeats_brute_force(spark, monkeypatch, crowd):
+    # Long runs of one byte, near copies, and a passage in a third of the documents; with small parts, seeds are split.
     monkeypatch.setattr(suffix_dedup, "CROWD", crowd)
-    texts = passages()
+    r = random.Random(12)
+    common = "".join(r.choice("abcdefgh \n") for _ in range(260))
+    texts = [*passages(), *["".join(r.choice("abcdefgh") for _ in range(r.randrange(300))) + common + "".join(r.choice("abcdefgh") for _ in range(r.randrange(300))) for _ in range(75)]]
     got = {d["doc_id"]: (d["n_bytes"], d["n_removed"], d["n_spans"], d["kept_sha256"]) for d in rows(suffix_dedup.remove(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")))}
     want = cut([t.encode() for t in texts], 200)
     assert [got[i] for i in range(len(texts))] == want
 
 
-def test_maximal_repeats_of_small_texts():
+def test_groups_hold_all_occurrences(spark):
+    texts = [t.encode() for t in passages()]
+    docs = suffix_dedup.keyed(spark.createDataFrame([(i, t.decode()) for i, t in enumerate(texts)], "doc_id long, text string")).drop("doc_id")
+    of = {bytes(d["key"]): bytes(d["data"]) for d in rows(docs)}
+    found = collections.defaultdict(set)
+    for d in rows(suffix_dedup.groups(docs)):
+        found[bytes(d["grp"])].add((d["length"], bytes(d["key"]), d["start"]))
+    covered = {k: bytearray(len(t)) for k, t in of.items()}
+    for members in found.values():
+        strings = {of[k][a : a + n] for n, k, a in members}
+        assert len(strings) == 1 and len(members) > 1 and len(next(iter(strings))) == next(iter(members))[0] >= 200
+        for n, k, a in members:
+            covered[k][a : a + n] = b"x" * n
+    gone = {k: sum(map(bool, v)) for k, v in covered.items()}
+    want = cut(list(of.values()), 200)
+    assert [gone[k] for k in of] == [w[1] for w in want]
+
+
+def test_repeat_groups_of_small_surroundings(monkeypatch):
+    # All strings over a seed that occur twice, and groups that are maximal to both sides.
+    monkeypatch.setattr(suffix_dedup, "LEAST", 12)
+    monkeypatch.setattr(suffix_dedup, "REACH", 8)
     r = random.Random(4)
-    for _ in range(60):
-        texts = [bytes(r.choice(b"ab") for _ in range(r.randrange(2, 14))) for _ in range(3)]
+    for _ in range(300):
+        around = [("".join(r.choice("ab") for _ in range(seed)) + "cdef" + "".join(r.choice("ab") for _ in range(r.randrange(9))), seed) for seed in (r.randrange(9) for _ in range(r.randrange(2, 8)))]
         want = {}
-        for n in range(2, 14):
-            at = collections.defaultdict(list)
-            for k, t in enumerate(texts):
-                for i in range(len(t) - n + 1):
-                    at[t[i : i + n]].append((k, i))
-            for where in at.values():
-                left = {texts[k][i - 1] if i else -1 - k for k, i in where}
-                right = {texts[k][i + n] if i + n < len(texts[k]) else -1 - k * 99 - i for k, i in where}
-                if len(where) > 1 and len(left) > 1 and len(right) > 1:
-                    want[n, tuple(sorted(where))] = 1
-        got = {(n, tuple(sorted(where))): 1 for n, where in suffix_dedup.maximal_repeats(texts, 2)}
+        for left, right in itertools.product(range(9), range(4, 13)):
+            if left + right >= 12:
+                at = collections.defaultdict(list)
+                for i, (t, seed) in enumerate(around):
+                    if seed >= left and len(t) - seed >= right:
+                        at[t[seed - left : seed + right]].append(i)
+                for own in at.values():
+                    before = {around[i][0][around[i][1] - left - 1] if around[i][1] > left else -i for i in own}
+                    behind = {around[i][0][around[i][1] + right] if len(around[i][0]) > around[i][1] + right else -i for i in own}
+                    if len(own) > 1 and len(before) > 1 and len(behind) > 1:
+                        want[left, right, tuple(own)] = 1
+        got = {(a, b, tuple(sorted(m))): 1 for a, b, m, maximal in suffix_dedup.repeat_groups([(t.encode(), seed) for t, seed in around]) if maximal}
         assert got == want
 
 
