@@ -97,13 +97,15 @@ T3_THRESHOLDS = Thresholds(minsup=0.001, min_count=2)
 class Config:
     k: int = 4
     prune: bool = True
-    scope: str = "pooled"  # or per_building
+    scope: str = "per_building"  # or pooled, for buildings of few records
     thresholds: Thresholds = field(default_factory=Thresholds)
     t3: Thresholds = T3_THRESHOLDS
     n_restarts: int = 10
     max_iter: int = 20
     seed: int = 1
     fixed_start: bool = False
+    quantiles: str = "exact"  # or approx, for boxes from sketches
+    leftover: str = "drop"  # or keep: records that no strategy could fill
 
     def with_(self, **changes) -> Config:
         return replace(self, **changes)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
@@ -24,8 +25,12 @@ def circular(angle: Column) -> tuple[Column, Column]:
 
 @F.pandas_udf("double")
 def sq_euclid_array(x: pd.Series, y: pd.Series) -> pd.Series:
-    """Squared distance of two array columns; the built-in form is faster up to some tens of dimensions."""
-    return pd.Series([float(sum((a - b) ** 2 for a, b in zip(u, v, strict=True))) if u is not None and v is not None else None for u, v in zip(x, y, strict=True)])
+    """Squared distance of two array columns, rows of one length at a time; the built-in form is faster up to some tens of dimensions."""
+    out, lengths = np.full(len(x), np.nan), np.array([-1 if u is None or v is None else len(u) for u, v in zip(x, y, strict=True)])
+    for n in np.unique(lengths[lengths >= 0]):
+        at = np.nonzero(lengths == n)[0]
+        out[at] = ((np.stack(x.iloc[at].to_list()) - np.stack(y.iloc[at].to_list())) ** 2).sum(1)
+    return pd.Series(out).where(lengths >= 0, None)
 
 
 @F.udtf(returnType="body: array<string>, head: array<string>")

@@ -15,8 +15,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..plans.lineage import stored
+
 #: Terms of a distance expression that are written out; beyond that the model is joined as arrays.
 TERMS = 200
+#: Models, a row each, that are sent to all tasks; more are joined on their group.
+MODELS = 20_000
 
 
 def sq_euclid(cols: list[str], centroid: list[float]) -> Column:
@@ -52,11 +56,16 @@ class Runs:
             if len(each) == 1:
                 return df.withColumn("_", each[0]).select("*", "_.*").drop("_")
             return df.withColumn("_", F.explode(F.array(*each))).select("*", "_.*").drop("_")
-        model = F.broadcast(self.frame(df.sparkSession))  # a row for each run
-        x = df.join(model, self.by) if self.by else df.crossJoin(model)
-        point = F.array(*cols)
-        best = F.array_min(F.transform("centroids", lambda c: F.struct(_array_distance(point, c["at"]).alias("error"), c["cluster"].alias("cluster"))))
-        return x.withColumn("_", best).drop("centroids").select("*", "_.cluster", "_.error").drop("_")
+        return nearest(df, cols, self.frame(df.sparkSession), self.by, len(self.models))
+
+
+def nearest(df: DataFrame, cols: list[str], model: DataFrame, by: list[str], n_models: int) -> DataFrame:
+    """As :meth:`Runs.nearest`, for models in a frame: by, k, run, centroids. Few models are sent to all, many are joined on their group."""
+    model = F.broadcast(model) if n_models <= MODELS else model
+    x = df.join(model, by) if by else df.crossJoin(model)
+    point = F.array(*cols)
+    best = F.array_min(F.transform("centroids", lambda c: F.struct(_array_distance(point, c["at"]).alias("error"), c["cluster"].alias("cluster"))))
+    return x.withColumn("_", best).drop("centroids").select("*", "_.cluster", "_.error").drop("_")
 
 
 def starts(df: DataFrame, cols: list[str], ks: list[int], n_restarts: int, seed: int, by: list[str]) -> Runs:
@@ -116,11 +125,12 @@ def renumbered(df: DataFrame, cols: list[str], runs: Runs) -> Runs:
 
 
 def fit_best(df: DataFrame, cols: list[str], k: int = 4, n_restarts: int = 10, max_iter: int = 20, seed: int = 1, by: list[str] | None = None, weight: str | None = None, engine: str = "own") -> Runs:
-    """The restart of least error for each group, as run 0, clusters renumbered.
+    """The restart of least error for each group, as run 0, clusters renumbered. For a bounded number of groups; see :func:`fit_grouped`.
 
     ``engine``: own, ml (the library's, random starts) or ml-parallel (its parallel starts).
     """
-    df = df.dropna(subset=cols)
+    # Rounds read the features, not what they come from.
+    df = stored(df.dropna(subset=cols).select(*(by or []), *cols, *([weight] if weight else [])))
     if engine != "own":
         return renumbered(df, cols, _ml(df, cols, k, n_restarts, max_iter, seed, "random" if engine == "ml" else "k-means||", weight))
     by = by or []
@@ -161,6 +171,72 @@ def fit_vectors(df: DataFrame, vector: str, k: int = 4, n_restarts: int = 2, max
     return best.transform(x).withColumn("cluster", rank[F.col("_c")]).drop("_v", "_c")
 
 
+def _model(rows: DataFrame, keys: list[str]) -> DataFrame:
+    """keys, cluster, at to one row a model; a model has a few clusters."""
+    return rows.groupBy(*keys).agg(F.sort_array(F.collect_list(F.struct(F.col("cluster").cast("int").alias("cluster"), "at"))).alias("centroids"))
+
+
+def drawn_starts(df: DataFrame, cols: list[str], by: list[str], k: int, n_restarts: int, seed: int) -> DataFrame:
+    """Models of the rows that :func:`starts` draws, as a frame; a group of fewer distinct rows than k gets as many clusters."""
+    runs = F.explode(F.sequence(F.lit(0), F.lit(n_restarts - 1))).alias("run")
+    order = Window.partitionBy(*by, "run").orderBy(F.xxhash64("run", F.lit(seed), *cols), *cols)
+    rows = df.select(*by, *cols).distinct().select("*", runs).withColumn("cluster", F.row_number().over(order)).where(F.col("cluster") <= k)
+    return _model(rows.select(*by, F.lit(k).alias("k"), "run", "cluster", F.array(*cols).alias("at")), [*by, "k", "run"])
+
+
+def given_starts(df: DataFrame, by: list[str], rows) -> DataFrame:
+    """The same centroids, (cluster, value, ...) rows, for each group of df."""
+    centroids = F.array(*[F.struct(F.lit(int(r[0])).alias("cluster"), F.array(*[F.lit(float(v)) for v in r[1:]]).alias("at")) for r in rows])
+    groups = df.select(*by).distinct() if by else df.sparkSession.range(1)
+    return groups.select(*by, F.lit(len(rows)).alias("k"), F.lit(0).alias("run"), centroids.alias("centroids"))
+
+
+def lloyd_grouped(df: DataFrame, cols: list[str], model: DataFrame, by: list[str], max_iter: int = 20, weight: str | None = None) -> DataFrame:
+    """Rounds for every group's models at once; df and the models stay in frames, stored after each round, and only their number comes to the driver.
+
+    df is read once a round; store it before. Empty clusters stay; a round in which no centroid moves is the last.
+    """
+    keys = [*by, "k", "run"]
+    w = F.col(weight) if weight else F.lit(1.0)
+    model = stored(model)
+    n = model.count()
+    for _ in range(max_iter):
+        means = nearest(df, cols, model, by, n).groupBy(*keys, "cluster").agg(F.array(*[F.sum(w * F.col(c)) / F.sum(w) for c in cols]).alias("at"))
+        own = means.groupBy(*keys).agg(F.map_from_entries(F.collect_list(F.struct("cluster", "at"))).alias("own"))
+        moved = F.transform("centroids", lambda c: F.struct(c["cluster"].alias("cluster"), F.coalesce(F.try_element_at("own", c["cluster"]), c["at"]).alias("at")))
+        new = stored(model.join(own, keys, "left").select(*keys, moved.alias("centroids"), (moved != F.col("centroids")).alias("moves")))
+        model = new.drop("moves")
+        if new.where("moves").isEmpty():
+            break
+    return model
+
+
+def fit_grouped(df: DataFrame, cols: list[str], by: list[str], k: int = 4, n_restarts: int = 10, max_iter: int = 20, seed: int = 1, weight: str | None = None) -> DataFrame:
+    """by, k, run, centroids: each group's restart of least error, clusters numbered by falling size."""
+    x = stored(df.dropna(subset=cols).select(*by, *cols, *([weight] if weight else [])))
+    model = lloyd_grouped(x, cols, drawn_starts(x, cols, by, k, n_restarts, seed), by, max_iter, weight)
+    w = F.col(weight) if weight else F.lit(1.0)
+    near = nearest(x, cols, model, by, model.count())
+    sizes = near.groupBy(*by, "k", "run", "cluster").agg(F.sum(w).alias("size"), F.sum(w * F.col("error")).alias("error"))
+    best = sizes.groupBy(*by, "k", "run").agg(F.sum("error").alias("sse")).groupBy(*by, "k").agg(F.min_by("run", F.struct("sse", "run")).alias("run"))
+    rows = model.join(best, [*by, "k", "run"]).select(*by, "k", "run", F.explode("centroids").alias("_")).select(*by, "k", "run", "_.*")
+    order = Window.partitionBy(*by, "k", "run").orderBy(F.coalesce("size", F.lit(0.0)).desc(), "at")
+    rows = rows.join(sizes.drop("error"), [*by, "k", "run", "cluster"], "left").withColumn("cluster", F.row_number().over(order))
+    return stored(_model(rows.select(*by, "k", F.lit(0).alias("run"), "cluster", "at"), [*by, "k", "run"]))
+
+
+def assign_grouped(df: DataFrame, cols: list[str], model: DataFrame, by: list[str]) -> DataFrame:
+    """Adds cluster by each group's own model; rows with a missing feature, or of a group without a model, stay without one."""
+    model = model.select(*by, "centroids")
+    model = F.broadcast(model) if model.count() <= MODELS else model
+    missing = F.col("centroids").isNull()
+    for c in cols:
+        missing = missing | F.col(c).isNull()
+    best = F.array_min(F.transform("centroids", lambda c: F.struct(_array_distance(F.array(*cols), c["at"]).alias("error"), c["cluster"].alias("cluster"))))
+    x = df.join(model, by, "left") if by else df.crossJoin(model)  # without groups one row
+    return x.withColumn("cluster", F.when(~missing, best["cluster"])).drop("centroids")
+
+
 def given(rows, by: list[str] | None = None) -> Runs:
     """Runs from centroids as (cluster, value, ...) rows."""
     return Runs(by or [], {(len(rows), 0): [(int(r[0]), list(r[1:])) for r in rows]})
@@ -175,10 +251,29 @@ def assign(df: DataFrame, cols: list[str], runs: Runs) -> DataFrame:
     return out.withColumn("cluster", F.when(~missing, F.col("cluster")))
 
 
-def sweep(df: DataFrame, cols: list[str], ks: list[int], n_restarts: int = 3, max_iter: int = 20, seed: int = 1) -> DataFrame:
-    """k, sse: the least error of the restarts of each K, all K in the same rounds."""
-    df = df.dropna(subset=cols)
-    runs, _ = lloyd(df, cols, starts(df, cols, ks, n_restarts, seed, []), max_iter)
+def score_batches(df: DataFrame, cols: list[str], runs: Runs) -> DataFrame:
+    """Adds cluster and error from Arrow batches by one matrix product, for vectors of many dimensions; rows with a missing feature get neither."""
+    import pyarrow as pa
+
+    (model,) = runs.models.values()
+    labels, at = np.array([c for c, _ in model]), np.array([v for _, v in model], float)
+
+    def run(batches):
+        for batch in batches:
+            x = np.column_stack([batch.column(c).to_numpy(zero_copy_only=False).astype(float) for c in cols])
+            error = ((x[:, None, :] - at[None]) ** 2).sum(2)
+            best, missing = np.nan_to_num(error, nan=np.inf).argmin(1), np.isnan(x).any(1)
+            added = [pa.array(labels[best], pa.int32(), mask=missing), pa.array(error[np.arange(len(x)), best], pa.float64(), mask=missing)]
+            yield pa.RecordBatch.from_arrays([*batch.columns, *added], [*batch.schema.names, "cluster", "error"])
+
+    kind = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema)
+    return df.mapInArrow(run, f"{kind}, cluster int, error double")
+
+
+def sweep(df: DataFrame, cols: list[str], ks: list[int], n_restarts: int = 10, max_iter: int = 20, seed: int = 1, first: Runs | None = None) -> DataFrame:
+    """k, sse: the least error of the restarts of each K, all K in the same rounds. first: starts as runs of several K."""
+    df = stored(df.dropna(subset=cols).select(*cols))
+    runs, _ = lloyd(df, cols, first or starts(df, cols, ks, n_restarts, seed, []), max_iter)
     return errors(df, cols, runs).groupBy("k").agg(F.min("sse").alias("sse"))
 
 
@@ -225,13 +320,29 @@ def svd(df: DataFrame, cols: list[str], r: int = 2, center: bool = False) -> tup
     return df.withColumns({f"pc{i + 1}": coordinate(i) for i in range(min(r, len(cols)))}), [float(v) for v in values], vectors
 
 
-def profile(df: DataFrame, cols: list[str], by: str = "cluster") -> DataFrame:
-    """Box of every attribute in every cluster, with size, share and skew."""
+def profile(df: DataFrame, cols: list[str], by: list[str] | None = None) -> DataFrame:
+    """Box of every attribute in every cluster (of every group in ``by``), with its size, its share of the group and its skew."""
     from .prep import skew, summary
 
-    sizes = df.groupBy(by).agg(F.count("*").alias("size"))
-    total = sizes.agg(F.sum("size")).first()[0]
-    return skew(summary(df, cols, [by])).join(sizes, by).withColumn("share", F.col("size") / F.lit(float(total or 1)))
+    by = by or []
+    sizes = df.groupBy(*by, "cluster").agg(F.count("*").alias("size"))
+    totals = sizes.groupBy(*by).agg(F.sum("size").alias("_total"))
+    sizes = (sizes.join(totals, by) if by else sizes.crossJoin(totals)).select(*by, "cluster", "size", (F.col("size") / F.col("_total")).alias("share"))  # without groups one row
+    return skew(summary(df, cols, [*by, "cluster"])).join(sizes, [*by, "cluster"])
+
+
+def svd_library(df: DataFrame, cols: list[str], r: int = 2) -> tuple[list[float], np.ndarray]:
+    """Singular values and right vectors by the library's distributed matrix, uncentred; the same signs as :func:`svd`."""
+    from pyspark.mllib.linalg import Vectors
+    from pyspark.mllib.linalg.distributed import RowMatrix
+
+    rows = df.dropna(subset=cols).select(*cols).rdd.map(lambda row: Vectors.dense([float(v) for v in row]))  # the library takes RDDs
+    found = RowMatrix(rows).computeSVD(r)
+    vectors = found.V.toArray().copy()
+    for i in range(vectors.shape[1]):
+        if vectors[np.argmax(np.abs(vectors[:, i])), i] < 0:
+            vectors[:, i] *= -1
+    return [float(v) for v in found.s], vectors
 
 
 def separation(df: DataFrame, cols: list[str], runs: Runs) -> dict[str, float]:

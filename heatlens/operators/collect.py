@@ -69,15 +69,21 @@ def with_consumption(df: DataFrame, value: str = "consumption") -> DataFrame:
     return df.where(F.col(value).isNotNull())
 
 
-def portion(df: DataFrame, ts: str = "ts", start: str | None = None, end: str | None = None, buildings: list[int] | None = None, months: list[int] | None = None) -> DataFrame:
-    """Rows in [start, end), of some buildings or months; filters reach the scan."""
+#: Months of the heating seasons' names: fixed values.
+SEASONS = {"winter": (12, 1, 2), "spring": (3, 4, 5), "summer": (6, 7, 8), "autumn": (9, 10, 11)}
+
+
+def portion(df: DataFrame, ts: str = "ts", start: str | None = None, end: str | None = None, buildings: list[int] | None = None, months: list[int] | None = None, season: str | None = None, granularity: str | None = None, value: str = "consumption") -> DataFrame:
+    """Rows in [start, end), of some buildings, months or a season; filters reach the scan. granularity (day, month, ...): totals of the value instead of rows."""
+    months = list(SEASONS[season]) if season else months
     if start:
         df = df.where(F.col(ts) >= F.lit(start).cast("timestamp_ntz"))
     if end:
         df = df.where(F.col(ts) < F.lit(end).cast("timestamp_ntz"))
     if buildings is not None:
         df = df.where(F.col("building_id").isin(buildings))
-    return df.where(F.month(ts).isin(months)) if months else df
+    df = df.where(F.month(ts).isin(months)) if months else df
+    return roll_up(df, ["building_id"], ts, value, granularity) if granularity else df
 
 
 def hour_spine(df: DataFrame, ts: str = "hour") -> DataFrame:

@@ -6,6 +6,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..plans.lineage import stored
+
+#: Rows of a group that one task sorts, and bins that narrow a larger group's bounds in one pass.
+ONE_TASK, BINS_A_PASS = 1_000_000, 4096
+
 
 def _value(c: str) -> Column:
     """NaN counts as missing."""
@@ -14,13 +19,11 @@ def _value(c: str) -> Column:
 
 
 def summary(df: DataFrame, cols: list[str], by: list[str] | None = None, method: str = "exact", accuracy: int = 10_000) -> DataFrame:
-    """by, attribute, n, min, q1, median, q3, max, iqr. ``approx`` keeps sketches of bounded size instead of all values."""
+    """by, attribute, n, min, q1, median, q3, max, iqr. ``approx`` keeps sketches of bounded size, in one pass; ``exact`` gives interpolated order statistics."""
     by = by or []
     if method == "exact":
-        # Rows by attribute; percentile keeps one count for each distinct value.
         long = df.select(*by, F.explode(F.array(*[F.struct(F.lit(c).alias("attribute"), _value(c).alias("x")) for c in cols])).alias("_")).select(*by, "_.attribute", "_.x").where("x IS NOT NULL")
-        q = F.percentile("x", F.array(*[F.lit(p) for p in (0.25, 0.5, 0.75)]))
-        out = long.groupBy(*by, "attribute").agg(F.count("x").alias("n"), F.min("x").alias("min"), q.alias("q"), F.max("x").alias("max"))
+        out = quantiles(long, [*by, "attribute"], (0.25, 0.5, 0.75))
     else:
         aggs = [F.struct(F.count(_value(c)).alias("n"), F.min(_value(c)).alias("min"), F.percentile_approx(_value(c), [0.25, 0.5, 0.75], accuracy).alias("q"), F.max(_value(c)).alias("max")).alias(c) for c in cols]
         wide = df.groupBy(*by).agg(*aggs)
@@ -29,6 +32,45 @@ def summary(df: DataFrame, cols: list[str], by: list[str] | None = None, method:
     return out.select(*by, "attribute", "n", "min", q1.alias("q1"), me.alias("median"), q3.alias("q3"), "max", (q3 - q1).alias("iqr"))
 
 
+def quantiles(long: DataFrame, keys: list[str], ps: tuple[float, ...]) -> DataFrame:
+    """keys, n, min, q (array), max of the column x, exact, with linear interpolation.
+
+    A group of at most ``ONE_TASK`` rows is sorted by one task. In larger ones the bounds of each
+    order statistic are narrowed first: passes of counts in equal bins, which combine before they are
+    shuffled, until few rows or one value are left between them. Both give the same values.
+    """
+    boxes = long.groupBy(*keys).agg(F.count("x").alias("n"), F.min("x").alias("min"), F.max("x").alias("max"))
+    sorted_ = lambda rows: rows.groupBy(*keys).agg(F.count("x").alias("n"), F.min("x").alias("min"), F.percentile("x", F.array(*[F.lit(p) for p in ps])).alias("q"), F.max("x").alias("max"))
+    if boxes.where(F.col("n") > ONE_TASK).isEmpty():
+        return sorted_(long)
+    boxes = stored(boxes)
+    large = boxes.where(F.col("n") > ONE_TASK)
+    few = sorted_(long.join(boxes.where(F.col("n") <= ONE_TASK).select(*keys), keys, "left_semi"))
+    # A row for each order statistic: its rank among the rows between low and high.
+    ranks = F.explode(F.array(*[F.struct(F.lit(i).alias("i"), F.lit(j).alias("j"), F.least(F.floor((F.col("n") - 1) * F.lit(p)) + j, F.col("n") - 1).alias("rank")) for i, p in enumerate(ps) for j in (0, 1)])).alias("_")
+    asked = large.select(*keys, "n", F.col("min").alias("low"), F.col("max").alias("high"), ranks).select(*keys, F.col("n").alias("inside"), "low", "high", "_.*")
+    done = None
+    while True:
+        asked = stored(asked)
+        ready = asked.where((F.col("inside") <= ONE_TASK) | (F.col("low") == F.col("high")))
+        rows = long.join(ready.where("low < high"), keys).where("x BETWEEN low AND high").groupBy(*keys, "i", "j").agg(F.element_at(F.sort_array(F.collect_list("x")), (F.first("rank") + 1).cast("int")).alias("v"))
+        found = rows.unionByName(ready.where("low = high").select(*keys, "i", "j", F.col("low").alias("v")))
+        done = found if done is None else done.unionByName(found)
+        asked = asked.where((F.col("inside") > ONE_TASK) & (F.col("low") < F.col("high")))
+        if asked.isEmpty():
+            break
+        spread = (F.col("x") / 2 - F.col("low") / 2) / (F.col("high") / 2 - F.col("low") / 2)  # halves: the difference of two doubles may overflow
+        bins = long.join(asked, keys).where("x BETWEEN low AND high").withColumn("bin", F.least(F.floor(spread * BINS_A_PASS), F.lit(BINS_A_PASS - 1)))
+        bins = bins.groupBy(*keys, "i", "j", "rank", "bin").agg(F.count("*").alias("inside"), F.min("x").alias("low"), F.max("x").alias("high"))
+        before = F.coalesce(F.sum("inside").over(Window.partitionBy(*keys, "i", "j").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+        asked = bins.withColumn("before", before).where((F.col("rank") >= F.col("before")) & (F.col("rank") < F.col("before") + F.col("inside")))
+        asked = asked.select(*keys, "inside", "low", "high", "i", "j", (F.col("rank") - F.col("before")).alias("rank"))
+    at = done.groupBy(*keys).agg(*[F.max(F.when((F.col("i") == i) & (F.col("j") == j), F.col("v"))).alias(f"v{i}{j}") for i in range(len(ps)) for j in (0, 1)])
+    share = lambda p: (F.col("n") - 1) * F.lit(p) - F.floor((F.col("n") - 1) * F.lit(p))
+    q = F.array(*[F.when(F.col(f"v{i}0") == F.col(f"v{i}1"), F.col(f"v{i}0")).otherwise((1 - share(p)) * F.col(f"v{i}0") + share(p) * F.col(f"v{i}1")) for i, p in enumerate(ps)])
+    return few.unionByName(large.join(at, keys).select(*keys, "n", "min", q.alias("q"), "max"))
+
+
 def fences(summaries: DataFrame, k: float = 1.5) -> DataFrame:
     return summaries.withColumns({"low": F.col("q1") - k * F.col("iqr"), "high": F.col("q3") + k * F.col("iqr")})
 
@@ -63,9 +105,15 @@ def remove_outliers(df: DataFrame, cols: list[str], rule: str = "fence", action:
     by = by or []
     if rule == "domain":
         return _act(df, {c: ~_value(c).between(*domains[c]) for c in cols if c in (domains or {})}, action)
-    for c in cols:
-        df = _act(_fenced(df, c, by, k, method), {c: (_value(c) < F.col("_low")) | (_value(c) > F.col("_high"))}, action).drop("_low", "_high")
-    return df
+    if action == "drop_row":
+        for c in cols:
+            df = _act(_fenced(df, c, by, k, method), {c: (_value(c) < F.col("_low")) | (_value(c) > F.col("_high"))}, action).drop("_low", "_high")
+        return df
+    # Blanked or flagged values of one attribute do not change another's box: all boxes from one pass.
+    f = fences(summary(df, cols, by, method), k).where("n >= 4 AND iqr > 0")
+    wide = f.groupBy(*by).agg(*[F.max(F.when(F.col("attribute") == c, F.col(e))).alias(f"_{c}_{e}") for c in cols for e in ("low", "high")])
+    x = df.join(wide, by, "left") if by else df.crossJoin(wide)  # without groups one row
+    return _act(x, {c: (_value(c) < F.col(f"_{c}_low")) | (_value(c) > F.col(f"_{c}_high")) for c in cols}, action).drop(*[f"_{c}_{e}" for c in cols for e in ("low", "high")])
 
 
 def outlier_points(df: DataFrame, col: str, by: list[str] | None = None, k: float = 1.5) -> DataFrame:
@@ -105,7 +153,7 @@ def fill(df: DataFrame, strategies: dict[str, tuple[str, ...]], ts: str = "hour"
 
 
 def pearson(x: str, y: str) -> Column:
-    """From sums over rows that have both; null if one does not vary."""
+    """Over rows that have both; null if one does not vary."""
     a, b = F.when(_value(y).isNotNull(), _value(x)), F.when(_value(x).isNotNull(), _value(y))
     return F.try_divide(F.covar_pop(a, b), F.nullif(F.stddev_pop(a) * F.stddev_pop(b), F.lit(0.0)))
 

@@ -60,6 +60,16 @@ def items(df: DataFrame, attrs: list[str]) -> DataFrame:
     return df.withColumn("items", F.array_sort(F.filter(each, lambda x: x.isNotNull())))
 
 
+def items_long(df: DataFrame, attrs: list[str], keep: list[str]) -> DataFrame:
+    """keep, attr, val: a row for each item of each record."""
+    return df.unpivot(keep, attrs, "attr", "val").where("val IS NOT NULL")
+
+
+def label_by_table(df: DataFrame, column: str, bins: DataFrame) -> DataFrame:
+    """Adds label from a table of bins (lo, hi, label), right-closed; rows outside all bins get none. The table has a row a bin."""
+    return df.join(F.broadcast(bins), (F.col(column) > F.col("lo")) & (F.col(column) <= F.col("hi")), "left").drop("lo", "hi")
+
+
 def itemsets(df: DataFrame, attrs: list[str], minsup: float = 0.01, by: list[str] | None = None, max_len: int | None = None, required: list[str] | None = None, engine: str = "cube", min_count: int = 1) -> DataFrame:
     """by, items, size, n, n_total: every set of items with n >= minsup * n_total. required: attributes that each set has.
 
@@ -151,7 +161,8 @@ def lift(n_both: Column, n_body: Column, n_head: Column, n_total: Column) -> Col
 
 def measured(df: DataFrame) -> DataFrame:
     both, body, head, total = (F.col(c) for c in ("n_both", "n_body", "n_head", "n_total"))
-    return df.withColumns({"support": support(both, total), "confidence": confidence(both, body), "lift": lift(both, body, head, total)})
+    # A lift above 1 does not say that the head is frequent: its own share stands beside it.
+    return df.withColumns({"support": support(both, total), "confidence": confidence(both, body), "lift": lift(both, body, head, total), "p_head": support(head, total)})
 
 
 def passing(df: DataFrame, t: Thresholds) -> DataFrame:

@@ -23,6 +23,9 @@ def day_type(ts: Column) -> Column:
     return F.when(F.dayofweek(ts).isin(1, 7), "holiday").when(ts.isNotNull(), "working")
 
 
+#: Listed holidays that are sent to all tasks at most.
+DAYS = 100_000
+
 LEVELS = {
     "fortnight": fortnight,
     "week": lambda ts: F.format_string("W%02d", F.weekofyear(ts)),
@@ -34,14 +37,24 @@ LEVELS = {
 }
 
 
+def column_of(level: str) -> str:
+    """The column that :func:`add_time` adds for a level."""
+    return level.replace("-", "_").replace("2", "two").replace("3", "three").replace("6", "six")
+
+
+def as_items(df: DataFrame, level: str = "fortnight", ts: str = "ts") -> DataFrame:
+    """Adds the two time items of a rule: the label of one level, under the level's column name, and the slot."""
+    return df.withColumns({column_of(level): LEVELS[level](F.col(ts)), "slot": slot(F.col(ts))})
+
+
 def add_time(df: DataFrame, ts: str = "ts", holidays: DataFrame | None = None) -> DataFrame:
     """Adds slot, day_type, week, fortnight, month, two_month, three_month, six_month. holidays: a small table with a column day."""
     t = F.col(ts)
     kind = day_type(t)
     if holidays is not None:
-        # A calendar of days has a bounded size.
-        listed = holidays.select(F.col("day").cast("date").alias("_day")).distinct().limit(100_000)
-        df = df.join(F.broadcast(listed), t.cast("date") == F.col("_day"), "left")
+        # A calendar of a few hundred years is sent to all, a longer one is joined.
+        listed = holidays.select(F.col("day").cast("date").alias("_day")).distinct()
+        df = df.join(F.broadcast(listed) if listed.count() <= DAYS else listed, t.cast("date") == F.col("_day"), "left")
         kind = F.when(F.col("_day").isNotNull(), "holiday").otherwise(kind)
-    out = df.withColumns({"slot": slot(t), "day_type": kind, **{name.replace("-", "_").replace("2", "two").replace("3", "three").replace("6", "six"): make(t) for name, make in LEVELS.items() if name != "day_type"}})
+    out = df.withColumns({"slot": slot(t), "day_type": kind, **{column_of(name): make(t) for name, make in LEVELS.items() if name != "day_type"}})
     return out.drop("_day") if holidays is not None else out

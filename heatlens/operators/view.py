@@ -54,8 +54,13 @@ def compare_buildings(rules: DataFrame, i: int, j: int, only_diff: bool = True,
 
 
 def compare_calendars(cells: DataFrame, i: int, j: int) -> DataFrame:
-    a, b = (cells.where(F.col("building_id") == k).select("cluster", "slot", "fortnight", F.col("level").alias(f"level_{n}")) for k, n in ((i, "i"), (j, "j")))
-    return a.join(b, ["cluster", "slot", "fortnight"], "full")
+    """slot, fortnight, level_i, level_j, gap: the cells of two buildings side by side.
+
+    Clusters are a building's own, so a building's cell is its best rule over all clusters.
+    """
+    best = calendar(cells, ["building_id"])
+    a, b = (best.where(F.col("building_id") == k).select("slot", "fortnight", F.col("level").alias(f"level_{n}")) for k, n in ((i, "i"), (j, "j")))
+    return a.join(b, ["slot", "fortnight"], "full").withColumn("gap", rank_of(F.col("level_j")) - rank_of(F.col("level_i")))
 
 
 def to_html(df: DataFrame, title: str, most: int = 1000) -> str:
@@ -81,3 +86,26 @@ def curve_svg(points: list[tuple[float, float]], width: int = 420, height: int =
     xs, ys = [p[0] for p in points], [p[1] for p in points]
     at = lambda p: f"{(p[0] - min(xs)) / ((max(xs) - min(xs)) or 1) * width:.1f},{height - (p[1] - min(ys)) / ((max(ys) - min(ys)) or 1) * height:.1f}"
     return f'<svg xmlns="http://www.w3.org/2000/svg" width="{width}" height="{height}"><polyline fill="none" stroke="black" points="{" ".join(map(at, points))}"/></svg>'
+
+
+#: Colours of clusters in turn, and of levels: fixed values.
+COLOURS = ("#1b6ca8", "#d1495b", "#66a182", "#edae49", "#8d6a9f", "#5c5c5c")
+SHADES = {"off": "#f2f2f2", "low": "#fde0c5", "medium": "#f8a07e", "high": "#ce6693", "very high": "#5c53a5"}
+
+
+def scatter_svg(points: list[tuple[float, float, int]], width: int = 420, height: int = 320) -> str:
+    """Points of two coordinates, coloured by cluster."""
+    xs, ys = [p[0] for p in points] or [0], [p[1] for p in points] or [0]
+    x = lambda v: (v - min(xs)) / ((max(xs) - min(xs)) or 1) * width
+    y = lambda v: height - (v - min(ys)) / ((max(ys) - min(ys)) or 1) * height
+    dots = "".join(f'<circle cx="{x(a):.1f}" cy="{y(b):.1f}" r="2" fill="{COLOURS[c % len(COLOURS)]}"/>' for a, b, c in points)
+    return f'<svg xmlns="http://www.w3.org/2000/svg" width="{width}" height="{height}">{dots}</svg>'
+
+
+def calendar_svg(cells: list[tuple[str, str, str]], side: int = 34) -> str:
+    """(slot, fortnight, level) cells as a shaded grid, with a legend of the levels; empty cells stay blank."""
+    fortnights = sorted({f for _, f, _ in cells})
+    boxes = "".join(f'<rect x="{fortnights.index(f) * side}" y="{SLOTS.index(s) * side}" width="{side}" height="{side}" fill="{SHADES[v]}" stroke="#999"><title>{html.escape(f"{s}, {f}: {v}")}</title></rect>' for s, f, v in cells)
+    top = len(SLOTS) * side + 20
+    legend = "".join(f'<rect x="{i * 90}" y="{top}" width="14" height="14" fill="{c}" stroke="#999"/><text x="{i * 90 + 18}" y="{top + 12}" font-size="11">{html.escape(v)}</text>' for i, (v, c) in enumerate(SHADES.items()))
+    return f'<svg xmlns="http://www.w3.org/2000/svg" width="{max(len(fortnights) * side, 90 * len(SHADES))}" height="{top + 24}">{boxes}{legend}</svg>'

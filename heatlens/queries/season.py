@@ -9,6 +9,7 @@ from pyspark.sql.window import Window
 from .. import pipeline
 from ..catalog import BINS, FIXED_CENTROIDS, ITEM_COLUMNS, KEPT, T3_THRESHOLDS, WEATHER, WEATHER_ITEMS, Thresholds
 from ..operators import cluster, collect, prep, rules, view
+from ..plans.lineage import stored
 from ..sources import standins
 from ..sources.standins import SEASON_SQL, WEATHER_SQL
 
@@ -53,25 +54,28 @@ def _nearest_sql(name: str, source: str, centroids: list[tuple[str, list[str]]])
 
 
 FIXED = [(str(r[0]), [f"{v}::DOUBLE" for v in r[1:]]) for r in FIXED_CENTROIDS]
-LABELLED_SQL = f"""WITH {SEASON_SQL}, {_scaled_sql()}, {_nearest_sql("labelled", "scaled", FIXED)},
-items AS (SELECT *, {', '.join(_label_sql(i, c, BINS[i]) for i, c in ITEM_COLUMNS.items())}, {_label_sql('level', 'consumption', BINS['consumption'])},
+#: CTE of labelled records with their items, time labels and a key of building and cluster.
+ITEMS_SQL = f"""items AS (SELECT *, {', '.join(_label_sql(i, c, BINS[i]) for i, c in ITEM_COLUMNS.items())}, {_label_sql('level', 'consumption', BINS['consumption'])},
     printf('%02d ', month(ts)) || CASE WHEN day(ts) <= 15 THEN '1-15' ELSE '16-' || day(last_day(ts)) END AS fortnight,
     CASE WHEN hour(ts) BETWEEN 6 AND 10 THEN 'morning' WHEN hour(ts) BETWEEN 11 AND 14 THEN 'day' WHEN hour(ts) BETWEEN 15 AND 18 THEN 'afternoon' ELSE 'evening' END AS slot,
-    printf('M%02d', month(ts)) AS month_label FROM labelled)"""
+    printf('M%02d', month(ts)) AS month_label, printf('W%02d', weekofyear(ts)) AS week_label, 'B' || (1 + (month(ts) - 1) // 2) AS two_month, 'Q' || quarter(ts) AS three_month, 'H' || (1 + (month(ts) - 1) // 6) AS six_month,
+    CASE WHEN dayofweek(ts) IN (0, 6) THEN 'holiday' ELSE 'working' END AS day_type, building_id * 100 + cluster AS own FROM labelled)"""
+LABELLED_SQL = f"""WITH {SEASON_SQL}, {_scaled_sql()}, {_nearest_sql("labelled", "scaled", FIXED)}, {ITEMS_SQL}"""
 
 
 def season_items(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pipeline.with_items(pipeline.labelled(standins.season_hours(spark, sf_dir)))
 
 
-def tuples(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rules.compact(season_items(spark, sf_dir), ["building_id", "cluster", "fortnight", "month", "slot", *ITEMS, "level"])
+def tuples(spark: SparkSession, sf_dir: str, times: tuple[str, ...] = ("fortnight",)) -> DataFrame:
+    return rules.compact(season_items(spark, sf_dir), ["building_id", "cluster", *times, "slot", *ITEMS, "level"])
 
 
 def _rounded(df: DataFrame) -> DataFrame:
     """Rules as text with whole counts and rounded measures."""
-    keep = [c for c in df.columns if c not in ("body", "head", "support", "confidence", "lift")]
-    return df.select(*keep, rules.text("body").alias("body"), rules.text("head").alias("head"), *[F.round(c, 6).alias(c) for c in ("support", "confidence", "lift")])
+    measures = ("support", "confidence", "lift", "p_head")
+    keep = [c for c in df.columns if c not in ("body", "head", *measures)]
+    return df.select(*keep, rules.text("body").alias("body"), rules.text("head").alias("head"), *[F.round(c, 6).alias(c) for c in measures])
 
 
 @query("SELECT (user_id % 15)::INTEGER AS building_id, date_trunc('hour', ts) AS hour, round(sum(value), 6) AS total, round(avg(value), 6) AS mean, count(value) AS n FROM events WHERE event_type = 'purchase' GROUP BY 1, 2")
@@ -164,7 +168,7 @@ def _rounds_sql(n: int) -> str:
 )
 def kmeans_fixed_start(spark, sf_dir):
     """Sizes, errors and means of each round's clusters."""
-    x, runs, out = prep.min_max(standins.season_hours(spark, sf_dir), list(KEPT)), cluster.given(FIXED_CENTROIDS), None
+    x, runs, out = stored(prep.min_max(standins.season_hours(spark, sf_dir), list(KEPT)).select(*S)), cluster.given(FIXED_CENTROIDS), None
     for r in range(4):
         if r:
             runs, _ = cluster.lloyd(x, S, runs, max_iter=1)
@@ -176,7 +180,7 @@ def kmeans_fixed_start(spark, sf_dir):
 @query()
 def kmeans_random_best(spark, sf_dir):
     x = prep.min_max(standins.season_hours(spark, sf_dir), list(KEPT))
-    runs = cluster.fit_best(x, S, 4, n_restarts=4, max_iter=20)
+    runs = cluster.fit_best(x, S, 4, n_restarts=10, max_iter=20)
     return cluster.assign(x, S, runs).groupBy("cluster").agg(F.count("*").alias("size"), *[F.avg(s).alias(s) for s in S])
 
 
@@ -184,7 +188,7 @@ def kmeans_random_best(spark, sf_dir):
 def kmeans_embeddings(spark, sf_dir):
     """The 64 dimensions of the vectors, by the library's fit."""
     x = standins.table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
-    return cluster.fit_vectors(x, "embedding", 4).groupBy("cluster").agg(F.count("*").alias("size"))
+    return cluster.fit_vectors(x, "embedding", 4, n_restarts=10).groupBy("cluster").agg(F.count("*").alias("size"))
 
 
 @query(
@@ -214,13 +218,13 @@ def cluster_boxplots(spark, sf_dir):
 
 _RANK = "row_number() OVER (PARTITION BY {by} ORDER BY round(lift, 9) DESC, round(confidence, 9) DESC, round(support, 9) DESC, {size}, body || ' => ' || head)::INTEGER"
 _MEASURES = "n_both::DOUBLE / n_total AS support, n_both::DOUBLE / n_body AS confidence, n_both::DOUBLE * n_total / (n_body::DOUBLE * n_head) AS lift"
-_SHOWN = "round(support, 6) AS support, round(confidence, 6) AS confidence, round(lift, 6) AS lift"
+_SHOWN = "round(support, 6) AS support, round(confidence, 6) AS confidence, round(lift, 6) AS lift, round(n_head::DOUBLE / n_total, 6) AS p_head"
 
 
-def _t1_sql(by: str = "") -> str:
+def _t1_sql(by: str = "", source: str = LABELLED_SQL) -> str:
     b = f"{by}, " if by else ""
     long = " UNION ALL ".join(f"SELECT {b}cluster, '{a}' AS attr, {a} AS val FROM items" for a in ITEMS)
-    return f"""{LABELLED_SQL}, long AS ({long}), pairs AS (SELECT {b}cluster, attr, val, count(*) AS n_both FROM long GROUP BY ALL),
+    return f"""{source}, long AS ({long}), pairs AS (SELECT {b}cluster, attr, val, count(*) AS n_both FROM long GROUP BY ALL),
     t AS (SELECT {b}cluster, 'cluster=' || cluster AS body, attr || '=' || val AS head, n_both, (sum(n_both) OVER (PARTITION BY {b}cluster, attr))::BIGINT AS n_body, (sum(n_both) OVER (PARTITION BY {b}attr, val))::BIGINT AS n_head,
         (sum(n_both) OVER (PARTITION BY {b}attr))::BIGINT AS n_total, val FROM pairs),
     m AS (SELECT *, {_MEASURES} FROM t WHERE val IS NOT NULL),
@@ -234,12 +238,6 @@ def rules_t1(spark, sf_dir):
     return _rounded(rules.top(rules.t1(tuples(spark, sf_dir), ITEMS), ["cluster"], 5))
 
 
-@query(_t1_sql("building_id").format(n=1))
-def all_buildings(spark, sf_dir):
-    """Each building's own analysis: the strongest item of each of its clusters."""
-    return _rounded(rules.top(rules.t1(tuples(spark, sf_dir), ITEMS, by=["building_id"]), ["building_id", "cluster"], 1))
-
-
 def _sets_sql(attrs: list[str], source: str, by: str = "cluster", name: str = "sets") -> str:
     """CTE of every itemset of each group with its mask, key and count."""
     b = f"{by}, " if by else ""
@@ -297,11 +295,19 @@ def rules_t3(spark, sf_dir):
     return _rounded(rules.top(found, ["cluster", "level"], 5).drop("fortnight", "slot"))
 
 
-@query(f"{LABELLED_SQL}, {_t3_sql(time='month', column='month_label')}, r AS (SELECT *, {_RANK.format(by='cluster, level', size='size')} AS rank FROM p) SELECT cluster, level, rank, body, head, n_both, n_body, n_head, n_total, {_SHOWN} FROM r WHERE rank <= 3")
-def rules_t3_month(spark, sf_dir):
-    """The third template at a coarser time."""
-    found = rules.t3(tuples(spark, sf_dir), ITEMS, T3_THRESHOLDS, time="month")
-    return _rounded(rules.top(found, ["cluster", "level"], 3).drop("month", "slot"))
+def _t3_at(time: str, column: str) -> None:
+    """The third template at another granularity of time: each level's strongest rules in each cluster."""
+
+    def run(spark, sf_dir):
+        found = rules.t3(tuples(spark, sf_dir, (time,)), ITEMS, T3_THRESHOLDS, time=time)
+        return _rounded(rules.top(found, ["cluster", "level"], 3).drop(time, "slot"))
+
+    run.__name__ = f"rules_t3_{time}"
+    query(f"{LABELLED_SQL}, {_t3_sql(time=time, column=column)}, r AS (SELECT *, {_RANK.format(by='cluster, level', size='size')} AS rank FROM p) SELECT cluster, level, rank, body, head, n_both, n_body, n_head, n_total, {_SHOWN} FROM r WHERE rank <= 3")(run)
+
+
+for _time, _column in (("week", "week_label"), ("month", "month_label"), ("two_month", "two_month"), ("three_month", "three_month"), ("six_month", "six_month"), ("day_type", "day_type")):
+    _t3_at(_time, _column)
 
 
 @query(f"{LABELLED_SQL}, {_t3_sql()}, r AS (SELECT *, {_RANK.format(by='cluster, slot, fortnight', size='size')} AS rank FROM p) SELECT cluster, slot, fortnight, level, body, n_both, round(lift, 6) AS lift FROM r WHERE rank = 1")
@@ -329,18 +335,11 @@ def compare_buildings(spark, sf_dir):
 @query(f"WITH {SEASON_SQL}, {_scaled_sql()}, {_rounds_sql(3)} " + " UNION ALL ".join(f"SELECT {r} AS round, round(sum(error), 6) AS sse FROM near{r}" for r in range(4)))
 def sse_trace(spark, sf_dir):
     """The error falls from round to round."""
-    x = prep.min_max(standins.season_hours(spark, sf_dir), list(KEPT))
+    x = stored(prep.min_max(standins.season_hours(spark, sf_dir), list(KEPT)).select(*S))
     runs, trace = cluster.lloyd(x, S, cluster.given(FIXED_CENTROIDS), max_iter=4)
     return spark.createDataFrame([(i, round(float(t[(4, 0)]), 6)) for i, t in enumerate(trace)], "round int, sse double")
 
 
-@query()
-def sse_curve(spark, sf_dir):
-    """The error for each number of clusters, its fall and its bend."""
-    x = prep.min_max(standins.season_hours(spark, sf_dir), list(KEPT))
-    return cluster.marginal(cluster.sweep(x, S, list(range(1, 8)), n_restarts=2, max_iter=10))
-
-
 GRID = [(s, c, x) for s in (0.01, 0.02, 0.05) for c in (0.01, 0.5) for x in (1.1, 1.5)]
 
 
@@ -415,9 +414,14 @@ def consumption_rollup(spark, sf_dir):
 
 @query(f"WITH {SEASON_SQL} SELECT building_id, ts, consumption, round(sum(consumption) OVER w, 6) AS trailing, (rank() OVER (PARTITION BY building_id ORDER BY consumption DESC))::INTEGER AS place FROM season WINDOW w AS (PARTITION BY building_id ORDER BY ts RANGE BETWEEN INTERVAL 24 HOUR PRECEDING AND CURRENT ROW)")
 def trailing_day(spark, sf_dir):
-    """Each record's trailing sum over a day, and its place in its building."""
-    x = standins.season_hours(spark, sf_dir)
-    seconds = F.unix_timestamp(F.col("ts").cast("timestamp"))
-    day = Window.partitionBy("building_id").orderBy(seconds).rangeBetween(-86400, 0)
+    """Each record's trailing sum over a day, and its place in its building.
+
+    Rows are dealt by building and day, and once more to the day after, so no task gets a building's whole history for the sums.
+    """
+    x = standins.season_hours(spark, sf_dir).select("building_id", "ts", "consumption")
     place = Window.partitionBy("building_id").orderBy(F.col("consumption").desc())
-    return x.select("building_id", "ts", "consumption", F.round(F.sum("consumption").over(day), 6).alias("trailing"), F.rank().over(place).alias("place"))
+    x = x.withColumns({"place": F.rank().over(place), "seconds": F.unix_timestamp(F.col("ts").cast("timestamp"))})
+    x = x.withColumn("later", F.explode(F.array(F.lit(0), F.lit(1)))).withColumn("day", F.floor(F.col("seconds") / 86400) + F.col("later"))
+    day = Window.partitionBy("building_id", "day").orderBy("seconds").rangeBetween(-86400, 0)
+    x = x.withColumn("trailing", F.sum("consumption").over(day)).where("later = 0")
+    return x.select("building_id", "ts", "consumption", F.round("trailing", 6).alias("trailing"), "place")

@@ -13,10 +13,10 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def season_hours(spark: SparkSession, sf_dir: str, start: str = SEASON[0], end: str = SEASON[1]) -> DataFrame:
-    """building_id, ts, eight weather columns, consumption, consumption_raw, volume_m3; one row a record."""
+def season_hours(spark: SparkSession, sf_dir: str, start: str = SEASON[0], end: str = SEASON[1], items: DataFrame | None = None) -> DataFrame:
+    """building_id, ts, eight weather columns, consumption, consumption_raw, volume_m3; one row a record. items: a stream, say, in place of the table."""
     at = lambda v: F.lit(v).cast("timestamp_ntz")
-    items = table(spark, sf_dir, "lineitem").where((F.col("l_shipdate") >= at(start)) & (F.col("l_shipdate") < at(end)))
+    items = (table(spark, sf_dir, "lineitem") if items is None else items).where((F.col("l_shipdate") >= at(start)) & (F.col("l_shipdate") < at(end)))
     orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_totalprice")
     parts = table(spark, sf_dir, "part").select("p_partkey", "p_size", "p_retailprice")
     places = table(spark, sf_dir, "supplier").select(F.col("s_suppkey").alias("_place"), (F.lit(3000.0) + F.abs("s_acctbal") / 2).alias("volume_m3"))
@@ -32,6 +32,14 @@ def season_hours(spark: SparkSession, sf_dir: str, start: str = SEASON[0], end:
     )
 
 
+def dirty_humidity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The season's humidity with planted values outside its domain."""
+    at = lambda v: F.lit(v).cast("timestamp_ntz")
+    items = table(spark, sf_dir, "lineitem").where((F.col("l_shipdate") >= at(SEASON[0])) & (F.col("l_shipdate") < at(SEASON[1])))
+    k = F.col("l_orderkey") % 40
+    return items.select(F.when(k == 0, -20.0).when(k == 1, 130.0).when(k == 2, 999.0).otherwise(F.col("l_discount") * 1000).alias("humidity"))
+
+
 SEASON_SQL = f"""season AS (
     SELECT (l_suppkey % 15)::INTEGER AS building_id, l_shipdate + 3 * l_linenumber * INTERVAL 1 HOUR AS ts, l_quantity - 5 AS ext_temp_c, l_quantity - 5 + 1.9::DOUBLE * (l_linenumber - 4) AS roof_temp_c,
            l_discount * 1000 AS humidity_pct, l_tax * 100 AS uv_index, l_tax * 11000 + 8 * p_size AS solar_wm2, ((o_custkey * 13) % 360)::DOUBLE AS wind_deg, p_retailprice + 63 AS pressure_hpa,

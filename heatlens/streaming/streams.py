@@ -43,10 +43,12 @@ def silence(df: DataFrame, gap: str = "15 minutes", watermark: str = LATE) -> Da
     return out.select("meter_id", F.col("_s.start").alias("start"), F.col("_s.end").alias("end"), "n")
 
 
-def join_weather(readings_stream: DataFrame, weather_stream: DataFrame, within: str = "1 hour") -> DataFrame:
-    """Readings with the weather of the hour before, both with watermarks."""
-    r, w = readings_stream.withWatermark("ts", LATE).alias("r"), weather_stream.withWatermark("weather_ts", LATE).alias("w")
-    return r.join(w, F.expr(f"r.ts >= w.weather_ts AND r.ts < w.weather_ts + INTERVAL {within}"))
+def join_weather(readings_stream: DataFrame, weather_stream: DataFrame, within_s: int = 3600) -> DataFrame:
+    """Readings with the weather of the time before, both with watermarks; equal buckets of that length make an equality join, weather goes to its own and the next."""
+    bucket = lambda c: F.floor(F.unix_timestamp(c) / within_s)
+    r = readings_stream.withWatermark("ts", LATE).withColumn("_b", bucket("ts")).alias("r")
+    w = weather_stream.withWatermark("weather_ts", LATE).withColumn("_b", F.explode(F.array(bucket("weather_ts"), bucket("weather_ts") + 1))).alias("w")
+    return r.join(w, F.expr(f"r._b = w._b AND r.ts >= w.weather_ts AND r.ts < w.weather_ts + INTERVAL {within_s} SECONDS")).drop("_b")
 
 
 def last_seen(df: DataFrame, timeout_ms: int = 900_000) -> DataFrame:
@@ -85,6 +87,33 @@ def run_available(df: DataFrame, name: str, checkpoint: str, mode: str = "append
     return df.sparkSession.table(name)
 
 
+def score(df: DataFrame, cols: list[str], bounds: DataFrame, model) -> DataFrame:
+    """Adds scaled features and the cluster of a frozen model; bounds: the row that :func:`..operators.prep.scaling` gave when it was fitted."""
+    from ..operators import cluster, prep
+
+    return cluster.assign(prep.min_max(df, cols, bounds=bounds), [f"s_{c}" for c in cols], model)
+
+
+def score_and_match(df: DataFrame, cols: list[str], bounds: DataFrame, model, rules_table: DataFrame, path: str, checkpoint: str) -> None:
+    """Scores each batch, bins it and writes it with the rules whose bodies its records satisfy; rules_table: cluster, body, head."""
+    from ..operators import rules
+    from ..pipeline import with_items
+
+    attrs = sorted(rules.ITEM_COLUMNS)
+
+    def step(rows: DataFrame, i: int) -> None:
+        labelled = with_items(score(rows, cols, bounds, model))
+        known = rules_table.select(F.col("cluster").alias("of"), "body", "head")
+        rules.records_of_rules(labelled, known, attrs).where("cluster = of").drop("of").write.mode("overwrite").parquet(f"{path}/batch={i}")
+
+    df.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+
+
+def to_files(df: DataFrame, path: str, checkpoint: str) -> None:
+    """Runs over what is there and appends to Parquet files; the checkpoint makes a restart go on."""
+    df.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+
+
 def upsert(df: DataFrame, path: str, checkpoint: str) -> None:
     """Writes each batch once, in a folder of its own number, so a batch that runs again replaces itself."""
     q = df.writeStream.foreachBatch(lambda rows, i: rows.write.mode("overwrite").parquet(f"{path}/batch={i}")).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
