@@ -42,7 +42,7 @@ from .common import by_batch, id_text, shared, stored
 LEAST, GRAM = 200, 32
 REACH = LEAST - GRAM
 #: Kinds of surroundings that one suffix array holds.
-CROWD = 4096
+CROWD = 32_768
 #: Bytes of a text that are hashed at once.
 CHUNK = 1 << 20
 

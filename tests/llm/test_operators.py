@@ -342,7 +342,7 @@ def passages():
     return [*texts, "ab" * 400, "q" * 199, "q" * 200, "q" * 900, line(300) * 2, ""]
 
 
-@pytest.mark.parametrize("crowd", [4096, 20, 1])
+@pytest.mark.parametrize("crowd", [32_768, 20, 1])
 def test_repeats_brute_force(spark, monkeypatch, crowd):
     # Long runs of one byte, near copies, and a passage in a third of the documents; with small parts, seeds are split.
     monkeypatch.setattr(suffix_dedup, "CROWD", crowd)
