@@ -21,9 +21,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def work_dir(spark: SparkSession) -> str:
-    """A new folder under the cluster's shared checkpoint folder; tests that set none get a temporary one."""
+    """A new folder under the cluster's shared checkpoint folder; a local run, as in tests, gets a temporary one where none is set."""
     top = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not top:
+        if not spark.sparkContext.master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         import tempfile
 
         top = tempfile.mkdtemp(prefix="heatlens-")
@@ -38,12 +40,17 @@ def stored(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Objects that a Python worker keeps.
+KEPT = 2
+
+
 def shared(key: object, make: Callable[[], object]) -> object:
-    """One object a Python worker and key, kept over tasks."""
+    """One object a Python worker and key, kept over tasks until others are used: a worker that goes on to other stages lets it go."""
     box = sys.modules.setdefault("_heatlens_worker", types.ModuleType("_heatlens_worker"))
     held = box.__dict__.setdefault("held", {})
-    if key not in held:
-        held[key] = make()
+    held[key] = held.pop(key) if key in held else make()
+    while len(held) > KEPT:
+        del held[next(iter(held))]
     return held[key]
 
 

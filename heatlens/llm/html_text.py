@@ -3,8 +3,11 @@
 A scanner cuts the page into tags, text and comments; a tree builder supplies the end tags
 that HTML lets authors leave out (paragraphs, list items, table parts, options) and closes
 what a stray end tag leaves open; the renderer walks the tree. Nothing visible is dropped:
-navigation and advertisements are text like any other. Not visible are the head, scripts,
-styles, templates, ``hidden`` elements and inline styles that hide.
+navigation and advertisements are text like any other, as is the text of formulas and drawings. Not visible are the head, scripts,
+styles, templates, ``hidden`` elements, closed dialogs, what a closed ``details`` holds beside its summary, and what styles hide: inline ones
+and those of ``style`` elements whose selectors name an element, classes or an id (selectors with combinators, and
+rules inside at-rules, are not read). ``display: none`` hides all within; ``visibility`` is inherited, and a
+visible child of a hidden element is seen.
 
 Blocks begin on lines of their own, paragraphs, headings, lists, tables and quotes after an
 empty line. List items carry "- " or their number, nested lists are indented, table columns
@@ -28,7 +31,7 @@ from .common import by_batch
 #: Fixed values of the HTML language.
 VOID = set("area base br col embed hr img input link meta param source track wbr".split())
 RAW = set("script style textarea title xmp iframe noembed noframes".split())
-UNSEEN = set("head script style template noscript title meta link base iframe noembed noframes datalist object audio video canvas svg math".split())
+UNSEEN = set("head script style template noscript title meta link base iframe noembed noframes datalist object audio video canvas defs symbol metadata desc annotation annotation-xml".split())
 SPACED = set("p h1 h2 h3 h4 h5 h6 ul ol dl table blockquote pre figure fieldset hr menu".split())
 BLOCK = SPACED | set("address article aside body dd details dialog div dt figcaption footer form header hgroup html legend li main nav optgroup option section summary center caption tr thead tbody tfoot".split())
 #: Elements that end an open paragraph.
@@ -49,7 +52,9 @@ DEEPEST = 200
 
 _TAG = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"'=]|=\s*(?:\"[^\"]*(?:\"|\Z)|'[^']*(?:'|\Z))?|[\"'])*)(?:>|\Z)", re.S)
 _ATTRIBUTE = re.compile(r"([^\s=/>\"']+)(?:\s*=\s*(?:\"([^\"]*)\"?|'([^']*)'?|([^\s>]+)))?")
-_HIDES = re.compile(r"(?:display\s*:\s*none|visibility\s*:\s*(?:hidden|collapse))", re.I)
+_STYLED = re.compile(r"(?:^|[;{\s])(display|visibility)\s*:\s*([a-z-]+)\s*(!\s*important)?", re.I)
+_RULE = re.compile(r"([^{}]*)\{([^{}]*)\}")
+_SELECTOR = re.compile(r"(\*|[a-z][a-z0-9-]*)?((?:[.#][\w-]+)*)\Z", re.I)
 _SPACES = re.compile(r"[ \t\r\n\f]+")
 
 
@@ -64,6 +69,7 @@ def parse(page: str) -> Node:
     """The tree of a page."""
     root = Node("html", {})
     opened = [root]
+    styles: list[str] = []
 
     def close(names: set, borders: set) -> None:
         for at in range(len(opened) - 1, 0, -1):
@@ -115,10 +121,13 @@ def parse(page: str) -> Node:
             end = size if end < 0 else end
             if name in ("textarea", "title"):
                 node.children.append(html.unescape(page[at:end]))
+            elif name == "style":
+                styles.append(page[at:end])
             gone = page.find(">", end)
             at = size if gone < 0 else gone + 1
         elif name not in VOID and len(opened) < DEEPEST:
             opened.append(node)
+    visible(root, Styles(styles))
     return root
 
 
@@ -137,11 +146,78 @@ def close_one(opened: list[Node], name: str) -> None:
             return
 
 
-def seen(node: Node) -> bool:
+class Styles:
+    """What ``style`` elements say of elements' display and visibility."""
+
+    def __init__(self, sheets: list[str]):
+        # (element, id, class) to rules: (weight, classes, ids, property, value).
+        self.rules: dict[tuple, list] = {}
+        order = 0
+        for sheet in sheets:
+            for selectors, body in _RULE.findall(_outside_at_rules(re.sub(r"/\*.*?(?:\*/|\Z)", " ", sheet, flags=re.S))):
+                said = _STYLED.findall(body)
+                if not said:
+                    continue
+                for selector in selectors.split(","):
+                    m = _SELECTOR.match(selector.strip())
+                    if not m or not m[0]:
+                        continue
+                    names = re.findall(r"([.#])([\w-]+)", m[2])
+                    ids, classes = ({v for k, v in names if k == kind} for kind in "#.")
+                    tag = (m[1] or "*").lower()
+                    key = ("#", min(ids)) if ids else (".", min(classes)) if classes else ("", tag)
+                    for prop, value, important in said:
+                        order += 1
+                        weight = (bool(important), len(ids), len(classes), tag != "*", order)
+                        self.rules.setdefault(key, []).append((weight, tag, classes, ids, prop.lower(), value.lower()))
+
+    def of(self, node: Node) -> dict[str, str]:
+        a = node.attributes
+        won: dict[str, tuple] = {}
+        if self.rules:
+            own, named = set(a.get("class", "").split()), a.get("id")
+            for key in [("", "*"), ("", node.name), ("#", named), *((".", c) for c in own)]:
+                for weight, tag, classes, ids, prop, value in self.rules.get(key, ()):
+                    if tag in ("*", node.name) and classes <= own and ids <= {named}:
+                        won[prop] = max(won.get(prop, ((False, -1),)), (weight, value))
+        if "style" in a:
+            for prop, value, important in _STYLED.findall(a["style"]):
+                won[prop.lower()] = max(won.get(prop.lower(), ((False, -1),)), ((bool(important), 99), value.lower()))
+        return {k: v[1] for k, v in won.items()}
+
+
+def _outside_at_rules(sheet: str) -> str:
+    """A sheet without @-rules and their blocks."""
+    out, at = [], 0
+    for m in re.finditer(r"@[^;{]*(;|\{|\Z)", sheet):
+        if m.start() < at:
+            continue
+        out.append(sheet[at : m.start()])
+        at = m.end()
+        if m[1] == "{":
+            depth = 1
+            while depth and at < len(sheet):
+                depth += {"{": 1, "}": -1}.get(sheet[at], 0)
+                at += 1
+    return "".join([*out, sheet[at:]])
+
+
+def visible(node: Node, styles: Styles, shown: bool = True) -> bool:
+    """Takes out of a tree what is not seen; whether anything of the node stays."""
     a = node.attributes
-    if node.name in UNSEEN or "hidden" in a or (node.name == "input" and a.get("type", "").lower() == "hidden"):
+    if node.name in UNSEEN or (node.name == "input" and a.get("type", "").lower() == "hidden") or (node.name == "dialog" and "open" not in a):
+        return False
+    say = styles.of(node)
+    if say.get("display", "none" if "hidden" in a else "") == "none":
         return False
-    return not ("style" in a and _HIDES.search(a["style"]))
+    shown = {"hidden": False, "collapse": False, "visible": True}.get(say.get("visibility", ""), shown)
+    if node.name == "details" and "open" not in a:
+        node.children = [c for c in node.children if not isinstance(c, str) and c.name == "summary"][:1]
+    node.children = [c for c in node.children if (shown if isinstance(c, str) else visible(c, styles, shown))]
+    if not shown:
+        # A void element's own text goes, and so does a box that holds nothing seen.
+        return bool(node.children)
+    return True
 
 
 class Lines:
@@ -192,7 +268,7 @@ def flow(node: Node, out: Lines, pre: bool = False) -> None:
                     out.line = x
             else:
                 out.words(c)
-        elif seen(c):
+        else:
             element(c, out, pre)
 
 
@@ -262,8 +338,6 @@ def listed(node: Node) -> list[str]:
             if c.strip():
                 out.append(_SPACES.sub(" ", c.strip()))
             continue
-        if not seen(c):
-            continue
         if c.name != "li":
             box = Node("div", {})
             box.children.append(c)
@@ -291,10 +365,8 @@ def grid(node: Node) -> list[str]:
             if isinstance(c, str):
                 if c.strip():
                     caption.append(_SPACES.sub(" ", c.strip()))
-            elif not seen(c):
-                continue
             elif c.name == "tr":
-                rows.append([x for x in c.children if not isinstance(x, str) and seen(x)])
+                rows.append([x for x in c.children if not isinstance(x, str)])
                 caption.extend(_SPACES.sub(" ", x.strip()) for x in c.children if isinstance(x, str) and x.strip())
             elif c.name in ("thead", "tbody", "tfoot"):
                 find(c)

@@ -59,7 +59,7 @@ class Shingler:
     def __init__(self, size: int):
         import xxhash
 
-        self.size, self.word = size, Bounded(xxhash.xxh3_64_intdigest, 500_000)
+        self.size, self.word = size, Bounded(xxhash.xxh3_64_intdigest, 200_000)
 
     def __call__(self, text: bytes) -> np.ndarray:
         h = words(text)

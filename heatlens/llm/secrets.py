@@ -33,16 +33,17 @@ RULES = (
     Rule("assign", r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", 2, 8),
     Rule("access", r"AKIA[A-Z0-9]+", 0, 16),
     Rule("hex", r"[0-9a-f]+", 0, 32),
-    Rule("pem", r"-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----"),
+    # Up to its end; where none comes, with the lines of its body that follow.
+    Rule("pem", r"-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----(?:[^-]*-----END [A-Z ]{0,40}PRIVATE KEY-----|(?:\r?\n[A-Za-z0-9+/=]{16}[A-Za-z0-9+/=]*){0,60})"),
     Rule("jwt", r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}"),
     Rule("forge", r"gh[pousr]_[A-Za-z0-9]{36,}"),
     Rule("chat", r"xox[abprs]-[A-Za-z0-9-]{16,}"),
 )
 BASE = 3
-VERSION = "1"
+VERSION = "2"
 SPANS = "array<struct<start:int,rule:int,end:int>>"
 #: What a text must have for a rule's pattern to match with its length; cheaper than the pattern where those are common.
-_FIRST = {"access": r"AKIA[A-Z0-9]{12}", "hex": r"[0-9a-f]{32}"}
+_FIRST = {"access": r"AKIA[A-Z0-9]{12}", "hex": r"[0-9a-f]{32}", "pem": r"-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----"}
 
 
 def _spans(text: Column, number: int, rule: Rule) -> Column:
@@ -97,7 +98,8 @@ def scan(docs: DataFrame, ledger: str | None = None, rules: tuple[Rule, ...] = R
     to_scan = here.join(unseen.hint("shuffle_hash"), (F.col("seen") == F.col("blob")) & F.col("doc_id").eqNullSafe(F.col("least")), "left_semi").withColumnRenamed("seen", "blob")
     scan_texts(to_scan, rules).select("blob", F.lit(version).alias("version"), "spans").write.mode("append").parquet(ledger)
     # A path that the table holds twice is scanned twice, with the same findings.
-    findings = spark.read.parquet(ledger).where((F.col("version") == version) & (F.size("spans") > 0)).groupBy("blob").agg(F.first("spans").alias("places"))
+    # Stored, so that both sides of the join are plain and a blob that many paths hold can be split.
+    findings = stored(spark.read.parquet(ledger).where((F.col("version") == version) & (F.size("spans") > 0)).groupBy("blob").agg(F.first("spans").alias("places")))
     out = paths.join(findings, "blob", "left").withColumn("places", F.coalesce("places", F.array().cast(SPANS)))
     base = F.filter("places", lambda s: s["rule"] < BASE)
     count = lambda k: F.size(F.filter("places", lambda s: s["rule"] == k)).cast("long")

@@ -178,6 +178,10 @@ def test_topk_of_wide_scores(spark):
         ("<table><tr><th>Name<th>N<tr><td>alpha<td>1</table>", "Name   N\nalpha  1"), ("<table><tr><td rowspan=2>r<td>2<tr><td>3</table>", "r  2\n   3"), ("<pre>\n  a\n   b</pre>", "  a\n   b"),
         ("a<div hidden>no</div><span style='display: NONE'>no</span><!-- c --><script>x<b></script>b &amp; c", "ab & c"), ("<title>t</title>x<br>y", "x\ny"), ("<p>a</div>b", "ab"), ("a < b <i>c", "a < b c"), ("<a title='x>y'>z</a>", "z"), ("", ""), (None, ""),
         ("<head><title>t</title><p>seen", "seen"), ("<blockquote>q<p>r</blockquote>", "> q\n>\n> r"), ("<dl><dt>t<dd>d</dl>", "t\n  d"), ("<a href=it's>k</a> l", "k l"),
+        ("<p>area <math><mi>x</mi><mo>+</mo><annotation>tex</annotation></math> <svg><title>no</title><text>label</text></svg> end", "area x+ label end"),
+        ("<div style='visibility:hidden'>a <b style='visibility: visible'>b</b> c<div>d</div></div>", "b"), ("<details>x<summary>s</summary>y</details><details open><summary>t</summary>z</details>", "s\nt\nz"), ("<dialog>no</dialog><dialog open>yes</dialog>", "yes"),
+        ("<style>.x, #y{display:none} p.z{visibility:hidden} @media print{.w{display:none}} b .w{display:none}</style><i class='q x'>1</i><i id=y>2</i><p class=z>3<i class=w>4</i></p><b><i class=w>5</i></b><i class=x style='display:inline'>6</i>", "56"),
+        ("<style>i{display:none} i.s{display:inline} i.t{display:none !important}</style><i>1</i><i class=s>2</i><i class='s t' style='display:inline'>3</i>", "2"), ("<p hidden style='display:block'>x</p>", "x"),
     ],
 )
 def test_html(spark, page, text):
@@ -185,6 +189,50 @@ def test_html(spark, page, text):
     assert got == [{"page_id": 1, "text": text, "n_chars": len(text), "n_lines": text.count("\n") + bool(text)}]
 
 
+def test_html_shows_all_visible_words():
+    # Random trees whose visible words are known from how they were made.
+    r = random.Random(2)
+    count = itertools.count()
+
+    def make(depth, shown):
+        out, words = [], []
+        for _ in range(r.randrange(1, 4)):
+            if r.random() < 0.5 or depth > 5:
+                word = f"w{next(count)}"
+                out.append(f" {word} ")
+                words += [word] * shown
+                continue
+            how = r.choice(["", "", " hidden", " style='display:none'", " class=gone", " style='visibility:hidden'", " style='visibility:visible'", " class='a veil'"])
+            state = {" style='visibility:hidden'": False, " class='a veil'": False, " style='visibility:visible'": True}.get(how, shown)
+            inner, own = make(depth + 1, state)
+            if how in (" hidden", " style='display:none'", " class=gone"):
+                own = []
+            name = r.choice(["div", "p", "span", "b", "section", "ul", "table", "blockquote", "details"])
+            if name == "ul":
+                inner = f"<li>{inner}"
+            elif name == "table":
+                inner = f"<tr><td>{inner}"
+            elif name == "details":
+                inner = f"<summary>{inner}</summary>no"
+            elif name == "p":
+                name = "div"
+            out.append(f"<{name}{how}>{inner}</{name}>")
+            words += own
+        return "".join(out), words
+
+    for _ in range(300):
+        body, words = make(0, True)
+        page = f"<style>.gone{{display:none}} .veil{{visibility:hidden}}</style>{body}"
+        got = [w for w in html_text.render(page).split() if w.startswith("w")]
+        assert sorted(got) == sorted(words), page
+
+
+def test_html_edges(spark):
+    pages = spark.createDataFrame([(1, "<p>x", "a"), (1, "<p>x", "a"), (None, "", "b")], "page_id long, html string, text string")
+    assert sorted((d["page_id"] or 0, d["text"], d["n_chars"], d["n_lines"]) for d in rows(html_text.extract(pages))) == [(0, "", 0, 0), (1, "x", 1, 1), (1, "x", 1, 1)]
+    assert html_text.extract(pages.limit(0)).count() == 0
+
+
 def test_html_deep_and_whole():
     assert html_text.render("<div>" * 5000 + "x" + "</div>" * 5000) == "x"
     long = "".join(f"<p>w{i}</p>" for i in range(5000))
@@ -305,6 +353,13 @@ def test_ledger_scans_unseen_blobs_once(spark, docs, tmp_path):
     assert clean[11] == "[SECRET]' [SECRET] [SECRET]" and clean[4] == "Alpha beta gamma delta." and clean[1] is None
 
 
+def test_key_blocks_are_masked_whole(spark):
+    body = "\n".join("MIIEpAIBAAKCAQEA" + "x" * 48 for _ in range(20))
+    texts = [f"a\n-----BEGIN RSA PRIVATE KEY-----\n{body}\n-----END RSA PRIVATE KEY-----\nb", f"a\n-----BEGIN PRIVATE KEY-----\n{body}\nb c", "-----BEGIN PRIVATE KEY----- and text - more"]
+    got = rows(secrets.redact(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).orderBy("doc_id"))
+    assert [d["text"] for d in got] == ["a\n[SECRET]\nb", "a\n[SECRET]\nb c", "[SECRET] and text - more"]
+
+
 def test_null_ids_are_scanned_and_masked(spark):
     docs = spark.createDataFrame([(None, "token=abcdefgh1"), (None, "clean"), (3, "clean"), (None, "secret=abcdefgh2"), (4, "secret=abcdefgh2")], "doc_id long, text string")
     assert sorted((d["doc_id"] or 0, d["n_assign"], d["spans"]) for d in rows(secrets.scan(docs))) == [(0, 0, ""), (0, 1, "assign:0:15"), (0, 1, "assign:0:16"), (3, 0, ""), (4, 1, "assign:0:16")]
