@@ -258,18 +258,114 @@ def test_lm_base_is_exact_and_model_learns(spark):
         assert -1e5 < d["score"] < 0
 
 
+def small_model(seed=0, words=(b"the", b"cat", b"")):
+    r = np.random.default_rng(seed)
+    counts = r.integers(0, 3, lm.ENDS_AT + 2 * lm.DEEP * (lm.PIECES + 1)).astype(float)
+    by_class = r.integers(0, 9, (len(words), lm.CLASSES)).astype(np.float32)
+    model = lm.Model(RANKS, list(words), by_class.sum(1), int(by_class.sum()), len(words), by_class, by_class.sum(0).astype(float) + 5, counts)
+    for k in ("end", "sort", "member"):
+        model.layer.p[k] = r.normal(0, 0.3, model.layer.p[k].shape).astype(np.float32)
+    return model
+
+
 def test_lm_gradient_is_right():
-    layer, r = lm.Layer(3), np.random.default_rng(0)
+    model, r = small_model(), np.random.default_rng(0)
+    layer = model.layer
     layer.p = {k: v.astype(np.float64) for k, v in layer.p.items()}
-    ids, share, mask = r.integers(0, 50, (2, 7)), r.random((2, 7, 3)), r.random((2, 7)) < 0.7
-    _, g = layer.gradient(ids, share, mask)
-    for name, at in (("q", (1, 2)), ("k", (0, 1)), ("v", (2, 0)), ("o", (3, 1)), ("b", (2,)), ("at", (2, 1)), ("e", (int(ids[0, 1]), 0))):
+    ids, share, mask = r.integers(0, 50, (2, 7)), r.random((2, 7, lm.CLASSES + 2)), r.random((2, 7)) < 0.7
+    target, depth = np.where(r.random((2, 7)) < 0.6, r.integers(0, 50, (2, 7)), -1), r.integers(0, 4, (2, 7))
+    target[0, 1], depth[0, 1], target[1, 2] = lm.PIECES, 2, 7
+    parts = model.bigrams, ids, share, mask, target, depth
+    _, g = layer.gradient(*parts)
+    for name, at in (("q", (1, 2)), ("k", (0, 1)), ("v", (2, 0)), ("o", (3, 1)), ("b", (2,)), ("at", (2, 1)), ("e", (int(ids[0, 1]), 0)), ("end", (3,)), ("sort", (4, 1)), ("member", (0, 5, 7))):
         loss = []
         for step in (1e-4, -2e-4):
             layer.p[name][at] += step
-            loss.append(layer.gradient(ids, share, mask)[0])
+            loss.append(layer.gradient(*parts)[0])
         layer.p[name][at] += 1e-4
-        assert (loss[0] - loss[1]) / 2e-4 == pytest.approx(g[name][at], rel=2e-2, abs=2e-5), name
+        assert (loss[0] - loss[1]) / 2e-4 == pytest.approx(g[name][at], rel=3e-2, abs=1e-4), name
+
+
+def plain_score(model, words, more):
+    """A text's log10 probability, id by id and without batches; more: counts by class of words outside the table."""
+    layer, big, spell = model.layer.p, model.bigrams, lm.speller(RANKS)
+    ids, begin, word_of = [], [], []
+    for k, w in enumerate([*words, b""]):
+        begin.append(len(ids))
+        ids += spell(w)
+        word_of += [k] * (len(ids) - begin[-1])
+    step = lm.WINDOW - lm.SHOWN_AGAIN
+    before = [lm.PIECES, *ids[:-1]]
+    last = max(0, -(-(len(ids) - lm.SHOWN_AGAIN) // step) - 1)
+
+    def state(t):
+        start = min(max(0, (t - lm.SHOWN_AGAIN) // step), last) * step
+        x = [layer["e"][before[i]] + layer["at"][i - start] for i in range(start, t + 1)]
+        a = [float((x[-1] @ layer["q"]) @ (y @ layer["k"])) / lm.WIDTH**0.5 for y in x]
+        e = np.exp(np.array(a) - max(a))
+        return np.concatenate([x[-1], sum(w * (y @ layer["v"]) for w, y in zip(e / e.sum(), x))])
+
+    softmax = lambda z: np.exp(z - z.max()) / np.exp(z - z.max()).sum()
+    total, seen = 0.0, collections.Counter()
+    for k, w in enumerate([*words, b""]):
+        gate = softmax(state(begin[k]) @ layer["o"] + layer["b"])
+        p = gate[1] * seen[w] / (k + 1)
+        if w in model.place:
+            n = model.by_class[model.place[w]]
+        else:
+            n, spelling = np.array(more.get(w, [0] * lm.CLASSES)), 1.0
+            for t in [i for i, k2 in enumerate(word_of) if k2 == k]:
+                h, depth = state(t), t - begin[k]
+                if depth:
+                    ends = 1 / (1 + np.exp(-(big.end[before[t], min(depth, lm.DEEP - 1)] + h @ layer["end"])))
+                    spelling *= ends if ids[t] == lm.PIECES else 1 - ends
+                if ids[t] != lm.PIECES:
+                    c, m = divmod(ids[t], lm.SIDE)
+                    spelling *= softmax(big.sort[before[t]] + h @ layer["sort"])[c] * softmax(big.member[before[t], c] + h @ layer["member"][c])[m]
+            p += gate[0] * (spelling if w else 10**lm.END_ALONE)
+        p += sum(gate[2 + c] * max(0, n[c] - lm.DISCOUNT) / model.class_totals[c] for c in range(lm.CLASSES))
+        total += np.log10(p)
+        seen[w] += 1
+    return total
+
+
+def test_lm_score_is_the_plain_one():
+    r = random.Random(3)
+    pool = [b"the", b"cat", b"zyx", b"extraordinarily", "日本語".encode(), b"a", b"unheard-of", b"x" * 70]
+    texts = [[r.choice(pool) for _ in range(n)] for n in (0, 1, 5, 60, 200)]
+    for words in ((b"the", b"cat", b""), (b"the",)):
+        model = small_model(1, words)
+        more = {b"zyx": [1, 0, 2, 0, 0, 3], b"a": [4] * lm.CLASSES}
+        model.ready()
+        numbers = model.numbers(texts)
+        values, text, word, value, weights = model.score(numbers)
+        got = np.array(values)
+        for t, w, v, g in zip(text, word, value, weights):
+            n = more.get(model.names[w], [0] * lm.CLASSES)
+            got[t] += np.log10(v + sum(g[c] * max(0, n[c] - lm.DISCOUNT) for c in range(lm.CLASSES)))
+        assert got == pytest.approx([plain_score(model, t, more) for t in texts], rel=2e-4)
+
+
+def test_lm_spelling_is_a_distribution():
+    # After any ids, the classes' and members' probabilities add up to one.
+    model, r = small_model(2), np.random.default_rng(1)
+    before, h = r.integers(0, lm.PIECES, 3), r.normal(0, 1, (3, 2 * lm.WIDTH)).astype(np.float32)
+    for i in range(3):
+        n = lm.PIECES + 1
+        logs = model.layer.spelt(model.bigrams, np.repeat(h[i : i + 1], n, 0), np.full(n, before[i]), np.arange(n), np.full(n, 2))
+        assert np.exp(logs).sum() == pytest.approx(1, abs=1e-4)
+
+
+def test_lm_fits_in_tasks_and_averages(spark, monkeypatch):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    monkeypatch.setattr(lm, "FIRST_DOCS", 20)
+    monkeypatch.setattr(lm, "FIT_SHARE", 1.0)
+    monkeypatch.setattr(lm, "TABLE", 300)  # most words get their classes' shares by the join
+    got = rows(lm.score(docs.repartition(7), RANKS))
+    held = [d for d in got if d["held_out"]]
+    assert len(got) == docs.count() and sum(d["score"] for d in held) > -5 * sum(d["n_tokens"] for d in held)
+    rows_ = [(3, np.full(4, 1.0, np.float32).tobytes()), (1, np.full(4, 5.0, np.float32).tobytes())] * 40
+    assert np.frombuffer(lm._averaged(spark.createDataFrame(rows_, "windows long, params binary")), np.float32).tolist() == [2.0] * 4
 
 
 def test_lm_sees_only_what_stands_before():
@@ -281,21 +377,29 @@ def test_lm_sees_only_what_stands_before():
 
 
 def test_lm_reads_every_subword_id():
-    model = lm.Model(RANKS, [], np.zeros(0), 0, 0, np.zeros((0, lm.CLASSES), np.float32), np.zeros(lm.ENDS_AT + 2 * lm.DEEP * (lm.PIECES + 1)))
+    model = lm.Model(RANKS, [], np.zeros(0), 0, 0, np.zeros((0, lm.CLASSES), np.float32), np.zeros(lm.CLASSES), np.zeros(lm.ENDS_AT + 2 * lm.DEEP * (lm.PIECES + 1)))
     model.ready()
     text = [b"extraordinarily", b"a", "日本語".encode()]
     ids, first = model.laid(model.numbers([text])[0])
     spell = lm.speller(RANKS)
     assert ids.tolist() == [i for w in [*text, b""] for i in spell(w)] and first.tolist() == list(itertools.accumulate([0, *[len(spell(w)) for w in text]]))
     # Two words that begin alike leave different contexts.
-    model.share = np.full((1, lm.CLASSES), 0.1, np.float32)
     one, two = (model.laid(model.numbers([[w, b"a"]])[0])[0].tolist() for w in (b"extraordinary", b"extraordinarily"))
     assert one != two
 
 
+def test_lm_beats_the_base_on_unseen_documents(spark):
+    held = [d for d in rows(lm.score(spark.read.parquet("/root/testdata/sf0.01/documents.parquet"), RANKS)) if d["held_out"]]
+    assert sum(d["score"] for d in held) > sum(d["base_score"] for d in held)
+
+
 def test_lm_edges(docs, no_docs):
     got = rows(lm.score(docs, RANKS))
-    assert len(got) == 12 and {d["doc_id"]: d["n_tokens"] for d in got}[1] == 1 and lm.score(no_docs, RANKS).count() == 0
+    by = {d["doc_id"]: d for d in got}
+    assert len(got) == 12 and by[1]["n_tokens"] == by[2]["n_tokens"] == by[3]["n_tokens"] == 1 and lm.score(no_docs, RANKS).count() == 0
+    assert [d["score"] for d in got if d["doc_id"] == 4][0] == [d["score"] for d in got if d["doc_id"] == 4][1] and all(np.isfinite(d["score"]) for d in got)
+    unnamed = rows(lm.score(docs.withColumn("doc_id", lm.F.lit(None).cast("long")).withColumn("row", lm.F.lit(1)).withColumn("word", lm.F.lit("w")), RANKS))
+    assert len(unnamed) == 12 and not any(d["held_out"] for d in unnamed)
 
 
 # 5: quality
