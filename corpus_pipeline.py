@@ -30,9 +30,10 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates stays: five-word shingles, similarity of 0.8 or more. Rows with a null id stay."""
-    kept = near_dedup.cluster(docs, size=5, pct=80).where("kept AND doc_id IS NOT NULL").groupBy("doc_id").agg(F.count("*").alias("times"))
-    rows = docs.select(*COLUMNS).join(kept.hint("shuffle_hash"), "doc_id")
+    """One document of each group of near duplicates stays: five-word shingles, similarity of 0.8 or more. Rows with a null id stay; of an id with several texts those stay that their own set keeps."""
+    kept = near_dedup.cluster(docs, size=5, pct=80).where("kept AND doc_id IS NOT NULL").groupBy("doc_id", "text_hash").agg(F.count("*").alias("times"))
+    here = docs.select(*COLUMNS, F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_hash"))
+    rows = here.join(kept.hint("shuffle_hash"), ["doc_id", "text_hash"])
     # A row that the table holds twice stays once.
     twice = rows.where("times > 1").dropDuplicates(["doc_id", "text"])
     return rows.where("times = 1").unionByName(twice).select(*COLUMNS).unionByName(docs.where("doc_id IS NULL").select(*COLUMNS))

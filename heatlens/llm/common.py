@@ -54,6 +54,25 @@ def shared(key: object, make: Callable[[], object]) -> object:
     return held[key]
 
 
+def tidy(run: Callable[[Iterator[pa.RecordBatch]], Iterator]) -> Callable[[Iterator[pa.RecordBatch]], Iterator]:
+    """A mapInArrow function that gives free memory back to the system when its task ends: workers stay, also through stages that need none."""
+
+    def tidied(batches):
+        import contextlib
+        import ctypes
+        import gc
+
+        try:
+            yield from run(batches)
+        finally:
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            with contextlib.suppress(OSError, AttributeError):  # the C library of some systems lacks it
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+    return tidied
+
+
 class Bounded(dict):
     """A cache that fills itself by ``make`` and forgets everything when it has ``most`` entries."""
 
@@ -81,7 +100,7 @@ def by_batch(df: DataFrame, rows: Callable[[Iterator[pa.RecordBatch]], Iterator[
         for columns in rows(b for b in batches if b.num_rows):
             yield pa.RecordBatch.from_arrays([pa.array(columns[f.name], f.type) for f in kinds], schema=kinds)
 
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(tidy(run), schema)
 
 
 def id_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", carry: tuple[str, ...] = ()) -> DataFrame:

@@ -24,7 +24,8 @@ the estimate hides it with a chance of about 2 in 10,000 for each such pair.
 Defined results: texts without words (null or empty) have the empty set and are linked with
 nothing; texts of fewer words than a shingle have one shingle of all; ties go to the
 smaller id; a row with a null id is linked with nothing and kept, with a null component;
-a row that the table holds twice is given twice, with one component; an empty
+a row that the table holds twice is given twice, with one component; of an id with several texts, each row
+has the component of its own set, and of sets that have that id as their least one is compared and stands for all; an empty
 table gives no rows; other columns are ignored.
 """
 
@@ -35,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Bounded, id_text, raw, shared, stored
+from .common import Bounded, id_text, raw, shared, stored, tidy
 
 TREES, COORDINATES, DEPTH = 8, 64, 6
 #: Documents of a node that hands pairs on, and of one that is compared all with all; pivots of a larger node.
@@ -127,7 +128,7 @@ def _signed(size: int):
                     sign()
                     held = 0
             sign()
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(n, pa.int64()), pa.array(one, pa.int64()), pa.array(two, pa.int64()), pa.array(sigs, pa.binary()), pa.array(roots, pa.list_(pa.int64()))], ["doc_id", "n", "f1", "f2", "sig", "roots"])
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(n, pa.int64()), pa.array(one, pa.int64()), pa.array(two, pa.int64()), pa.array(sigs, pa.binary()), pa.array(roots, pa.list_(pa.int64())), batch.column(2)], ["doc_id", "n", "f1", "f2", "sig", "roots", "text_hash"])
 
     return run
 
@@ -304,7 +305,7 @@ def linked(reps: DataFrame, texts: DataFrame, size: int, pct: int) -> DataFrame:
         sizes = sizes.where("size > 1 AND NOT (labelled = size AND l1 = l2)").select("node", "size", "weight", fits.alias("fits"))
         nodes = stored(nodes.join(sizes, "node"))
         rows = nodes.where("fits").select("node", "rep", "sig", "label").repartition(F.col("node")).sortWithinPartitions("node")
-        small.append(stored(rows.mapInArrow(_leaves(cut), leaf)))
+        small.append(stored(rows.mapInArrow(tidy(_leaves(cut)), leaf)))
         large = nodes.where("NOT fits")
         if large.isEmpty():
             break
@@ -327,7 +328,7 @@ def linked(reps: DataFrame, texts: DataFrame, size: int, pct: int) -> DataFrame:
     blocks = found.where("block IS NOT NULL").select("block", "rep", "label", "role").dropDuplicates(["block", "rep", "role"])
     data = _among(texts, blocks.select("rep")).select(F.col("doc_id").alias("rep"), F.col("text").cast("binary").alias("text"))
     rows = data.join(blocks.hint("shuffle_hash"), "rep").select("block", "rep", "label", "role", "text").repartition(F.col("block")).sortWithinPartitions("block")
-    links.append(stored(rows.mapInArrow(_spanning(size, pct), kind).distinct()))
+    links.append(stored(rows.mapInArrow(tidy(_spanning(size, pct)), kind).distinct()))
     links.append(confirm(stored(found.where("other IS NOT NULL").select(F.col("rep").alias("a"), F.col("other").alias("b")).distinct())))
     return _all(links)
 
@@ -347,7 +348,7 @@ def _pivoted(large: DataFrame, reps: DataFrame, cut: float) -> DataFrame:
     parts = F.ceil(F.col("size") / BLOCK).cast("long")
     pivots = picked.withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), parts - 1))).select("node", "part", "pivots")
     met = large.select("node", F.pmod(F.xxhash64("rep"), parts).alias("part"), "rep", "sig", "label").join(pivots, ["node", "part"]).select("rep", "sig", "label", "pivots")
-    return stored(met.mapInArrow(_met(cut), "a long, b long").distinct())
+    return stored(met.mapInArrow(tidy(_met(cut)), "a long, b long").distinct())
 
 
 def _blocked(rows: DataFrame) -> DataFrame:
@@ -381,7 +382,7 @@ def confirmed(pairs: DataFrame, docs: DataFrame, size: int, pct: int) -> DataFra
     data = docs.select("doc_id", F.col("text").cast("binary").alias("data"))
     rows = data.withColumnsRenamed({"doc_id": "b", "data": "data_b"}).join(pairs.hint("shuffle_hash"), "b")
     rows = rows.join(data.withColumnsRenamed({"doc_id": "a", "data": "data_a"}), "a").select("a", "b", "data_a", "data_b")
-    return rows.mapInArrow(run, "a long, b long")
+    return rows.mapInArrow(tidy(run), "a long, b long")
 
 
 def _stars(batches):
@@ -410,7 +411,7 @@ def _stars(batches):
 
 def components(links: DataFrame) -> DataFrame:
     """node, component: the least node that links reach, by alternating large and small stars, after each task has joined what it holds itself."""
-    edges = stored(links.mapInArrow(_stars, "u long, v long").distinct())
+    edges = stored(links.mapInArrow(tidy(_stars), "u long, v long").distinct())
     mark = None
     while True:
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -426,17 +427,18 @@ def components(links: DataFrame) -> DataFrame:
 
 
 def cluster(docs: DataFrame, size: int = 3, pct: int = 85) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept, set_id of each document."""
+    """doc_id, n_shingles, component_id, kept, set_id, text_hash (xxhash64 of the text) of each document."""
     texts = id_text(docs)
-    signed = stored(texts.mapInArrow(_signed(size), "doc_id long, n long, f1 long, f2 long, sig binary, roots array<long>"))
+    signed = stored(texts.withColumn("text_hash", F.xxhash64("text")).mapInArrow(tidy(_signed(size)), "doc_id long, n long, f1 long, f2 long, sig binary, roots array<long>, text_hash long"))
     sets = stored(signed.where("n > 0 AND doc_id IS NOT NULL").groupBy("f1", "f2").agg(F.min("doc_id").alias("rep")))
     firsts = signed.where("n > 0").select(F.col("doc_id").alias("rep"), "n", "f1", "f2", "sig", "roots")
-    reps = stored(firsts.join(sets, ["f1", "f2", "rep"], "left_semi").select("rep", "n", "sig", "roots").dropDuplicates(["rep"]))
+    one = F.min(F.struct("f1", "f2", "n", "sig", "roots")).alias("_")
+    reps = stored(firsts.join(sets, ["f1", "f2", "rep"], "left_semi").groupBy("rep").agg(one).select("rep", "_.n", "_.sig", "_.roots"))
     reached = components(linked(reps, texts, size, pct))
     owner = sets.join(reached.withColumnRenamed("node", "rep"), "rep", "left").select("f1", "f2", "rep", F.coalesce("component", "rep").alias("component"))
-    out = signed.select("doc_id", "n", "f1", "f2").join(owner, ["f1", "f2"], "left")
+    out = signed.select("doc_id", "n", "f1", "f2", "text_hash").join(owner, ["f1", "f2"], "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id"))
-    return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"), F.when(F.col("doc_id").isNotNull(), F.coalesce("rep", "doc_id")).alias("set_id"))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"), F.when(F.col("doc_id").isNotNull(), F.coalesce("rep", "doc_id")).alias("set_id"), "text_hash")
 
 
 #: For DuckDB: links from counts of shared shingles, components by walking them.

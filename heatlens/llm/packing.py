@@ -5,9 +5,9 @@ routed to the smallest tier that holds it. Tiers are packed from the longest dow
 largest piece opens a window, gaps take the largest pieces of the same or shorter tiers
 that fit, and a gap that nothing fits is closed by cutting the smallest longer piece.
 Every window is thus full, and what remains at a task's end is laid out in powers of two,
-so no sequence needs padding. Sequences of a tier are dealt into step groups of equal
-token counts. Packing runs where the rows are, on a bounded buffer, without a shuffle; a
-task that runs again gives the same sequences.
+so no sequence needs padding. Packing runs where the rows are, on a bounded buffer, without a shuffle; a
+task that runs again gives the same sequences. The sequences of a tier, over all tasks, are then dealt into step groups of equal
+token counts, by the running number of each task's sequences: only a tier's last group may be short.
 
 Defined results: a null or empty text is its end id alone; repeated rows are packed each;
 an empty table gives no rows; other columns are ignored.
@@ -20,12 +20,16 @@ from bisect import bisect_right, insort
 
 import numpy as np
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from .common import Bounded, Splitter, by_batch, id_text, shared, texts
+from .common import Bounded, Splitter, by_batch, id_text, shared, stored, texts
 
 #: Windows of each tier, the longest first.
 TIERS = (2048, 1024, 512, 256)
 END_ID = 1
+#: Rows of tasks' counts that are sent to all.
+TASKS = 200_000
 
 
 class WordIds:
@@ -42,7 +46,7 @@ class WordIds:
 
         self.whole = Tokenizer.from_file(path)
         self.split = Splitter(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")  # fixed value: the file's split
-        self.words = Bounded(self._word, 1_200_000)
+        self.words = Bounded(self._word, 400_000)
         shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # fixed values: bytes that stand for themselves in the file
         hidden = [b for b in range(256) if b not in shown]
         self.letters = {b: chr(256 + i) for i, b in enumerate(hidden)}
@@ -134,7 +138,7 @@ class Packer:
 def pack(docs: DataFrame, path: str, tiers: tuple[int, ...] = TIERS, end_id: int = END_ID, group_tokens: int = 1 << 16, keep_ids: bool = False) -> DataFrame:
     """One row a piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, tier, step_group; with ``keep_ids`` also ids."""
     last = np.array([end_id], "<u4").tobytes()
-    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "tier", "step_group"] + ["ids"] * keep_ids
+    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "tier", "nth"] + ["ids"] * keep_ids
 
     def run(batches):
         from pyspark import TaskContext
@@ -150,7 +154,7 @@ def pack(docs: DataFrame, path: str, tiers: tuple[int, ...] = TIERS, end_id: int
                 seen, offset = in_tier.get(cap, 0), 0
                 in_tier[cap] = seen + 1
                 for (doc, total), start, ids in parts:
-                    row = doc, start, len(ids) // 4, zlib.crc32(ids), total, first + made, offset, cap, first + seen * cap // group_tokens
+                    row = doc, start, len(ids) // 4, zlib.crc32(ids), total, first + made, offset, cap, seen
                     for k, v in zip(names, (*row, ids), strict=False):
                         out[k].append(v)
                     offset += len(ids) // 4
@@ -168,4 +172,17 @@ def pack(docs: DataFrame, path: str, tiers: tuple[int, ...] = TIERS, end_id: int
         if packer.ready:
             yield rows()
 
-    return by_batch(id_text(docs), run, ", ".join(f"{k} {'binary' if k == 'ids' else 'long'}" for k in names))
+    return grouped(stored(by_batch(id_text(docs), run, ", ".join(f"{k} {'binary' if k == 'ids' else 'long'}" for k in names))), group_tokens)
+
+
+def grouped(packed: DataFrame, group_tokens: int) -> DataFrame:
+    """Puts step_group, one number for each tier and group, in place of nth, the number of a sequence in its task and tier."""
+    task = F.shiftright("sequence_id", 40).alias("task")
+    # A row for each task and tier.
+    counts = packed.groupBy(task, "tier").agg((F.max("nth") + 1).alias("n"))
+    before = F.sum("n").over(Window.partitionBy("tier").orderBy("task").rowsBetween(Window.unboundedPreceding, -1))
+    counts = stored(counts.select("task", "tier", F.coalesce(before, F.lit(0)).alias("before")))
+    out = packed.withColumn("task", task).join(F.broadcast(counts) if counts.count() <= TASKS else counts, ["task", "tier"])
+    group = F.shiftleft(F.col("tier"), 40) + F.floor((F.col("before") + F.col("nth")) * F.col("tier") / F.lit(group_tokens)).cast("long")
+    columns = [group.alias("step_group") if c == "nth" else F.col(c) for c in packed.columns]
+    return out.select(*columns)

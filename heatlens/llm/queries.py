@@ -12,7 +12,7 @@ from .common import table
 
 
 def op1_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_dedup.cluster(table(spark, sf_dir, "documents")).drop("set_id")
+    return near_dedup.cluster(table(spark, sf_dir, "documents")).drop("set_id", "text_hash")
 
 
 def op2_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:

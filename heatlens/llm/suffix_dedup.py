@@ -37,7 +37,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import by_batch, id_text, shared, stored
+from .common import by_batch, id_text, shared, stored, tidy
 
 LEAST, GRAM = 200, 32
 REACH = LEAST - GRAM
@@ -276,7 +276,7 @@ def _parts(around: DataFrame) -> tuple[DataFrame, DataFrame | None]:
         return small, whole
     large = large.select(part, F.lit(0).alias("lo"), F.lit(REACH).alias("hi"), *row)
     while True:
-        large = stored(large.where("lo < hi").mapInArrow(_halved, _PART))
+        large = stored(large.where("lo < hi").mapInArrow(tidy(_halved), _PART))
         sizes = stored(large.groupBy("part").agg(F.count("*").alias("n")).where("n > 1"))
         large = large.join(sizes, "part")
         small = small.unionByName(large.where(F.col("n") <= CROWD).select("part", *row))
@@ -290,7 +290,7 @@ def _parts(around: DataFrame) -> tuple[DataFrame, DataFrame | None]:
 
 def _seeded(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Rows of seeds that occur more than once; their kinds with counts and one place; the surroundings to compare."""
-    rows = docs.where(F.length("data") >= LEAST).select("key", "data").mapInArrow(_seed_rows, "h long, around long, key binary, at long")
+    rows = docs.where(F.length("data") >= LEAST).select("key", "data").mapInArrow(tidy(_seed_rows), "h long, around long, key binary, at long")
     # Stored, so that both sides of the join are plain and a hot seed's side can be split.
     often = stored(rows.groupBy("h").agg(F.count("*").alias("seen")).where("seen > 1").select("h"))
     rows = stored(rows.join(often, "h"))
@@ -300,7 +300,7 @@ def _seeded(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     # Seeds of which some kind is not a repeat as a whole.
     differ = kinds.groupBy("h").agg(F.count("*").alias("kinds"), F.min("n").alias("fewest")).where("kinds > 1 AND fewest = 1").select("h", "kinds")
     asked = kinds.join(differ, "h").groupBy("key").agg(F.collect_list(F.struct("h", "around", "at", "kinds")).alias("asked"))
-    around = docs.select("key", "data").join(asked.hint("shuffle_hash"), "key").mapInArrow(_fetched, "h long, around long, kinds long, key binary, start long, data binary, seed long")
+    around = docs.select("key", "data").join(asked.hint("shuffle_hash"), "key").mapInArrow(tidy(_fetched), "h long, around long, kinds long, key binary, start long, data binary, seed long")
     return rows, kinds, stored(around)
 
 
@@ -310,7 +310,7 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     twice = stored(kinds.where("n > 1").select("h", "around"))
     spans = rows.join(twice, ["h", "around"]).select("key", (F.col("at") - REACH).alias("start"), (F.col("at") + LEAST).alias("end"))
     small, whole = _parts(around)
-    compared = small.select("part", "key", "start", "data", "seed").repartition(F.col("part")).sortWithinPartitions("part").mapInArrow(_searched, "key binary, start long, end long")
+    compared = small.select("part", "key", "start", "data", "seed").repartition(F.col("part")).sortWithinPartitions("part").mapInArrow(tidy(_searched), "key binary, start long, end long")
     spans = spans.unionByName(compared)
     if whole is not None:
         begin = F.col("start") + F.col("seed") - F.col("lo")
@@ -325,7 +325,7 @@ def groups(docs: DataFrame) -> DataFrame:
     """
     rows, kinds, around = _seeded(docs)
     small, whole = _parts(around)
-    found = small.select("part", "h", "around", "data", "seed").repartition(F.col("part")).sortWithinPartitions("part").mapInArrow(_grouped, "grp binary, length long, h long, around long, before long").distinct()
+    found = small.select("part", "h", "around", "data", "seed").repartition(F.col("part")).sortWithinPartitions("part").mapInArrow(tidy(_grouped), "grp binary, length long, h long, around long, before long").distinct()
     if whole is not None:
         found = found.unionByName(whole.select(F.col("part").alias("grp"), F.lit(LEAST).cast("long").alias("length"), "h", "around", F.col("lo").cast("long").alias("before"))).distinct()
     found = found.join(rows, ["h", "around"]).select("grp", "length", "key", (F.col("at") - F.col("before")).alias("start"))

@@ -632,3 +632,43 @@ def test_packing_is_whole_and_full(spark, docs, no_docs):
             total = sum(d["length"] for d in parts)
             assert [d["offset"] for d in parts] == list(itertools.accumulate([0, *[d["length"] for d in parts[:-1]]])) and total <= 2048 and total & (total - 1) == 0
     assert packing.pack(no_docs, WORDS).count() == 0
+
+
+def test_step_groups_are_even_over_tasks(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet").repartition(5)
+    got = rows(packing.pack(docs, WORDS, group_tokens=8192).select("sequence_id", "tier", "step_group", "length"))
+    groups, tier = collections.Counter(), {}
+    for d in got:
+        groups[d["step_group"]] += d["length"]
+        tier.setdefault(d["tier"], set()).add(d["step_group"])
+    for t, own in tier.items():
+        assert [groups[g] for g in sorted(own)][:-1] == [max(t, 8192)] * (len(own) - 1)
+
+
+def test_packing_of_repeated_rows(spark):
+    docs = spark.createDataFrame([(1, "one two three")] * 3 + [(2, None)], "doc_id long, text string")
+    got = rows(packing.pack(docs, WORDS))
+    whole = {d["doc_id"]: d["doc_tokens"] for d in got}
+    lengths = collections.Counter()
+    for d in got:
+        lengths[d["doc_id"]] += d["length"]
+    assert lengths == {1: 3 * whole[1], 2: 1} and whole[2] == 1
+
+
+def test_edges_of_the_encoders(spark, docs, no_docs):
+    import tiktoken
+
+    library = tiktoken.Encoding("x", pat_str=public.PATTERN, mergeable_ranks=byte_bpe.read_ranks(RANKS), special_tokens={})
+    text = {(r["doc_id"], r["text"] or "") for r in docs.collect()}
+    want = sorted((i, len(library.encode_ordinary(t)), hashlib.sha256(np.array(library.encode_ordinary(t), "<u4").tobytes()).hexdigest(), hashlib.sha256(t.encode()).hexdigest()) for i, t in text)
+    got = rows(byte_bpe.encode(docs, RANKS, public.PATTERN))
+    assert sorted({(d["doc_id"], d["n_tokens"], d["ids_sha256"], d["decoded_sha256"]) for d in got}) == want and len(got) == 12
+    assert byte_bpe.encode(no_docs, RANKS, public.PATTERN).count() == 0 and token_counts.count(no_docs, PIECES).count() == 0
+    assert quality.judge(no_docs).count() == 0 and secrets.scan(no_docs).count() == 0
+
+
+def test_topk_of_repeats_and_clashing_names(spark):
+    vectors = spark.createDataFrame([(50, [1.0, 0.0]), (50, [1.0, 0.0]), (1, [0.5, 0.5]), (2, [0.5, 0.5]), (3, None), (4, [float("nan"), 1.0])], "vec_id long, embedding array<float>")
+    got = rows(topk.search(vectors.selectExpr("*", "1 AS score", "2 AS rank", "3 AS query_id", "4 AS bin")).distinct())
+    assert {(d["query_id"], d["vec_id"]) for d in got} <= {(50, 1), (50, 2), (50, 50)} and all(d["vec_id"] not in (3, 4) for d in got)
+    assert [d["vec_id"] for d in sorted(got, key=lambda d: d["rank"]) if d["vec_id"] != 50][:2] == [1, 2]

@@ -48,3 +48,5 @@ def test_run_and_edges(spark, docs, no_docs):
     assert [r["doc_id"] for r in cp.near_duplicates(spark, unnamed, SF).collect()] == [None]
     twice = docs.where("doc_id = 8").select(*cp.COLUMNS)
     assert cp.near_duplicates(spark, twice.union(twice), SF).count() == 1
+    two = spark.createDataFrame([(3, "a b c d e f g h"), (5, "q r s t u v w x"), (5, "a b c d e f g h")], "doc_id long, text string").selectExpr("doc_id", "text", "'' AS lang", "'' AS source", "0L AS n_chars")
+    assert sorted((r["doc_id"], r["text"][0]) for r in cp.near_duplicates(spark, two, SF).collect()) == [(3, "a"), (5, "q")]
