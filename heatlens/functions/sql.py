@@ -40,3 +40,10 @@ class ProperSplits:
     def eval(self, items: list) -> Iterator[tuple]:
         for m in range(1, (1 << len(items or [])) - 1):
             yield [x for i, x in enumerate(items) if m >> i & 1], [x for i, x in enumerate(items) if not m >> i & 1]
+
+
+@F.pandas_udf("array<double>")
+def products(x: pd.Series) -> list:
+    """Sums of products of an array column's elements, rows of the matrix one after another, for groups that fit one task; plain sums serve the rest."""
+    m = np.stack(x.dropna().to_list()) if x.notna().any() else np.zeros((0, 0))
+    return (m.T @ m).ravel().tolist()

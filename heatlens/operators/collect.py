@@ -95,3 +95,10 @@ def within(df: DataFrame, periods: DataFrame, ts: str = "ts") -> DataFrame:
     """Rows in named periods [start, end]: days of the periods make an equality join."""
     days = periods.select("name", F.explode(F.sequence(F.col("start").cast("date"), F.col("end").cast("date"))).alias("_day"))
     return df.withColumn("_day", F.col(ts).cast("date")).join(days, "_day").drop("_day")
+
+
+def salted_join(fact: DataFrame, dim: DataFrame, on: str, salts: int = 16, how: str = "inner") -> DataFrame:
+    """A join in which each key's facts go to that many tasks, and its dimension rows to all of them: for a key with much of the rows, where the plan cannot split it at run time."""
+    x = fact.withColumn("_salt", F.pmod(F.xxhash64(*[c for c in fact.columns if c != on]), F.lit(salts)).cast("int"))
+    y = dim.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    return x.join(y, [on, "_salt"], how).drop("_salt")

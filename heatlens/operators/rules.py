@@ -222,6 +222,14 @@ def classify(rules: DataFrame) -> DataFrame:
     return rules.withColumn("template", F.when(t1, "T1").when(t2, "T2").when(t3, "T3"))
 
 
+def catalogue(*found: DataFrame) -> DataFrame:
+    """Rules of several templates in one frame, with their template; columns that one lacks are null."""
+    out = found[0]
+    for f in found[1:]:
+        out = out.unionByName(f, allowMissingColumns=True)
+    return classify(out)
+
+
 def t1(df: DataFrame, attrs: list[str], t: Thresholds = Thresholds(), by: list[str] | None = None) -> DataFrame:  # noqa: B008
     """Cluster to one weather item, over all records that have a cluster: counts of (cluster, item), then totals by window."""
     by = by or []
@@ -293,7 +301,9 @@ def records(df: DataFrame, body: dict[str, str]) -> DataFrame:
     return df
 
 
-def records_of_rules(df: DataFrame, rules: DataFrame, attrs: list[str]) -> DataFrame:
-    """Records with every rule whose body they satisfy; rules join on their first item, so rows meet few rules."""
+def records_of_rules(df: DataFrame, rules: DataFrame, attrs: list[str], loop: bool = False) -> DataFrame:
+    """Records with every rule whose body they satisfy; rules join on their first item, so rows meet few rules. loop: each record meets every rule, for a few rules of any form."""
+    if loop:
+        return items(df, attrs).join(F.broadcast(rules), F.expr("size(array_except(body, items)) = 0")).drop("items")
     rows = items(df, attrs).withColumn("_first", F.explode("items"))
     return rows.join(rules.withColumn("_first", F.col("body")[0]), "_first").where(F.size(F.array_except("body", "items")) == 0).drop("_first", "items")

@@ -53,6 +53,23 @@ def compare_buildings(rules: DataFrame, i: int, j: int, only_diff: bool = True,
     return out.where(~F.col("level_i").eqNullSafe(F.col("level_j"))) if only_diff else out
 
 
+def compare_in_pandas(rules: DataFrame, i: int, j: int) -> DataFrame:
+    """As :func:`compare_buildings` for bodies of differing levels, from both buildings' rules of a body side by side in one Python call."""
+    import pandas as pd
+
+    best = Window.partitionBy("building_id", text("body")).orderBy(F.round("confidence", 9).desc(), *order_keys())
+    one = rules.withColumn("rank", F.row_number().over(best)).where("rank = 1").select("building_id", text("body").alias("body"), "level")
+    a, b = (one.where(F.col("building_id") == k).select(*[F.col(c).alias(c) for c in ("body", "level")]).groupBy("body") for k in (i, j))
+
+    def pair(x: pd.DataFrame, y: pd.DataFrame) -> pd.DataFrame:
+        both = x.merge(y, on="body", suffixes=("_i", "_j"))
+        both = both[both["level_i"] != both["level_j"]]
+        gap = both["level_j"].map(LEVELS.index) - both["level_i"].map(LEVELS.index)
+        return both[["body", "level_i", "level_j"]].assign(gap=gap.astype("int32"))
+
+    return a.cogroup(b).applyInPandas(pair, "body string, level_i string, level_j string, gap int")
+
+
 def compare_calendars(cells: DataFrame, i: int, j: int) -> DataFrame:
     """slot, fortnight, level_i, level_j, gap: the cells of two buildings side by side.
 

@@ -8,13 +8,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ..catalog import BINS, FIXED_CENTROIDS, KEPT
+from ..catalog import BINS, FIXED_CENTROIDS, KEPT, T3_THRESHOLDS
 from ..operators import cluster, collect, prep, rules
 from ..plans.lineage import work_dir
 from ..sources import standins
 from ..sources.standins import SEASON_SQL
 from ..streaming import streams
-from .season import ITEMS, LABELLED_SQL, S, query, tuples
+from .season import ITEMS, LABELLED_SQL, S, _t2_sql, _t3_sql, query, season_items, tuples
 
 
 def _events_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -142,8 +142,8 @@ def equal_width_bins(spark, sf_dir):
 def peaks(spark, sf_dir):
     """Each building's two records of highest consumption."""
     x = standins.season_hours(spark, sf_dir).select("building_id", "ts", "consumption")
-    best = Window.partitionBy("building_id").orderBy(F.col("consumption").desc(), "ts")
-    return x.withColumn("place", F.row_number().over(best)).where("place <= 2").drop("place")
+    own = x.where(F.col("building_id") == F.col("place").outer()).orderBy(F.col("consumption").desc(), "ts").limit(2)
+    return x.select(F.col("building_id").alias("place")).distinct().lateralJoin(own).drop("place")
 
 
 @query(f"WITH {SEASON_SQL} SELECT ts, building_id, precip_mm FROM season ORDER BY precip_mm DESC, ts, building_id, consumption LIMIT 20 OFFSET 10")
@@ -158,3 +158,33 @@ def scored_in_batches(spark, sf_dir):
     x = prep.min_max(standins.season_hours(spark, sf_dir), list(KEPT))
     out = cluster.score_batches(x.select("building_id", *S), S, cluster.given(FIXED_CENTROIDS))
     return out.groupBy("building_id", "cluster").agg(F.count("*").alias("n"), F.round(F.sum("error"), 6).alias("sse"))
+
+
+@query(f"{LABELLED_SQL}, {_t2_sql(ITEMS, 'items', prefix='_two')}, {_t3_sql()} SELECT 'T2' AS template, count(*) AS n, count(*) FILTER (body LIKE '%uv=%') AS with_uv FROM p_two UNION ALL SELECT 'T3', count(*), count(*) FILTER (body LIKE '%uv=%') FROM p")
+def rule_catalogue(spark, sf_dir):
+    """Rules of two templates in one frame, told apart by their items."""
+    t = tuples(spark, sf_dir)
+    found = rules.catalogue(rules.t2(t, ITEMS), rules.t3(t, ITEMS, T3_THRESHOLDS).drop("slot", "fortnight", "level"))
+    return found.groupBy("template").agg(F.count("*").alias("n"), F.count_if(rules.text("body").like("%uv=%")).alias("with_uv"))
+
+
+@query()
+def correlation_sampled(spark, sf_dir):
+    """The matrix from a tenth of each building's records."""
+    x = standins.season_hours(spark, sf_dir).sampleBy("building_id", {b: 0.1 for b in range(15)}, seed=7)
+    return prep.correlation_matrix(x, ["ext_temp_c", "roof_temp_c", "uv_index", "solar_wm2"])
+
+
+@query()
+def items_sketched(spark, sf_dir):
+    """Frequencies of items in a sketch of fixed size, a prefilter for mining at scale."""
+    long = rules.items_long(season_items(spark, sf_dir), ITEMS, ["building_id"])
+    return long.select(F.concat_ws("=", "attr", "val").alias("item")).agg(F.count_min_sketch("item", F.lit(0.01), F.lit(0.95), F.lit(1)).alias("sketch"))
+
+
+@query(f"WITH {SEASON_SQL} SELECT building_id, count(*) AS n, round(sum(consumption / s_acctbal), 8) AS ratio FROM season JOIN supplier ON s_suppkey = building_id GROUP BY 1")
+def salted(spark, sf_dir):
+    """A join that deals each building's records to several tasks."""
+    x = standins.season_hours(spark, sf_dir).select("building_id", "ts", "consumption")
+    y = standins.table(spark, sf_dir, "supplier").select(F.col("s_suppkey").cast("int").alias("building_id"), "s_acctbal")
+    return collect.salted_join(x, y, "building_id").groupBy("building_id").agg(F.count("*").alias("n"), F.round(F.sum(F.col("consumption") / F.col("s_acctbal")), 8).alias("ratio"))

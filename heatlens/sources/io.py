@@ -6,6 +6,7 @@ import json
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 from pyspark.sql.types import StructType
 
 READING = "building_id int, meter_id long, ts timestamp_ntz, value double"
@@ -42,3 +43,36 @@ def write_model(spark: SparkSession, path: str, bounds: dict, centroids: list, b
 
 def read_model(spark: SparkSession, path: str) -> dict:
     return json.loads(spark.read.text(path, wholetext=True).first()[0])
+
+
+class SimulatedMeters(DataSource):
+    """Readings of made-up meters, a partition for each share of them: format("simulated_meters") with the options meters, days, step_minutes and partitions."""
+
+    @classmethod
+    def name(cls) -> str:
+        return "simulated_meters"
+
+    def schema(self) -> str:
+        return "building_id int, meter_id bigint, ts timestamp, value double"
+
+    def reader(self, schema) -> SimulatedReader:
+        return SimulatedReader(self.options)
+
+
+class SimulatedReader(DataSourceReader):
+    def __init__(self, options):
+        number = lambda name, default: int(options.get(name, default))
+        self.meters, self.days, self.step, self.parts = number("meters", 10), number("days", 1), number("step_minutes", 5), number("partitions", 4)
+
+    def partitions(self) -> list[InputPartition]:
+        return [InputPartition(i) for i in range(self.parts)]
+
+    def read(self, partition: InputPartition):
+        import datetime
+        import math
+
+        start = datetime.datetime(2024, 1, 1)
+        for meter in range(partition.value, self.meters, self.parts):
+            for i in range(self.days * 1440 // self.step):
+                # A daily curve with a phase of its own for each meter.
+                yield meter % 15, meter, start + datetime.timedelta(minutes=i * self.step), 10 + meter % 7 + 5 * math.sin(2 * math.pi * (i * self.step / 1440 + meter / 10))

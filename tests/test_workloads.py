@@ -164,6 +164,38 @@ def test_arrays_of_unequal_length_and_nulls(spark):
     assert [r[0] for r in df.select(sq_euclid_array("a", "b")).collect()] == [4.0, 4.0, None]
 
 
+def test_both_building_reports_agree(spark):
+    t = rules.compact(pipeline.with_items(pipeline.labelled(standins.season_hours(spark, SF))), ["building_id", "cluster", "fortnight", "slot", *rules.ITEM_COLUMNS, "level"])
+    found = rules.t3(t.where("building_id IN (0, 1)"), ["humidity", "uv"], pipeline.Config().t3.__class__(minsup=0.001), by=["building_id"])
+    a, b = (sorted(tuple(r) for r in f.collect()) for f in (view.compare_buildings(found, 0, 1), view.compare_in_pandas(found, 0, 1)))
+    assert a == b
+
+
+def test_loops_salts_and_products(spark):
+    from heatlens.functions.sql import products
+
+    t = pipeline.with_items(pipeline.labelled(standins.season_hours(spark, SF)))
+    best = rules.top(rules.t2(t, ["humidity", "uv", "wind"]), ["cluster"], 2).select(F.col("cluster").alias("of"), "body", "head")
+    a, b = (rules.records_of_rules(t, best, ["humidity", "uv", "wind"], loop).groupBy("of", rules.text("body").alias("b"), rules.text("head").alias("h")).count() for loop in (False, True))
+    assert a.count() > 0 and a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty()
+    fact = spark.createDataFrame([(1, i) for i in range(50)] + [(2, 0), (3, 1)], "k int, v int")
+    dim = spark.createDataFrame([(1, "a"), (2, "b")], "k int, name string")
+    for how in ("inner", "left"):
+        assert collect.salted_join(fact, dim, "k", 4, how).exceptAll(fact.join(dim, "k", how)).isEmpty() and collect.salted_join(fact, dim, "k", 4, how).count() == fact.join(dim, "k", how).count()
+    x = corners(spark, (1,))
+    g = x.select(F.array(*DIMS).alias("x")).agg(products("x")).first()[0]
+    assert np.array(g).reshape(4, 4) == pytest.approx(cluster.gramian(x, DIMS))
+
+
+def test_simulated_meters(spark):
+    from heatlens.sources.io import SimulatedMeters
+
+    spark.dataSource.register(SimulatedMeters)
+    x = spark.read.format("simulated_meters").option("meters", 7).option("days", 2).option("step_minutes", 60).load()
+    assert x.count() == 7 * 48 and x.select("meter_id").distinct().count() == 7
+    assert collect.roll_up(x, ["building_id"]).where("n <> 1").isEmpty()
+
+
 # Streams.
 def events(spark, rows):
     return spark.createDataFrame(rows, "user_id long, ts timestamp_ntz, event_type string, value double, props string")
