@@ -373,7 +373,7 @@ def test_lm_sees_only_what_stands_before():
     a = np.arange(20)[None]
     b = a.copy()
     b[0, 12:] = 3
-    assert np.allclose(layer.attended(a)[0, :12], layer.attended(b)[0, :12])
+    assert np.allclose(layer.attended(a)[0][0, :12], layer.attended(b)[0][0, :12])
 
 
 def test_lm_reads_every_subword_id():
