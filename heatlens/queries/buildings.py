@@ -293,6 +293,23 @@ def fill_error(spark, sf_dir):
     return out
 
 
+@query(
+    f"""WITH {SEASON_SQL}, q AS (SELECT building_id, quantile_cont(precip_mm, 0.25) AS q1, quantile_cont(precip_mm, 0.75) AS q3, count(*) AS n FROM season GROUP BY 1), x AS (SELECT *, n >= 4 AND q3 > q1 AS boxed, precip_mm BETWEEN q1 - 1.5 * (q3 - q1) AND q3 + 1.5 * (q3 - q1) AS within FROM season JOIN q USING (building_id))
+    SELECT building_id, round(min(precip_mm) FILTER (within OR NOT boxed), 8) AS whisker_low, round(max(precip_mm) FILTER (within OR NOT boxed), 8) AS whisker_high, count(*) FILTER (boxed AND NOT within) AS outliers FROM x GROUP BY 1"""
+)
+def rain_whiskers(spark, sf_dir):
+    """Ends of the whiskers of each building's rain, and the points outside."""
+    x = prep.whiskers(standins.season_hours(spark, sf_dir), "precip_mm", BY)
+    return x.select(*BY, F.round("whisker_low", 8).alias("whisker_low"), F.round("whisker_high", 8).alias("whisker_high"), "outliers")
+
+
+@query(f"{LABELLED_SQL}, d AS (SELECT list_sort([sqrt(d1), sqrt(d2), sqrt(d3), sqrt(d4)]) AS d FROM items) SELECT round(1 - (SELECT sum(d[1] * d[1]) FROM d) / (SELECT {' + '.join(f'var_pop({s}) * count({s})' for s in S)} FROM items), 6) AS between_share, round((SELECT avg((d[2] - d[1]) / d[2]) FROM d), 6) AS silhouette")
+def cluster_separation(spark, sf_dir):
+    """How far apart the clusters lie."""
+    found = cluster.separation(prep.min_max(standins.season_hours(spark, sf_dir), list(KEPT)), S, cluster.given(FIXED_CENTROIDS))
+    return spark.createDataFrame([(round(float(found["between"]), 6), round(float(found["silhouette"]), 6))], "between_share double, silhouette double")
+
+
 # The calendar as it is read.
 _CELLS_SQL = f"{LABELLED_SQL}, {_t3_sql()}, r AS (SELECT *, {_RANK.format(by='cluster, slot, fortnight', size='size')} AS rank FROM p)"
 _FORTNIGHTS = [f"{m:02d} {d}" for m, end in ((10, 31), (11, 30), (12, 31), (1, 31), (2, 28), (3, 31), (4, 30)) for d in ("1-15", f"16-{end}")][1:]

@@ -103,17 +103,17 @@ def boxplot_before_after(spark, sf_dir):
     return out.select("step", "attribute", "n", *[F.round(c, 6).alias(c) for c in ("min", "q1", "median", "q3", "max")])
 
 
-_FILLS = {"daily": "avg({c}) OVER (PARTITION BY hour::DATE)", "week_hour": "avg({c}) OVER (PARTITION BY hour(hour) ORDER BY date_diff('day', DATE '1970-01-01', hour::DATE) RANGE BETWEEN 7 PRECEDING AND 1 PRECEDING)"}
+_FILLS = {"daily": "avg({c}) OVER (PARTITION BY hour::DATE)", "week_hour": "avg({c}) OVER (PARTITION BY hour(hour) ORDER BY date_diff('day', DATE '1970-01-01', hour::DATE) RANGE BETWEEN 7 PRECEDING AND 1 PRECEDING)", "all_hours": "avg({c}) OVER (ORDER BY epoch(hour)::BIGINT RANGE BETWEEN 604800 PRECEDING AND 1 PRECEDING)"}
 
 
 def _fill(spark, sf_dir, how):
     x = standins.weather_hours(spark, sf_dir)
     cols = ["temperature", "uv", "solar", "precipitation"]
-    return prep.fill(x, {c: (how,) for c in cols}).select("hour", *[F.round(c, 6).alias(c) for c in cols])
+    return prep.fill(x, {c: (how,) for c in cols}).select("hour", *[F.round(c, 9).alias(c) for c in cols])
 
 
 def _fill_sql(how):
-    return f"WITH {WEATHER_SQL} SELECT hour, " + ", ".join(f"round(coalesce({c}, {_FILLS[how].format(c=c)}), 6) AS {c}" for c in ("temperature", "uv", "solar", "precipitation")) + " FROM weather"
+    return f"WITH {WEATHER_SQL} SELECT hour, " + ", ".join(f"round(coalesce({c}, {_FILLS[how].format(c=c)}), 9) AS {c}" for c in ("temperature", "uv", "solar", "precipitation")) + " FROM weather"
 
 
 @query(_fill_sql("daily"))
@@ -121,6 +121,11 @@ def fill_daily(spark, sf_dir):
     return _fill(spark, sf_dir, "daily")
 
 
+@query(_fill_sql("all_hours"))
+def fill_all_hours(spark, sf_dir):
+    return _fill(spark, sf_dir, "all_hours")
+
+
 @query(_fill_sql("week_hour"))
 def fill_week_hour(spark, sf_dir):
     return _fill(spark, sf_dir, "week_hour")
@@ -245,7 +250,7 @@ def _sets_sql(attrs: list[str], source: str, by: str = "cluster", name: str = "s
     groups = ", ".join("(" + ", ".join([*([by] if by else []), *(a for i, a in enumerate(attrs) if m >> i & 1)]) + ")" for m in masks)
     mask = " + ".join(f"(1 - grouping({a})) * {1 << i}" for i, a in enumerate(attrs))
     complete = " AND ".join(f"(grouping({a}) = 1 OR {a} IS NOT NULL)" for a in attrs)
-    return f"{name} AS (SELECT {b}{', '.join(attrs)}, {mask} AS mask, count(*) AS n FROM {source} GROUP BY GROUPING SETS ({groups}) HAVING {complete})"
+    return f"{name} AS MATERIALIZED (SELECT {b}{', '.join(attrs)}, {mask} AS mask, count(*) AS n FROM {source} GROUP BY GROUPING SETS ({groups}) HAVING {complete})"
 
 
 def _key_sql(attrs: list[str], mask: str) -> str:
@@ -259,7 +264,7 @@ def _t2_sql(attrs: list[str], source: str, by: str = "cluster", minsup: float =
     own = f"x.{by} = k.{by} AND " if by else ""
     part = f"PARTITION BY {by}" if by else ""
     return f"""{_sets_sql(attrs, source, by, "sets" + p)}, total{p} AS (SELECT {b}count(*) AS n_total FROM {source} {f"GROUP BY {by}" if by else ""}),
-    frequent{p} AS (SELECT s.*, n_total, {_key_sql(attrs, "mask")} AS key FROM sets{p} s JOIN total{p} {group} WHERE n >= {minsup} * n_total - 1e-9),
+    frequent{p} AS MATERIALIZED (SELECT s.*, n_total, {_key_sql(attrs, "mask")} AS key FROM sets{p} s JOIN total{p} {group} WHERE n >= {minsup} * n_total - 1e-9),
     split{p} AS (SELECT *, unnest(range(1, mask)) AS m FROM frequent{p}),
     pair{p} AS (SELECT {b}n AS n_both, n_total, {_key_sql(attrs, "m")} AS body, {_key_sql(attrs, "mask - m")} AS head, bit_count(m) AS size FROM split{p} WHERE m & mask = m AND m < mask),
     rule{p} AS (SELECT x.*, k.n AS n_body, h.n AS n_head, {_MEASURES.replace("n_body", "k.n").replace("n_head", "h.n").replace("n_total", "x.n_total")} FROM pair{p} x JOIN frequent{p} k ON {own}x.body = k.key JOIN frequent{p} h ON {own.replace("k.", "h.")}x.head = h.key),
@@ -365,7 +370,7 @@ DOC_ITEMS = ["lang", "length", "quality", "source", "toxic"]
 
 
 @query(
-    f"""WITH docs AS (SELECT lang, CASE WHEN n_chars <= 500 THEN 'short' WHEN n_chars <= 2000 THEN 'medium' ELSE 'long' END AS length, quality::VARCHAR AS quality, CASE WHEN source = 'src0' THEN 'src0' ELSE 'other' END AS source, toxic::VARCHAR AS toxic
+    f"""WITH docs AS MATERIALIZED (SELECT lang, CASE WHEN n_chars <= 500 THEN 'short' WHEN n_chars <= 2000 THEN 'medium' ELSE 'long' END AS length, quality::VARCHAR AS quality, CASE WHEN source = 'src0' THEN 'src0' ELSE 'other' END AS source, toxic::VARCHAR AS toxic
     FROM documents JOIN labels USING (doc_id)), {_t2_sql(DOC_ITEMS, 'docs', by='', minsup=0.02)} SELECT body, head, n_both, n_body, n_head, n_total, {_SHOWN} FROM p"""
 )
 def document_rules(spark, sf_dir):
