@@ -24,7 +24,7 @@ def work_dir(spark: SparkSession) -> str:
     """A new folder under the cluster's shared checkpoint folder; a local run, as in tests, gets a temporary one where none is set."""
     top = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not top:
-        if not spark.sparkContext.master.startswith("local["):
+        if not spark.sparkContext.master.split("[")[0] == "local":
             raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         import tempfile
 
