@@ -10,6 +10,8 @@ from ..plans.lineage import stored
 
 #: Rows of a group that one task sorts, and bins that narrow a larger group's bounds in one pass.
 ONE_TASK, BINS_A_PASS = 1_000_000, 4096
+#: Groups whose cuts are sent to all; more are joined.
+GROUPS = 20_000
 
 
 def _value(c: str) -> Column:
@@ -152,6 +154,23 @@ def fill(df: DataFrame, strategies: dict[str, tuple[str, ...]], ts: str = "hour"
     return df.withColumns({c: F.coalesce(_value(c), *[ways[s](df, c, ts, station) for s in names]) for c, names in strategies.items()})
 
 
+def ranked(df: DataFrame, col: str, by: list[str], name: str = "place", buckets: int = 64) -> DataFrame:
+    """Adds the rank of each value in its group, the highest first, ties alike, as the SQL function gives.
+
+    Sketched quantiles cut each group into buckets; a bucket's values are ranked by one task, after those of the
+    buckets above it, so a group is never sorted by one task. Missing values come last.
+    """
+    cuts = stored(df.groupBy(*by).agg(F.percentile_approx(col, [i / buckets for i in range(1, buckets)], 1000).alias("_cuts")))
+    x = df.join(F.broadcast(cuts) if cuts.count() <= GROUPS else cuts, by)
+    x = x.withColumn("_bucket", F.coalesce(F.size(F.filter("_cuts", lambda c: c < F.col(col))), F.lit(-1)) if buckets > 1 else F.lit(0)).drop("_cuts")
+    x = x.withColumn("_bucket", F.when(F.col(col).isNull(), -1).otherwise(F.col("_bucket")))
+    sizes = x.groupBy(*by, "_bucket").agg(F.count("*").alias("_n"))
+    above = F.coalesce(F.sum("_n").over(Window.partitionBy(*by).orderBy(F.col("_bucket").desc()).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    sizes = sizes.select(*by, "_bucket", above.alias("_above"))
+    own = F.rank().over(Window.partitionBy(*by, "_bucket").orderBy(F.col(col).desc_nulls_last()))
+    return x.withColumn("_own", own).join(sizes, [*by, "_bucket"]).withColumn(name, (F.col("_above") + F.col("_own")).cast("int")).drop("_own", "_above", "_bucket")
+
+
 def pearson(x: str, y: str) -> Column:
     """Over rows that have both; null if one does not vary."""
     a, b = F.when(_value(y).isNotNull(), _value(x)), F.when(_value(x).isNotNull(), _value(y))

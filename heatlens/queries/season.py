@@ -7,8 +7,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from .. import pipeline
-from ..catalog import BINS, FIXED_CENTROIDS, ITEM_COLUMNS, KEPT, T3_THRESHOLDS, WEATHER, WEATHER_ITEMS, Thresholds
-from ..operators import cluster, collect, prep, rules, view
+from ..catalog import BINS, FEATURES, FIXED_CENTROIDS, ITEM_COLUMNS, KEPT, T3_THRESHOLDS, WEATHER, WEATHER_ITEMS, Thresholds
+from ..operators import cluster, collect, prep, rules, timedim, view
 from ..plans.lineage import stored
 from ..sources import standins
 from ..sources.standins import SEASON_SQL, WEATHER_SQL
@@ -84,9 +84,17 @@ def hourly_rollup(spark, sf_dir):
     return x.select("building_id", F.col("hour").cast("timestamp_ntz").alias("hour"), F.round("total", 6).alias("total"), F.round("mean", 6).alias("mean"), "n")
 
 
-@query(f"WITH {SEASON_SQL} SELECT *, round(consumption / volume_m3, 9) AS per_volume FROM season")
+@query(
+    f"""WITH {SEASON_SQL}, places AS (SELECT s_suppkey::INTEGER AS building_id, n_name AS nation, r_name AS region FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey)
+    SELECT season.*, round(consumption / volume_m3, 9) AS per_volume, nation, region, CASE WHEN hour(ts) BETWEEN 6 AND 10 THEN 'morning' WHEN hour(ts) BETWEEN 11 AND 14 THEN 'day' WHEN hour(ts) BETWEEN 15 AND 18 THEN 'afternoon' ELSE 'evening' END AS slot,
+    printf('%02d ', month(ts)) || CASE WHEN day(ts) <= 15 THEN '1-15' ELSE '16-' || day(last_day(ts)) END AS fortnight, CASE WHEN dayofweek(ts) IN (0, 6) THEN 'holiday' ELSE 'working' END AS day_type, printf('W%02d', weekofyear(ts)) AS week FROM season LEFT JOIN places USING (building_id)"""
+)
 def season_facts(spark, sf_dir):
-    return collect.per_volume(standins.season_hours(spark, sf_dir)).withColumn("per_volume", F.round("per_volume", 9))
+    """The winter's records with their place and time."""
+    of = lambda name: standins.table(spark, sf_dir, name)
+    places = collect.levels_of_space(of("supplier"), of("nation"), of("region")).drop("volume_m3")
+    x = timedim.add_time(collect.add_space(collect.per_volume(standins.season_hours(spark, sf_dir)), places))
+    return x.withColumn("per_volume", F.round("per_volume", 9)).drop("month", "two_month", "three_month", "six_month")
 
 
 _BOX = """SELECT '{step}' AS step, '{name}' AS attribute, count({c}) AS n, round(min({c}), 6) AS min, round(quantile_cont({c}, 0.25), 6) AS q1, round(quantile_cont({c}, 0.5), 6) AS median,
@@ -145,6 +153,17 @@ def redundant_pairs(spark, sf_dir):
     return correlation_matrix(spark, sf_dir).where(F.abs("rho") >= 0.9)
 
 
+_PRIORITY = [f.column for f in FEATURES if f.role == "weather"]
+
+
+@query(f"{_CORR_SQL}, rank AS (SELECT * FROM (VALUES {', '.join(f'({chr(39)}{c}{chr(39)}, {i})' for i, c in enumerate(_PRIORITY))}) v(attribute, place)) SELECT attribute FROM rank r WHERE NOT EXISTS (SELECT 1 FROM c JOIN rank o ON o.attribute = CASE r.attribute WHEN attr_i THEN attr_j WHEN attr_j THEN attr_i END WHERE abs(rho) >= 0.9 AND o.place < r.place)")
+def attributes_kept(spark, sf_dir):
+    """What is left after of each strong pair the one of lower priority goes."""
+    pairs = [tuple(r) for r in prep.correlation_matrix(standins.season_hours(spark, sf_dir), list(WEATHER)).collect()]
+    kept, _ = prep.drop_redundant(pairs, list(WEATHER), keep_priority=_PRIORITY)
+    return spark.createDataFrame([(c,) for c in kept], "attribute string")
+
+
 @query(f"WITH {SEASON_SQL}, {_scaled_sql()} SELECT building_id, ts, " + ", ".join(f"round({s}, 9) AS {s}" for s in S) + " FROM scaled")
 def scaled_features(spark, sf_dir):
     x = prep.min_max(standins.season_hours(spark, sf_dir), list(KEPT))
@@ -421,11 +440,10 @@ def consumption_rollup(spark, sf_dir):
 def trailing_day(spark, sf_dir):
     """Each record's trailing sum over a day, and its place in its building.
 
-    Rows are dealt by building and day, and once more to the day after, so no task gets a building's whole history for the sums.
+    Rows are dealt by building and day, and once more to the day after, so no task gets a building's whole history.
     """
-    x = standins.season_hours(spark, sf_dir).select("building_id", "ts", "consumption")
-    place = Window.partitionBy("building_id").orderBy(F.col("consumption").desc())
-    x = x.withColumns({"place": F.rank().over(place), "seconds": F.unix_timestamp(F.col("ts").cast("timestamp"))})
+    x = prep.ranked(stored(standins.season_hours(spark, sf_dir).select("building_id", "ts", "consumption")), "consumption", ["building_id"])
+    x = x.withColumn("seconds", F.unix_timestamp(F.col("ts").cast("timestamp")))
     x = x.withColumn("later", F.explode(F.array(F.lit(0), F.lit(1)))).withColumn("day", F.floor(F.col("seconds") / 86400) + F.col("later"))
     day = Window.partitionBy("building_id", "day").orderBy("seconds").rangeBetween(-86400, 0)
     x = x.withColumn("trailing", F.sum("consumption").over(day)).where("later = 0")

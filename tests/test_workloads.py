@@ -94,6 +94,18 @@ def test_quantiles_of_large_groups_are_exact(spark, monkeypatch, bins):
     assert got == want
 
 
+def test_ranks_without_sorting_a_group(spark):
+    from pyspark.sql.window import Window
+
+    r = np.random.default_rng(9)
+    rows = [(int(g), None if v == 13 else float(v)) for g, v in zip(r.integers(0, 3, 400), r.integers(0, 40, 400))]
+    df = spark.createDataFrame(rows, "g int, v double")
+    want = df.withColumn("place", F.rank().over(Window.partitionBy("g").orderBy(F.col("v").desc_nulls_last())))
+    for buckets in (1, 2, 64):
+        got = prep.ranked(df, "v", ["g"], buckets=buckets)
+        assert got.exceptAll(want).isEmpty() and got.count() == 400
+
+
 def test_fences_of_all_attributes_at_once(spark):
     rows = [(g, float(v), float(-v)) for g in (1, 2) for v in [1, 2, 3, 4, 5, 6, 7, 8, 100 * g]]
     df = spark.createDataFrame(rows, "building_id int, x double, y double")
