@@ -313,7 +313,7 @@ def plain_score(model, words, more):
         if w in model.place:
             n = model.by_class[model.place[w]]
         else:
-            n, spelling = np.array(more.get(w, [0] * lm.CLASSES)), 1.0
+            n, spelling = np.array(more.get(w, [0] * lm.CLASSES)), np.longdouble(1)  # its exponent reaches further than a double's
             for t in [i for i, k2 in enumerate(word_of) if k2 == k]:
                 h, depth = state(t), t - begin[k]
                 if depth:
@@ -324,14 +324,14 @@ def plain_score(model, words, more):
                     spelling *= softmax(big.sort[before[t]] + h @ layer["sort"])[c] * softmax(big.member[before[t], c] + h @ layer["member"][c])[m]
             p += gate[0] * (spelling if w else 10**lm.END_ALONE)
         p += sum(gate[2 + c] * max(0, n[c] - lm.DISCOUNT) / model.class_totals[c] for c in range(lm.CLASSES))
-        total += np.log10(p)
+        total += float(np.log10(np.longdouble(p)))
         seen[w] += 1
     return total
 
 
 def test_lm_score_is_the_plain_one():
     r = random.Random(3)
-    pool = [b"the", b"cat", b"zyx", b"extraordinarily", "日本語".encode(), b"a", b"unheard-of", b"x" * 70]
+    pool = [b"the", b"cat", b"zyx", b"extraordinarily", "日本語".encode(), b"a", b"unheard-of", b"xq" * 60]
     texts = [[r.choice(pool) for _ in range(n)] for n in (0, 1, 5, 60, 200)]
     for words in ((b"the", b"cat", b""), (b"the",)):
         model = small_model(1, words)
@@ -342,7 +342,8 @@ def test_lm_score_is_the_plain_one():
         got = np.array(values)
         for t, w, v, g in zip(text, word, value, weights):
             n = more.get(model.names[w], [0] * lm.CLASSES)
-            got[t] += np.log10(v + sum(g[c] * max(0, n[c] - lm.DISCOUNT) for c in range(lm.CLASSES)))
+            share = sum(g[c] * max(0, n[c] - lm.DISCOUNT) for c in range(lm.CLASSES))
+            got[t] += np.log10(10**v + share) if share else v
         assert got == pytest.approx([plain_score(model, t, more) for t in texts], rel=2e-4)
 
 
@@ -402,6 +403,14 @@ def test_lm_edges(docs, no_docs):
     assert len(unnamed) == 12 and not any(d["held_out"] for d in unnamed)
 
 
+def test_lm_scores_words_of_any_length(spark):
+    # Two words whose probabilities no floating-point number holds still differ, by about as much as they are longer.
+    one, two = [i for i in range(100, 200) if zlib.crc32(str(i).encode()) % 5 == 1][:2]  # held out
+    docs = spark.createDataFrame([(i, "a b c " * 20, "en") for i in range(20)] + [(one, "zq" * 2000, "en"), (two, "zq" * 4000, "en")], "doc_id long, text string, lang string")
+    by = {d["doc_id"]: d["score"] for d in rows(lm.score(docs, RANKS))}
+    assert -1e6 < by[two] < 1.8 * by[one] < -1000
+
+
 # 5: quality
 
 
