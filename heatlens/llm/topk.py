@@ -1,13 +1,16 @@
 """Exact top-k search by distributed histogram selection.
 
-Each query's scores against all rows are counted in a histogram whose bins grow finer from
-pass to pass, within the bin that holds the k-th best, until a bin is one score wide and
-the k-th score is known. A last pass keeps what reaches it, and ties go to the smaller id.
-Scores are made anew in each pass, block by block as matrix products; a block hands on no
-more bins than hold its own k best, and no more ties than k, so a large group of equal
-vectors costs no more than any other.
-
-Queries meet rows in blocks of bounded size, joined on the row block's number. Defined
+Each query's scores against all rows are counted in a histogram whose bins are one score
+wide. A task counts the scores at or above a bound that rises as it goes: at first the k-th
+best of the best scores of some groups of its rows, then its own k-th best score; below it
+nothing can reach a result. A bin holds its count and its smallest ids, no more than k. The
+tasks' bins are summed, the bin that holds the k-th best is found from the top, and the
+bins that reach it give the rows; ties go to the smaller id. So every pair is scored once,
+as matrix products of blocks of bounded size.
+
+Rows are packed in blocks of small whole numbers, once; queries are sent to all tasks, a
+bounded share of them at a time. Of equal vectors in a block only the ids are kept that
+can be among the k best of any query. Defined
 results: vectors that are null or hold null or non-finite components take no part; shorter
 vectors count as filled up with zeros; rows that repeat are candidates each, a repeated
 query id is asked once, with its smallest vector; rows with the query's id are no
@@ -16,15 +19,20 @@ candidates; fewer than k candidates are all returned; an empty table gives no ro
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import stored
+from .common import stored, tidy
 
-#: Bins of a pass.
-BINS = 4096
+#: Components of all queries that are sent at a time, and of all rows of a block.
+SENT, PACKED = 1 << 22, 1 << 20
+#: Queries that are sent at a time at most, those that meet a block at a time, and groups of rows for the first bound.
+ASKED, PART, GROUPS = 1 << 16, 256, 16
 
 
 def quantised(vector: Column, scale: int = 256) -> Column:
@@ -34,97 +42,187 @@ def quantised(vector: Column, scale: int = 256) -> Column:
     return F.when(vector.isNotNull() & fine, F.transform(x, lambda v: F.floor(v * scale).cast("long")))
 
 
-def _packed(rows: DataFrame, block: str, ids: str, extra: list[str], width: int) -> DataFrame:
-    """One row a block: its ids, its vectors as one matrix and further long columns, all as bytes."""
-    names = [ids, *extra]
-
-    def run(pdf):
-        import pandas as pd
-
-        pdf = pdf.sort_values(ids, kind="stable")
-        m = np.zeros((len(pdf), width), "<i8")
-        for i, v in enumerate(pdf["v"]):
-            m[i, : len(v)] = v
-        return pd.DataFrame({block: [pdf[block].iloc[0]], **{k: [pdf[k].to_numpy("<i8").tobytes()] for k in names}, "v": [m.tobytes()]})
-
-    schema = f"{block} long, " + ", ".join(f"{k} binary" for k in names) + ", v binary"
-    return rows.groupBy(block).applyInPandas(run, schema)
-
-
-def _scores(q: np.ndarray, v: np.ndarray) -> np.ndarray:
-    """Exact integer products; single and double precision hold whole numbers below 2^24 and 2^53."""
-    most = int(np.abs(q).max(initial=0)) * int(np.abs(v).max(initial=0)) * max(1, q.shape[1])
-    kind = np.float32 if most < 1 << 24 else np.float64 if most < 1 << 53 else np.int64
-    return (q.astype(kind) @ v.astype(kind).T).astype(np.int64)
-
-
-def search(vectors: DataFrame, k: int = 5, every: int = 50, id_col: str = "vec_id", vector_col: str = "embedding", block: int = 512) -> DataFrame:
-    """query_id, rank, vec_id, score: the k best of all rows for each row whose id is divisible by ``every``."""
-    rows = vectors.select(F.col(id_col).cast("long").alias("id"), quantised(F.col(vector_col)).alias("v")).where("id IS NOT NULL AND v IS NOT NULL")
-    size = lambda x: F.coalesce(F.max(x), F.lit(0))
-    n, width, most = rows.agg(F.count("*"), size(F.size("v")), size(F.array_max(F.transform("v", F.abs)))).first()
-    block = min(4096, max(block, n // 256))
-    of = lambda c, count: F.pmod(F.xxhash64(c), F.lit(max(1, -(-count // block))))
-    n_blocks, width = max(1, -(-n // block)), max(1, width)
-    query = rows.where(F.col("id") % every == 0).groupBy(F.col("id").alias("query_id")).agg(F.min("v").alias("v"))
-    query = stored(query.withColumn("qb", of("query_id", max(1, n // every))))
-    against = stored(_packed(rows.withColumn("vb", of("id", n)), "vb", "id", [], width).withColumnsRenamed({"id": "ids", "v": "m"}))
-    low, span = -width * most * most, 2 * width * most * most + 1
-    state = query.withColumns({"low": F.lit(low).cast("long"), "need": F.lit(k).cast("long")})
-
-    def paired(state: DataFrame) -> DataFrame:
-        blocks = _packed(state, "qb", "query_id", ["low", "need"], width)
-        return blocks.withColumn("vb", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n_blocks - 1).cast("long")))).join(against, "vb")
-
-    def unpacked(batches):
+def _matrix(lists: pa.ListArray, scale: int = 256) -> tuple[np.ndarray, np.ndarray, int]:
+    """As :func:`quantised`, of lists without nulls among them: which take part, those as rows filled up with zeros, and the longest one's size."""
+    sizes = lists.value_lengths().to_numpy(zero_copy_only=False).astype(np.int64)
+    x = lists.flatten().to_numpy(zero_copy_only=False).astype(np.float64)  # null becomes NaN
+    row = np.repeat(np.arange(len(sizes)), sizes)
+    fine = np.bincount(row[~np.isfinite(x)], minlength=len(sizes)) == 0
+    width = int(sizes[fine].max(initial=0))
+    x = np.floor(np.where(np.isfinite(x), x, 0) * scale)
+    # As a conversion to long in SQL does, at its ends.
+    whole = np.where(np.abs(x) < 2.0**63, x, 0).astype(np.int64)
+    whole[x >= 2.0**63], whole[x <= -(2.0**63)] = np.iinfo(np.int64).max, np.iinfo(np.int64).min
+    if fine.all() and (sizes == width).all():
+        return fine, whole.reshape(-1, width), width
+    out = np.zeros((len(sizes), width), np.int64)
+    column = np.arange(len(x)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+    kept = fine[row]
+    out[row[kept], column[kept]] = whole[kept]
+    return fine, out[fine], width
+
+
+def _useful(ids: np.ndarray, m: np.ndarray, k: int) -> np.ndarray:
+    """Places, by id, of rows that can be among any query's k best: of equal vectors k of each of the k + 1 smallest ids, as one of them may be the query's own."""
+    order = np.argsort(ids, kind="stable")
+    if m.shape[1]:
+        _, kind = np.unique(np.ascontiguousarray(m[order]).view(np.dtype((np.void, m.itemsize * m.shape[1]))).ravel(), return_inverse=True)
+    else:
+        kind = np.zeros(len(ids), np.int64)
+    by = np.argsort(kind, kind="stable")  # by kind, then by id
+    i, g = ids[order][by], kind[by]
+    place = np.arange(len(by))
+    first = np.r_[True, g[1:] != g[:-1]]
+    other = first | np.r_[True, i[1:] != i[:-1]]
+    copies = place - np.maximum.accumulate(np.where(other, place, 0))
+    nth = np.cumsum(other)
+    nth -= np.maximum.accumulate(np.where(first, nth, 0))
+    return order[np.sort(by[(copies < k) & (nth <= k)])]
+
+
+def _packed(rows: DataFrame, k: int, block: int) -> DataFrame:
+    """Blocks of rows (id, v): n rows that take part, their longest vector and largest component, their useful ids, and vectors as one matrix of integers of ``bytes``."""
+
+    def run(batches):
         for batch in batches:
-            for r in batch.to_pylist():
-                q, v = np.frombuffer(r["v"], "<i8").reshape(-1, width), np.frombuffer(r["m"], "<i8").reshape(-1, width)
-                query_id, low, need, ids = (np.frombuffer(r[c], "<i8") for c in ("query_id", "low", "need", "ids"))
-                for at in range(0, len(q), 128):
-                    part = slice(at, at + 128)
-                    yield query_id[part], low[part], need[part], ids, _scores(q[part], v)
-
-    def refine(state: DataFrame, span: int) -> tuple[DataFrame, int]:
-        step = -(-span // BINS)
-
-        def count(batches):
-            import pyarrow as pa
-
-            for query_id, low, need, ids, score in unpacked(batches):
-                bins = (score - low[:, None]) // step
-                inside = (score >= low[:, None]) & (score - low[:, None] < span) & (query_id[:, None] != ids)
-                at = np.arange(len(query_id))[:, None] * BINS + np.where(inside, bins, 0)
-                h = np.bincount(at[inside], minlength=len(query_id) * BINS).reshape(-1, BINS)
-                above = h[:, ::-1].cumsum(1)[:, ::-1] - h
-                i, b = np.nonzero((h > 0) & (above < need[:, None]))
-                yield pa.RecordBatch.from_pydict({"query_id": query_id[i], "bin": b.astype("i8"), "n": h[i, b].astype("i8")})
-
-        counts = paired(state).mapInArrow(count, "query_id long, bin long, n long").groupBy("query_id", "bin").agg(F.sum("n").alias("n"))
-        down = Window.partitionBy("query_id").orderBy(F.col("bin").desc())
-        counts = counts.withColumn("reached", F.sum("n").over(down))
-        hit = counts.join(state.select("query_id", "need"), "query_id").where((F.col("reached") >= F.col("need")) & (F.col("reached") - F.col("n") < F.col("need")))
-        hit = hit.select("query_id", "bin", (F.col("need") - F.col("reached") + F.col("n")).alias("left"))
-        # With fewer candidates than asked for, no bin is hit: the bound stays below all scores, and all are kept.
-        out = state.join(hit, "query_id", "left").select("query_id", "v", "qb", (F.col("low") + F.coalesce(F.col("bin") * step, F.lit(0))).alias("low"), F.coalesce("left", "need").alias("need"))
-        return stored(out), step
-
-    while span > 1:
-        state, span = refine(state, span)
-
-    def keep(batches):
-        import pyarrow as pa
-
-        for query_id, low, _, ids, score in unpacked(batches):
-            fits = (score >= low[:, None]) & (query_id[:, None] != ids)
-            for i in np.nonzero(fits.any(1))[0]:
-                at = np.nonzero(fits[i])[0]
-                at = at[np.lexsort((ids[at], -score[i, at]))[:k]]
-                yield pa.RecordBatch.from_pydict({"query_id": np.full(len(at), query_id[i]), "vec_id": ids[at], "score": score[i, at]})
-
-    best = Window.partitionBy("query_id").orderBy(F.col("score").desc(), F.col("vec_id"))
-    found = paired(state).mapInArrow(keep, "query_id long, vec_id long, score long").withColumn("rank", F.row_number().over(best))
-    return found.where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+            at = 0
+            while at < batch.num_rows:
+                lists = batch.column(1).slice(at, block)
+                widest = max(1, int(lists.value_lengths().to_numpy(zero_copy_only=False).max(initial=0)))
+                lists = lists.slice(0, max(1, PACKED // widest))
+                ids = batch.column(0).slice(at, len(lists)).to_numpy()
+                at += len(lists)
+                fine, m, width = _matrix(lists)
+                if not fine.any():
+                    continue
+                ids, n = ids[fine], len(m)
+                most = max(int(m.max(initial=0)), -int(m.min(initial=0)))
+                kind = next(t for t in ("<i2", "<i4", "<i8") if most <= np.iinfo(t).max or t == "<i8")
+                useful = _useful(ids, m, k)
+                yield pa.RecordBatch.from_pydict({
+                    "n": pa.array([n], pa.int64()), "width": pa.array([width], pa.int64()), "most": pa.array([min(most, np.iinfo(np.int64).max)], pa.int64()), "bytes": pa.array([np.dtype(kind).itemsize], pa.int32()),
+                    "ids": pa.array([ids[useful].astype("<i8").tobytes()], pa.binary()), "v": pa.array([m[useful].astype(kind).tobytes()], pa.binary()),
+                })
+
+    return rows.mapInArrow(tidy(run), "n long, width long, most long, bytes int, ids binary, v binary")
+
+
+class _Bins:
+    """A task's bins of some queries: scores at or above each query's bound, with their ids."""
+
+    def __init__(self, query_id: np.ndarray, q: np.ndarray, k: int, low: int):
+        self.query_id, self.q, self.k, self.low = query_id, q, k, low
+        self.bound = np.full(len(q), low + 1, q.dtype)
+        self.found, self.n, self.room = [], 0, np.empty(0, q.dtype)
+
+    def meet(self, ids: np.ndarray, v: np.ndarray) -> None:
+        """All queries against a block of rows."""
+        v = np.ascontiguousarray(v.T)
+        # Rows with a query's own id.
+        own = np.searchsorted(self.query_id, ids)
+        at = np.nonzero(self.query_id[np.minimum(own, len(self.query_id) - 1)] == ids)[0]
+        own = own[at]
+        order = np.argsort(own, kind="stable")
+        own, at = own[order], at[order]
+        if len(self.room) < PART * len(ids):
+            self.room = np.empty(PART * len(ids), self.q.dtype)
+        for i in range(0, len(self.q), PART):
+            bound = self.bound[i : i + PART]
+            s = np.matmul(self.q[i : i + PART], v, out=self.room[: len(bound) * len(ids)].reshape(len(bound), len(ids)))
+            a, b = np.searchsorted(own, (i, i + PART))
+            s[own[a:b] - i, at[a:b]] = self.low
+            size = s.shape[1] // GROUPS
+            if size and self.k <= GROUPS and (bound == self.low + 1).any():
+                best = s[:, : size * GROUPS].reshape(len(s), GROUPS, size).max(2)
+                np.maximum(bound, np.partition(best, GROUPS - self.k, 1)[:, GROUPS - self.k], out=bound)
+            hit = np.nonzero(s.max(1, initial=self.low) >= bound)[0]
+            if not len(hit):
+                continue
+            s = s[hit]
+            r, c = np.divmod(np.flatnonzero(s >= bound[hit, None]), len(ids))
+            self.found.append(((hit[r] + i).astype(np.int32), s[r, c].astype(np.int64), ids[c]))
+            self.n += len(r)
+        if self.n > self.k * len(self.q):
+            self.tighten()
+
+    def tighten(self) -> None:
+        """Drops what is not among a query's k best of this task and raises its bound to the k-th."""
+        q, s, ids = (np.concatenate(v) for v in zip(*self.found, strict=True))
+        order = np.lexsort((ids, np.invert(s), q))  # ~s falls as s rises
+        q, s, ids = q[order], s[order], ids[order]
+        place = np.arange(len(q))
+        rank = place - np.maximum.accumulate(np.where(np.r_[True, q[1:] != q[:-1]], place, 0))
+        last = rank == self.k - 1
+        self.bound[q[last]] = np.maximum(self.bound[q[last]], s[last].astype(self.bound.dtype))
+        kept = rank < self.k
+        self.found, self.n = [(q[kept], s[kept], ids[kept])], 0
+
+    def rows(self, most: int = 1 << 16):
+        """query_id, score, n, ids of each bin."""
+        if not self.found:
+            return
+        self.tighten()
+        q, s, ids = self.found[0]
+        begins = np.nonzero(np.r_[True, (q[1:] != q[:-1]) | (s[1:] != s[:-1])])[0]
+        ends = np.r_[begins[1:], len(q)]
+        for i in range(0, len(begins), most):
+            b, e = begins[i : i + most], ends[i : i + most]
+            lists = pa.ListArray.from_arrays(pa.array(np.r_[b, e[-1]] - b[0], pa.int32()), pa.array(ids[b[0] : e[-1]]))
+            yield pa.RecordBatch.from_pydict({"query_id": self.query_id[q[b]], "score": s[b], "n": e - b, "ids": lists})
+
+
+def search(vectors: DataFrame, k: int = 5, every: int = 50, id_col: str = "vec_id", vector_col: str = "embedding", block: int = 2048) -> DataFrame:
+    """query_id, rank, vec_id, score: the k best of all rows for each row whose id is divisible by ``every``."""
+    spark = vectors.sparkSession
+    rows = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).alias("v")).where("id IS NOT NULL AND v IS NOT NULL")
+    if rows.schema["v"].dataType.elementType.typeName() != "float":
+        rows = rows.withColumn("v", F.col("v").cast("array<double>"))
+    blocks = stored(_packed(rows, k, block))
+    n_blocks, width, most = blocks.agg(F.count("*"), F.coalesce(F.max("width"), F.lit(0)), F.coalesce(F.max("most"), F.lit(0))).first()
+    width = max(1, width)
+    reach = width * most * most
+    # Single and double precision hold whole numbers below 2^24 and 2^53.
+    kind = np.float32 if reach < 1 << 24 else np.float64 if reach < 1 << 53 else np.int64
+    low = max(-reach - 1, np.iinfo(np.int64).min)
+    cores = spark.sparkContext.defaultParallelism
+    if blocks.rdd.getNumPartitions() < min(n_blocks, cores):
+        blocks = blocks.repartition(min(n_blocks, 2 * cores))
+
+    query = rows.where(F.col("id") % every == 0).select(F.col("id").alias("query_id"), quantised(F.col("v")).alias("v")).where("v IS NOT NULL").groupBy("query_id").agg(F.min("v").alias("v"))
+    query = stored(query)
+    shares = max(1, -(-query.count() // max(1, min(ASKED, SENT // width))))
+    dealt = F.pmod(F.xxhash64("query_id"), F.lit(shares))
+
+    def counted(share: int) -> DataFrame:
+        asked = query.where(dealt == share).toArrow().combine_chunks().sort_by("query_id")
+        lists = asked["v"].combine_chunks()
+        sizes = lists.value_lengths().to_numpy(zero_copy_only=False)
+        q = np.zeros((len(sizes), width), f"<i{2 if most < 1 << 15 else 8}")
+        q[np.arange(width) < sizes[:, None]] = lists.flatten().to_numpy()
+        sent = spark.sparkContext.broadcast((asked["query_id"].to_numpy(), q))
+
+        def run(batches):
+            query_id, q = sent.value
+            bins = _Bins(query_id, q.astype(kind), k, low)
+            for batch in batches:
+                for r in range(batch.num_rows if len(q) else 0):
+                    w, size, ids, v = (batch.column(c)[r].as_py() for c in ("width", "bytes", "ids", "v"))
+                    ids = np.frombuffer(ids, "<i8")
+                    v = np.frombuffer(v, f"<i{size}").reshape(len(ids), w).astype(kind)
+                    bins.meet(ids, np.pad(v, ((0, 0), (0, width - w))) if w < width else v)
+            yield from bins.rows()
+
+        out = stored(blocks.select("width", "bytes", "ids", "v").mapInArrow(tidy(run), "query_id long, score long, n long, ids array<long>"))
+        sent.destroy()
+        return out
+
+    bins = reduce(DataFrame.unionByName, [counted(share) for share in range(shares)])
+    bins = bins.groupBy("query_id", "score").agg(F.sum("n").alias("n"), F.sort_array(F.flatten(F.collect_list("ids"))).alias("ids"))
+    down = Window.partitionBy("query_id").orderBy(F.col("score").desc())
+    above = (F.sum("n").over(down) - F.col("n")).alias("above")
+    found = bins.select("query_id", "score", "ids", above).where(F.col("above") < k)
+    found = found.select("query_id", "score", "above", F.posexplode("ids").alias("at", "vec_id"))
+    return found.select("query_id", (F.col("above") + F.col("at") + 1).cast("int").alias("rank"), "vec_id", "score").where(F.col("rank") <= k)
 
 
 ORACLE_SQL = """
