@@ -3,7 +3,8 @@
 All runs (restarts, numbers of clusters, buildings) advance together: a round is one job
 whose only shuffle holds a partial sum for each cluster and task, and the model re-enters
 the next round as data, so lineage stays flat. Runs whose centroids rest are left out of
-later rounds.
+later rounds. Without groups, many models are met in Arrow batches by numpy, and a task
+hands on its sums alone.
 """
 
 from __future__ import annotations
@@ -17,12 +18,20 @@ from pyspark.sql.window import Window
 
 from ..plans.lineage import stored
 
-#: Terms of a distance expression that are written out; beyond that the model is joined as arrays.
+#: Terms of a distance expression that are written out; beyond that the models go to numpy or, with groups, are joined as arrays.
 TERMS = 200
+#: Rows that numpy meets at a time, so that their distances stay near the processor.
+ROWS = 1 << 14
 #: Models, a row each, that are sent to all tasks; more are joined on their group.
 MODELS = 20_000
 
 
+def dealt(df: DataFrame) -> DataFrame:
+    """Stored rows for rounds over many models: where their files give fewer tasks than there are cores, dealt anew and stored."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return stored(df.repartition(cores)) if df.rdd.getNumPartitions() < cores else df
+
+
 def sq_euclid(cols: list[str], centroid: list[float]) -> Column:
     out = F.lit(0.0)
     for c, v in zip(cols, centroid, strict=True):
@@ -45,10 +54,12 @@ class Runs:
         fields = ", ".join([*(f"{b} int" for b in self.by), "k int", "run int", "centroids array<struct<cluster:int,at:array<double>>>"])
         return spark.createDataFrame(rows, fields)
 
+    def written_out(self, cols: list[str]) -> bool:
+        return not self.by and sum(len(m) * len(cols) for m in self.models.values()) <= TERMS
+
     def nearest(self, df: DataFrame, cols: list[str]) -> DataFrame:
         """Adds k, run, cluster and error (squared distance), one row for each run; ties go to the lower cluster."""
-        terms = sum(len(m) * len(cols) for m in self.models.values())
-        if not self.by and terms <= TERMS:
+        if self.written_out(cols):
             each = []
             for (k, run), model in self.models.items():
                 best = F.least(*[F.struct(sq_euclid(cols, v).alias("error"), F.lit(c).alias("cluster")) for c, v in model]) if len(model) > 1 else F.struct(sq_euclid(cols, model[0][1]).alias("error"), F.lit(model[0][0]).alias("cluster"))
@@ -58,6 +69,47 @@ class Runs:
             return df.withColumn("_", F.explode(F.array(*each))).select("*", "_.*").drop("_")
         return nearest(df, cols, self.frame(df.sparkSession), self.by, len(self.models))
 
+    def sums(self, df: DataFrame, cols: list[str], weight: str | None = None) -> DataFrame:
+        """by, k, run, cluster, _w, _e and cols: of each cluster the weights, the weighted errors and the weighted sums of cols; a cluster without rows has none."""
+        w = F.col(weight) if weight else F.lit(1.0)
+        keys = [*self.by, "k", "run", "cluster"]
+        if self.by or self.written_out(cols):
+            return self.nearest(df, cols).groupBy(*keys).agg(F.sum(w).alias("_w"), F.sum(w * F.col("error")).alias("_e"), *[F.sum(w * F.col(c)).alias(c) for c in cols])
+        models = [(key, np.array([c for c, _ in m]), np.array([v for _, v in m], float)) for key, m in ((key, sorted(m)) for key, m in self.models.items())]
+        names = [f"x{i}" for i in range(len(cols))]
+
+        def run(batches):
+            import pyarrow as pa
+
+            total = [np.zeros((2 + len(names), len(labels))) for _, labels, _ in models]
+            seen = [np.zeros(len(labels), np.int64) for _, labels, _ in models]
+            for batch in batches:
+                for i in range(0, batch.num_rows, ROWS):
+                    w, *x = (batch.column(c).slice(i, ROWS).to_numpy(zero_copy_only=False) for c in ("w", *names))
+                    for (_, labels, at), sums, n in zip(models, total, seen, strict=True):
+                        error, best = None, np.zeros(len(w), np.intp)
+                        for c, centroid in enumerate(at):
+                            d = np.zeros(len(w))
+                            for v, of in zip(x, centroid, strict=True):
+                                step = v - of
+                                step *= step
+                                d += step
+                            if error is None:
+                                error = d
+                            else:
+                                best[d < error] = c
+                                np.minimum(error, d, out=error)
+                        n += np.bincount(best, minlength=len(labels))
+                        for s, v in zip(sums, (w, w * error, *(w * v for v in x)), strict=True):
+                            s += np.bincount(best, v, len(labels))
+            rows = [(*key, int(c), *sums[:, i].tolist()) for (key, labels, _), sums, n in zip(models, total, seen, strict=True) for i, c in enumerate(labels) if n[i]]
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(v, pa.int32() if i < 3 else pa.float64()) for i, v in enumerate(zip(*rows, strict=True))], [*keys, "_w", "_e", *names])
+
+        x = df.select(w.cast("double").alias("w"), *[F.col(c).cast("double").alias(n) for c, n in zip(cols, names, strict=True)])
+        parts = x.mapInArrow(run, "k int, run int, cluster int, _w double, _e double" + "".join(f", {n} double" for n in names))
+        return parts.groupBy(*keys).agg(F.sum("_w").alias("_w"), F.sum("_e").alias("_e"), *[F.sum(n).alias(c) for c, n in zip(cols, names, strict=True)])
+
 
 def nearest(df: DataFrame, cols: list[str], model: DataFrame, by: list[str], n_models: int) -> DataFrame:
     """As :meth:`Runs.nearest`, for models in a frame: by, k, run, centroids. Few models are sent to all, many are joined on their group."""
@@ -88,13 +140,11 @@ def starts(df: DataFrame, cols: list[str], ks: list[int], n_restarts: int, seed:
 def lloyd(df: DataFrame, cols: list[str], runs: Runs, max_iter: int = 20, weight: str | None = None) -> tuple[Runs, list[dict[tuple, float]]]:
     """Rounds of assignment and averaging until centroids rest; also each round's errors, before its update. Empty clusters stay."""
     active, done, trace = dict(runs.models), dict(runs.models), []
-    w = F.col(weight) if weight else F.lit(1.0)
     for _ in range(max_iter):
         if not active:
             break
-        near = Runs(runs.by, active).nearest(df, cols)
         keys = [*runs.by, "k", "run", "cluster"]
-        rows = near.groupBy(*keys).agg(F.sum(w).alias("_w"), F.sum(w * F.col("error")).alias("_e"), *[F.sum(w * F.col(c)).alias(c) for c in cols]).collect()  # a row a cluster
+        rows = Runs(runs.by, active).sums(df, cols, weight).collect()  # a row a cluster
         sums: dict[tuple, dict] = {}
         for r in rows:
             sums.setdefault(tuple(r[k] for k in keys[:-1]), {})[r["cluster"]] = r
@@ -112,8 +162,7 @@ def lloyd(df: DataFrame, cols: list[str], runs: Runs, max_iter: int = 20, weight
 
 def errors(df: DataFrame, cols: list[str], runs: Runs, weight: str | None = None) -> DataFrame:
     """by, k, run, sse of each run."""
-    w = F.col(weight) if weight else F.lit(1.0)
-    return runs.nearest(df, cols).groupBy(*runs.by, "k", "run").agg(F.sum(w * F.col("error")).alias("sse"))
+    return runs.sums(df, cols, weight).groupBy(*runs.by, "k", "run").agg(F.sum("_e").alias("sse"))
 
 
 def renumbered(df: DataFrame, cols: list[str], runs: Runs) -> Runs:
@@ -272,7 +321,7 @@ def score_batches(df: DataFrame, cols: list[str], runs: Runs) -> DataFrame:
 
 def sweep(df: DataFrame, cols: list[str], ks: list[int], n_restarts: int = 10, max_iter: int = 20, seed: int = 1, first: Runs | None = None) -> DataFrame:
     """k, sse: the least error of the restarts of each K, all K in the same rounds. first: starts as runs of several K."""
-    df = stored(df.dropna(subset=cols).select(*cols))
+    df = dealt(stored(df.dropna(subset=cols).select(*cols)))
     runs, _ = lloyd(df, cols, first or starts(df, cols, ks, n_restarts, seed, []), max_iter)
     return errors(df, cols, runs).groupBy("k").agg(F.min("sse").alias("sse"))
 
