@@ -44,6 +44,12 @@ def test_each_window_takes_part_in_one_step(monkeypatch):
     assert windows == len(taken) and sorted(taken) == sorted(tuple(w) for lesson in lessons for w in lesson[0].tolist())
 
 
+def test_long_texts_are_learnt_in_smaller_groups():
+    model, texts = small_model(), [[b"the"] * n for n in (5, 5, 300, 1, 150, 2, 0, 0, 0)]
+    groups = [int(lesson[4].sum()) for lesson in model.lessons(texts, [0] * 9, some=3, most=100)]
+    assert groups == [5 + 5 + 2, 301, 2, 151, 2 + 0 + 0 + 3, 1] and not [*model.lessons([], [])]
+
+
 def test_texts_in_one_string_are_as_one_by_one():
     model, texts = small_model(), some_texts()
     numbers = model.numbers(texts)
